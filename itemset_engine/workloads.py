@@ -1,19 +1,389 @@
-"""Queries of the itemset engine by name, and their SQL."""
+"""Queries of the itemset engine by name, and the same in SQL for DuckDB."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from . import baselines
+from .operators import growth, measures, prefixes, rules
+from .operators.dictionary import SupportThreshold, dictionary, item_frequencies, transaction_count
+from .operators.transactions import twice
+from .session import scratch, ship_code, stored
+from .sources import encodings, fimi
+from .sources.quest import quest
+from .streaming import transactions as streaming
+
+Query = Callable[[SparkSession, str], DataFrame]
+#: Relative minimum support of each encoding, as (numerator, denominator).
+XI = {
+    "basket_brand": (2, 1000), "basket_type": (1, 100), "basket_part": (2, 10_000), "cust_brand": (50, 100), "cust_supp": (15, 100), "orders_attr": (2, 100),
+    "user_session": (5, 100), "user_hour": (30, 100), "doc_words": (45, 100), "page_words": (60, 100), "bench_words": (15, 100), "conv_words": (50, 100),
+}
+ENCODED = encodings.ENCODINGS
+
+
+def _xi(name: str, share: tuple[int, int] | None = None) -> SupportThreshold:
+    a, b = share or XI[name]
+    return SupportThreshold(f"{a / b:.6f}", relative=True)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    return growth.compact_growth(encodings.basket_brand(ship_code(spark), sf_dir), _xi("basket_brand", (5, 1000)))
+
+
+# --- SQL: transactions --------------------------------------------------------------------------------
+
+_WORDS = "select distinct {tid} as tid, unnest(list_distinct(regexp_extract_all(lower({text}), '[a-z]+'))) as item from {table}"
+TX_SQL = {
+    "basket_part": "select distinct l_orderkey as tid, cast(l_partkey as varchar) as item from lineitem",
+    "basket_brand": "select distinct l_orderkey as tid, p_brand as item from lineitem join part on p_partkey = l_partkey",
+    "basket_type": "select distinct l_orderkey as tid, p_type as item from lineitem join part on p_partkey = l_partkey",
+    "cust_brand": "select distinct o_custkey as tid, p_brand as item from lineitem join orders on o_orderkey = l_orderkey join part on p_partkey = l_partkey",
+    "cust_supp": "select distinct o_custkey as tid, cast(l_suppkey as varchar) as item from lineitem join orders on o_orderkey = l_orderkey",
+    "orders_attr": "select distinct o_orderkey as tid, unnest(['st=' || o_orderstatus, 'pr=' || o_orderpriority, 'yr=' || year(o_orderdate), 'pb=' || cast(floor(o_totalprice / 100000) as bigint), 'sg=' || c_mktsegment, 'nt=' || c_nationkey]) as item from orders join customer on c_custkey = o_custkey",
+    "user_hour": "select distinct user_id as tid, event_type || ':' || hour(ts) as item from events",
+    "user_session": "select distinct user_id || '/' || session as tid, event_type as item from (select *, sum(cut) over (partition by user_id order by ts, event_id rows unbounded preceding) as session from (select *, case when ts - lag(ts) over (partition by user_id order by ts, event_id) > interval 6 hours then 1 else 0 end as cut from events))",
+    "doc_words": _WORDS.format(tid="doc_id", text="text", table="documents"),
+    "page_words": _WORDS.format(tid="page_id", text="html", table="pages"),
+    "bench_words": _WORDS.format(tid="item_id", text="text", table="benchmark"),
+    "conv_words": _WORDS.format(tid="conv_id", text="text", table="conversations"),
+}
+
+
+def _head(name: str, share: tuple[int, int] | None = None, tx: str | None = None) -> str:
+    a, b = share or XI[name]
+    return f"""with recursive tx as materialized ({tx or TX_SQL[name]}), cnt as (select count(distinct tid) as n from tx),
+fr as materialized (select item, count(*) as freq from tx group by item having count(*) * {b} > {a} * (select n from cnt)),
+di as materialized (select item, cast(row_number() over (order by freq desc, item) as integer) as id, freq from fr),
+pa as materialized (select path, count(*) as weight from (select list(id order by id) as path from tx join di using (item) group by tid) group by path),
+nd as materialized (select path[1:k] as prefix, sum(weight) as count, sum(case when k = len(path) then weight else 0 end) as pcount
+  from (select path, weight, unnest(range(1, len(path) + 1)) as k from pa) group by 1),
+nx as materialized (select prefix, prefix[-1] as item, prefix[1:-2] as parent, cast(count as bigint) as count, cast(pcount as bigint) as pcount,
+  prefix[-1] - coalesce(prefix[-2], 0) as ditem, row_number() over (partition by prefix[-1] order by prefix) - 1 as local_pos from nd),
+tr as materialized (select a.item, a.local_pos, a.ditem, coalesce(a.local_pos - b.local_pos, 0) as dpos, a.count
+  from nx a left join nx b on b.prefix = a.parent)"""
+
+
+def _sets(name: str, share: tuple[int, int] | None = None, tx: str | None = None, max_size: int = 99) -> str:
+    a, b = share or XI[name]
+    return f"""with recursive tx as materialized ({tx or TX_SQL[name]}), cnt as (select count(distinct tid) as n from tx),
+fr as materialized (select item, list(tid) as t from tx group by item having count(*) * {b} > {a} * (select n from cnt)),
+rs as (select item as itemset, item as last, t, 1 as size from fr union all
+  select itemset || '|' || item, item, both_, size + 1 from (select rs.itemset, fr.item, rs.size, list_intersect(rs.t, fr.t) as both_
+  from rs join fr on fr.item > rs.last where rs.size < {max_size}) where len(both_) * {b} > {a} * (select n from cnt)),
+found as (select itemset, cast(size as integer) as size, cast(len(t) as bigint) as support from rs)
+"""
+
+
+_VB = "case when {0} < 128 then 1 when {0} < 16384 then 2 when {0} < 2097152 then 3 when {0} < 268435456 then 4 else 5 end"
+_DB = "case when {0} >= 16777216 then 4 when {0} >= 65536 then 3 when {0} >= 256 then 2 when {0} >= 1 then 1 else 0 end"
+_ZZ = "(case when dpos >= 0 then 2 * dpos else -2 * dpos - 1 end)"
+_FIELDS = "fl as (select unnest([{'f': 'item', 'v': cast(item as bigint)}, {'f': 'count', 'v': count}, {'f': 'ditem', 'v': cast(ditem as bigint)}, {'f': 'pcount', 'v': pcount}]) as z from nx)"
+
+
+# --- queries ------------------------------------------------------------------------------------------
+
+
+def _tx(name: str, spark: SparkSession, d: str) -> DataFrame:
+    return ENCODED[name](ship_code(spark), d)
+
+
+def _mined(miner, name: str, share=None, **options) -> Query:
+    return lambda spark, d: miner(_tx(name, spark, d), _xi(name, share), **options)
+
+
+def _found(name: str, spark: SparkSession, d: str, share=None) -> DataFrame:
+    return stored(growth.compact_growth(_tx(name, spark, d), _xi(name, share)), "itemsets")
+
+
+def _nodes(name: str, spark: SparkSession, d: str, share=None) -> DataFrame:
+    _, paths, _ = growth.prepared(_tx(name, spark, d), _xi(name, share))
+    return prefixes.prefix_relation(paths)
+
+
+def _paths(name: str, spark: SparkSession, d: str, share=None) -> DataFrame:
+    return growth.prepared(_tx(name, spark, d), _xi(name, share))[1]
+
+
+def _join(c):
+    return F.array_join(F.transform(c, lambda x: x.cast("string")), " ")
+
+
+def _item_freq(name, spark, d):
+    tx = _tx(name, spark, d)
+    return item_frequencies(tx, _xi(name).min_count(transaction_count(tx)))
+
+
+def _dictionary(name, spark, d):
+    return dictionary(_tx(name, spark, d), _xi(name))[0]
+
+
+def _encoded(name, spark, d):
+    return _paths(name, spark, d).select(_join("path").alias("path"), "weight")
+
+
+def _prefix_tree(name, spark, d, share=None):
+    return prefixes.delta_items(_nodes(name, spark, d, share)).select(_join("prefix").alias("prefix"), "item", "ditem", "count", "pcount")
+
+
+def _cumulative(name, spark, d):
+    return prefixes.cumulative_from_partial(_nodes(name, spark, d)).select(_join("prefix").alias("prefix"), "count")
+
 
+def _packed(name, spark, d, share=None):
+    return prefixes.packed_triples(_nodes(name, spark, d, share))
 
-def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+
+def _packed_from_arena(name, spark, d):
+    """Triples of byte arrays that a worker has converted from a byte arena, read back."""
+    import pyarrow as pa
+
+    from .operators.buildtree import build
+    from .operators.minearray import to_packed
+
+    def run(key: tuple, table: pa.Table) -> pa.Table:
+        flat, bounds, weights = growth.flat_paths(table)
+        rows = list(to_packed(build([flat[a:b].tolist() for a, b in zip(bounds[:-1], bounds[1:])], weights.tolist()), "ordinal").rows())
+        kinds = (pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.int64())
+        return pa.table({c: pa.array([r[k] for r in rows], t) for k, (c, t) in enumerate(zip(("item", "local_pos", "ditem", "dpos", "count"), kinds, strict=True))})
+
+    paths = _paths(name, spark, d).withColumn("shard", F.lit(0))
+    return paths.groupBy("shard").applyInArrow(run, "item int, local_pos long, ditem int, dpos long, count long")
+
+
+def _item_index(name, spark, d):
+    return prefixes.item_index(_packed(name, spark, d))
+
+
+def _item_at(name, spark, d):
+    triples = stored(_packed(name, spark, d), "triples")
+    n = triples.count()
+    return prefixes.item_at(prefixes.item_index(triples), spark.range(n).withColumnRenamed("id", "position"))
+
+
+def _support_lookup(name, spark, d):
+    """Support of the sets of ids {1, 2}, {2, 5}, {1, 3, 7} and one that is nowhere."""
+    asked = spark.createDataFrame([([1, 2],), ([2, 5],), ([1, 3, 7],), ([1, 100000],)], "ids array<int>")
+    return prefixes.support_of(_nodes(name, spark, d), asked).select(_join("ids").alias("ids"), "support")
+
+
+def _rules(name, spark, d, confidence=0.25, share=None):
+    tx = _tx(name, spark, d)
+    return rules.association_rules(_found(name, spark, d, share), transaction_count(tx), confidence)
+
+
+def _levels(name, spark, d, share=None):
+    return measures.level_profile(_found(name, spark, d, share)).select("size", "itemsets")
+
+
+def _doubled(name, spark, d):
+    tx = _tx(name, spark, d)
+    return growth.compact_growth(twice(tx), _xi(name))
+
+
+def _rollup(kind, spark, d):
+    """How often brands stand in a customer's orders, by market segment and order year, with subtotals."""
+    t = lambda n: spark.read.parquet(f"{d}/{n}.parquet")
+    rows = t("lineitem").select("l_orderkey", "l_partkey").join(t("orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey", F.year("o_orderdate").alias("yr")), "l_orderkey")
+    rows = rows.join(t("part").select(F.col("p_partkey").alias("l_partkey"), "p_brand"), "l_partkey").join(t("customer").select(F.col("c_custkey").alias("o_custkey"), "c_mktsegment"), "o_custkey")
+    rows = rows.select("o_custkey", "p_brand", "c_mktsegment", "yr").distinct()
+    by = rows.rollup("c_mktsegment", "yr") if kind == "rollup" else rows.cube("c_mktsegment", "yr")
+    return by.agg(F.count("*").alias("pairs"), F.countDistinct("o_custkey").alias("customers"))
+
+
+def _fimi(name, spark, d):
+    """Item counts after writing the transactions as text and reading them back."""
+    path = scratch(spark, "fimi")
+    fimi.write_text(_tx(name, spark, d), path, "gzip")
+    return fimi.read_text(spark, path).groupBy("item").agg(F.count("*").alias("freq"))
+
+
+def _windows(kind, spark, d):
+    events = spark.read.parquet(f"{d}/events.parquet")
+    sets = streaming.windowed_transactions(events, kind, "6 hours", "3 hours" if kind == "sliding" else None)
+    fmt = "yyyy-MM-dd HH:mm:ss"
+    return sets.select("user_id", F.date_format("w_start", fmt).alias("w_start"), F.array_join("items", "|").alias("items"))
+
+
+def _stream_itemsets(spark, d):
+    """Itemsets of tumbling windows, collected by a stream into shared storage and mined when it has ended."""
+    ship_code(spark)
+    source = spark.read.parquet(f"{d}/events.parquet")
+    folder, mark = scratch(spark, "events"), scratch(spark, "stream")
+    source.select("user_id", "event_type", "ts").repartition(2).write.parquet(folder)
+    rows = spark.readStream.schema(spark.read.parquet(folder).schema).parquet(folder)
+    sets = streaming.windowed_transactions(rows, "tumbling", "6 hours", late="400 days")
+    out = scratch(spark, "windows")
+    query = sets.writeStream.foreachBatch(lambda batch, _: batch.write.mode("overwrite").parquet(out)).option("checkpointLocation", mark).outputMode("complete").trigger(availableNow=True).start()
+    query.awaitTermination()
+    tx = streaming.as_long(spark.read.parquet(out))
+    return growth.compact_growth(tx, SupportThreshold("0.05", relative=True))
+
+
+_T6 = "select distinct user_id || '/' || cast(time_bucket(interval 6 hours, ts, timestamp '1970-01-01') as varchar) as tid, event_type as item from events where user_id is not null and event_type is not null and ts is not null"
+
+GRID = {"basket_part": (7, 10_000), "cust_brand": (31, 10_000), "orders_attr": (31, 10_000), "user_hour": (100, 1000), "doc_words": (10, 100)}
+
+
+def _sizes(name, share, spark, d, **options):
+    """Sizes of the byte structures; times are left to the bench."""
+    out = measures.structure_sizes(_paths(name, spark, d, share), **options)
+    return out.where(~F.col("metric").endswith("seconds")).withColumn("dataset", F.lit(name))
+
+
+def _quest_paths(spark, copies=1):
+    tx = quest(ship_code(spark), 400, items=400, mean_length=20, patterns=60, mean_pattern=6)
+    tx = twice(tx) if copies == 2 else tx
+    return growth.prepared(tx, SupportThreshold("0.02", relative=True))[1]
+
+
+def _quest_sizes(copies, spark, d):
+    return measures.structure_sizes(_quest_paths(spark, copies)).where(~F.col("metric").endswith("seconds"))
+
+
+def _mine_memory(kernel, spark, d):
+    out = measures.mining_profile(_tx("cust_brand", spark, d), _xi("cust_brand", (60, 100)), kernel)
+    return out.where("metric in ('itemsets', 'nodes', 'initial_bytes', 'peak_bytes')")
+
+
+def queries() -> dict[str, Query]:
+    out: dict[str, Query] = {}
+    for name in ENCODED:
+        out[f"profile_{name}"] = lambda s, d, n=name: measures.dataset_profile(_tx(n, s, d))
+    for name in ("basket_brand", "doc_words"):
+        out[f"item_freq_{name}"] = partial(_item_freq, name)
+        out[f"dictionary_{name}"] = partial(_dictionary, name)
+    for name in ("basket_brand", "cust_brand"):
+        out[f"encoded_paths_{name}"] = partial(_encoded, name)
+        out[f"packed_triples_{name}"] = partial(_packed, name)
+    for name in ("basket_brand", "cust_brand", "doc_words"):
+        out[f"prefix_tree_{name}"] = partial(_prefix_tree, name)
+    out["cumulative_from_partial_cust_brand"] = partial(_cumulative, "cust_brand")
+    out["packed_from_arena_basket_brand"] = partial(_packed_from_arena, "basket_brand")
+    out["packed_item_index_basket_brand"] = partial(_item_index, "basket_brand")
+    out["packed_item_at_basket_type"] = partial(_item_at, "basket_type")
+    out["support_lookup"] = partial(_support_lookup, "basket_brand")
+    for kind in ("pointer", "cbt"):
+        out[f"leading_zero_{kind}"] = lambda s, d, k=kind: measures.leading_zero_profile(_nodes("doc_words", s, d, (10, 100)), k).select("field", "zeros", "nodes", "share")
+    out["pointer_profile"] = lambda s, d: measures.pointer_profile(_paths("doc_words", s, d, (10, 100)))
+    out["zero_byte_share"] = lambda s, d: measures.zero_byte_share(measures.pointer_profile(_paths("doc_words", s, d, (10, 100))))
+    for name in ("cust_brand", "doc_words"):
+        out[f"pcount_profile_{name}"] = lambda s, d, n=name: measures.pcount_profile(_nodes(n, s, d))
+        out[f"count_delta_study_{name}"] = lambda s, d, n=name: measures.count_delta_study(_nodes(n, s, d))
+    out["codec_study"] = lambda s, d: measures.codec_study(_nodes("cust_brand", s, d))
+    out["entropy_bound"] = lambda s, d: measures.entropy_bound(_nodes("cust_brand", s, d))
+    for name in ("basket_brand", "cust_brand"):
+        out[f"pma_node_size_{name}"] = lambda s, d, n=name: measures.pma_node_size(_nodes(n, s, d))
+    for name in ("basket_brand", "basket_type", "basket_part", "cust_brand", "orders_attr", "user_session", "doc_words", "bench_words"):
+        out[f"compact_growth_{name}"] = _mined(growth.compact_growth, name)
+    for name in ("basket_brand", "basket_type", "cust_brand", "doc_words"):
+        out[f"projected_growth_{name}"] = _mined(growth.projected_growth, name)
+        out[f"hybrid_growth_{name}"] = _mined(growth.hybrid_growth, name, budget=2_000)
+    for miner, run in baselines.MINERS.items():
+        if f"{miner}_basket_type" not in out:
+            out[f"{miner}_basket_type"] = _mined(run, "basket_type")
+        if miner not in ("topdown", "brute_force"):
+            if f"{miner}_basket_brand" not in out:
+                out[f"{miner}_basket_brand"] = _mined(run, "basket_brand")
+            out[f"{miner}_cust_brand_60"] = _mined(run, "cust_brand", (60, 100))
+    out["itemset_levels_doc_words"] = partial(_levels, "doc_words", share=(40, 100))
+    out["topk_itemsets_basket_brand"] = lambda s, d: rules.top_k(_found("basket_brand", s, d), 10)
+    out["maximal_basket_brand"] = lambda s, d: rules.maximal(_found("basket_brand", s, d))
+    out["closed_basket_brand"] = lambda s, d: rules.closed(_found("basket_brand", s, d))
+    out["constrained_basket_type"] = lambda s, d: rules.constrained(_found("basket_type", s, d), least=2, most=3)
+    for name in ("basket_brand", "basket_type"):
+        out[f"rules_{name}"] = partial(_rules, name, confidence=0.1)
+    out["also_bought"] = lambda s, d: rules.also_bought(_found("basket_brand", s, d), "Brand#11")
+    out["doubled_data_basket_type"] = partial(_doubled, "basket_type")
+    out["support_rollup"] = partial(_rollup, "rollup")
+    out["support_cube"] = partial(_rollup, "cube")
+    out["fimi_roundtrip"] = partial(_fimi, "basket_part")
+    for kind in ("tumbling", "sliding"):
+        out[f"{kind}_transactions"] = partial(_windows, kind)
+    out["stream_itemsets"] = _stream_itemsets
+    for name, share in GRID.items():
+        out[f"cbt_node_size_{name}"] = partial(_sizes, name, share)
+    for copies in (1, 2):
+        out[f"cbt_node_size_quest_{copies}x"] = partial(_quest_sizes, copies)
+    for label, options in {"no_embed": {"embed": False}, "no_chain": {"chain_max": 0}, "chain_31": {"chain_max": 31}, "balanced": {"order": "balanced"}, "count_desc": {"order": "count_desc"}, "ordinal": {"position": "ordinal"}}.items():
+        out[f"ablation_{label}"] = partial(_sizes, "cust_brand", (60, 100), **options)
+    for kernel in ("compact", "compact_bytes", "pointer", "tiny", "array", "ordered_nocond", "vertical", "ascending", "patricia", "counttree"):
+        out[f"mine_memory_{kernel}"] = partial(_mine_memory, kernel)
+    return out
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    out: dict[str, str] = {}
+    for name, tx in TX_SQL.items():
+        out[f"profile_{name}"] = f"""with tx as ({tx}), per as (select tid, count(*) as n, sum(length(item) + 1) as b from tx group by tid), fq as (select item, count(*) as f from tx group by item)
+select (select count(*) from per) as transactions, (select round(avg(n), 4) from per) as mean_length, (select max(n) from per) as max_length,
+(select count(*) from fq) as items, (select max(f) from fq) as top_freq, (select round(sum(b) / sum(n), 4) from per) as text_bytes_per_item"""
+    for name in ("basket_brand", "doc_words"):
+        out[f"item_freq_{name}"] = _head(name) + " select item, freq from fr"
+        out[f"dictionary_{name}"] = _head(name) + " select item, id, freq from di"
+    for name in ("basket_brand", "cust_brand"):
+        out[f"encoded_paths_{name}"] = _head(name) + " select array_to_string(path, ' ') as path, weight from pa"
+        out[f"packed_triples_{name}"] = _head(name) + " select item, local_pos, ditem, dpos, count from tr"
+    for name in ("basket_brand", "cust_brand", "doc_words"):
+        out[f"prefix_tree_{name}"] = _head(name) + " select array_to_string(prefix, ' ') as prefix, item, ditem, count, pcount from nx"
+    out["cumulative_from_partial_cust_brand"] = _head("cust_brand") + " select array_to_string(prefix, ' ') as prefix, count from nx"
+    out["packed_from_arena_basket_brand"] = out["packed_triples_basket_brand"]
+    index = ", ix as (select item, cast(sum(count(*)) over (order by item) - count(*) as bigint) as start, count(*) as n_nodes from tr group by item)"
+    out["packed_item_index_basket_brand"] = _head("basket_brand") + index + " select item, start, n_nodes from ix"
+    out["packed_item_at_basket_type"] = _head("basket_type") + index + " select unnest(range(start, start + n_nodes)) as position, item from ix"
+    out["support_lookup"] = _head("basket_brand") + """ select s.ids, cast(count(t.tid) as bigint) as support from (values ('1 2', [1, 2]), ('2 5', [2, 5]), ('1 3 7', [1, 3, 7]), ('1 100000', [1, 100000])) s(ids, v)
+left join (select tid, list(id) as path from tx join di using (item) group by tid) t on list_has_all(t.path, s.v) group by s.ids"""
+    for kind, fields in {"pointer": ("item", "count"), "cbt": ("ditem", "pcount")}.items():
+        names = ", ".join(f"'{f}'" for f in fields)
+        out[f"leading_zero_{kind}"] = _head("doc_words", (10, 100)) + f""", {_FIELDS} select z.f as field, cast(4 - {_DB.format('z.v')} as integer) as zeros, count(*) as nodes, round(count(*) / (select count(*) from nx), 6) as share
+from fl where z.f in ({names}) group by 1, 2"""
+    for name in ("cust_brand", "doc_words"):
+        out[f"pcount_profile_{name}"] = _head(name) + " select count(*) as nodes, round(avg(pcount), 6) as mean_pcount, round(avg(case when pcount = 0 then 1.0 else 0.0 end), 6) as zero_share, cast(sum(pcount) as bigint) as total from nx"
+        out[f"count_delta_study_{name}"] = _head(name) + """ select count(*) as nodes, round(avg(case when b.count - a.count > a.count then 1.0 else 0.0 end), 6) as delta_larger, round(avg(case when b.count = a.count then 1.0 else 0.0 end), 6) as "equal"
+from nx a join nx b on b.prefix = a.parent"""
+    sizes = f"[{{'c': 'fixed4', 'b': 32}}, {{'c': 'zbs3', 'b': 3 + 8 * ({_DB.format('z.v')})}}, {{'c': 'zbs2', 'b': 2 + 8 * greatest(1, {_DB.format('z.v')})}}, {{'c': 'varbyte', 'b': 8 * ({_VB.format('z.v')})}}, {{'c': 'presence', 'b': case when z.v > 0 then 33 else 1 end}}]"
+    out["codec_study"] = _head("cust_brand") + f", {_FIELDS}, sz as (select z.f as field, unnest({sizes}) as y from fl) select field, y.c as codec, cast(ceil(sum(y.b) / 8) as bigint) as total_bytes from sz group by 1, 2"
+    out["entropy_bound"] = _head("cust_brand") + f", {_FIELDS}, pv as (select z.f as field, z.v, count(*) as c from fl group by 1, 2) select field, round(log2(sum(c)) - sum(c * log2(c)) / sum(c), 6) as bits from pv group by 1"
+    for name in ("basket_brand", "cust_brand"):
+        out[f"pma_node_size_{name}"] = _head(name) + f""", bz as (select {_VB.format('ditem')} as x, {_VB.format(_ZZ)} as y, {_VB.format('count')} as z from tr)
+select count(*) as nodes, round(sum(x) / count(*), 6) as ditem_bytes, round(sum(y) / count(*), 6) as dpos_bytes, round(sum(z) / count(*), 6) as count_bytes, round(sum(x + y + z) / count(*), 6) as bytes_per_node, round(40 * count(*) / sum(x + y + z), 4) as reduction from bz"""
+    for q in queries():
+        for name in sorted(XI, key=len, reverse=True):
+            share = None
+            if q.endswith("_cust_brand_60"):
+                name, share = "cust_brand", (60, 100)
+            if q.endswith(f"_{name}") or share:
+                miner = q.removesuffix("_60").removesuffix(f"_{name}")
+                if miner in baselines.MINERS:
+                    out[q] = _sets(name, share) + " select itemset, size, support from found"
+                break
+    sup = "(select unnest(string_split(itemset, '|')) as x, itemset, support from found where size > 1)"
+    less = "array_to_string(list_filter(string_split(itemset, '|'), lambda y: y <> x), '|')"
+    out["itemset_levels_doc_words"] = _sets("doc_words", (40, 100)) + " select size, count(*) as itemsets from found group by size"
+    out["topk_itemsets_basket_brand"] = _sets("basket_brand") + " select * from (select itemset, size, support, cast(row_number() over (partition by size order by support desc, itemset) as integer) as rank from found) where rank <= 10"
+    out["maximal_basket_brand"] = _sets("basket_brand") + f" select itemset, size, support from found where itemset not in (select {less} from {sup})"
+    out["closed_basket_brand"] = _sets("basket_brand") + f" select itemset, size, support from found where (itemset, support) not in (select ({less}, support) from {sup})"
+    out["constrained_basket_type"] = _sets("basket_type") + " select itemset, size, support from found where size between 2 and 3"
+    for name in ("basket_brand", "basket_type"):
+        out[f"rules_{name}"] = _sets(name) + f""", rl as (select {less} as antecedent, x as consequent, support from {sup})
+select antecedent, consequent, rl.support, round(rl.support / a.support, 6) as confidence, round(rl.support / a.support * n / c.support, 6) as lift, round(rl.support / n - a.support * c.support / (cast(n as double) * n), 6) as leverage
+from rl join found a on a.itemset = antecedent join found c on c.itemset = consequent, cnt where rl.support / a.support >= 0.1"""
+    out["also_bought"] = _sets("basket_brand", max_size=2) + " select array_to_string(list_filter(string_split(itemset, '|'), lambda y: y <> 'Brand#11'), '|') as other, support from found where size = 2 and list_contains(string_split(itemset, '|'), 'Brand#11') order by support desc, other limit 10"
+    tx = f"select tid || '/' || k as tid, item from ({TX_SQL['basket_type']}), range(1, 3) r(k)"
+    out["doubled_data_basket_type"] = _sets("basket_type", tx=tx) + " select itemset, size, support from found"
+    for kind in ("rollup", "cube"):
+        out[f"support_{kind}"] = f"""select c_mktsegment, yr, count(*) as pairs, count(distinct o_custkey) as customers from (select distinct o_custkey, p_brand, c_mktsegment, cast(year(o_orderdate) as integer) as yr
+from lineitem join orders on o_orderkey = l_orderkey join part on p_partkey = l_partkey join customer on c_custkey = o_custkey) group by {kind}(c_mktsegment, yr)"""
+    out["fimi_roundtrip"] = f"select item, count(*) as freq from ({TX_SQL['basket_part']}) group by item"
+    body = "select user_id, strftime({w}, '%Y-%m-%d %H:%M:%S') as w_start, array_to_string(list(distinct event_type order by event_type), '|') as items from {t} where user_id is not null and event_type is not null and ts is not null group by user_id, {w}"
+    six = "time_bucket(interval {h} hours, ts, timestamp '1970-01-01')"
+    out["tumbling_transactions"] = body.format(w=six.format(h=6), t="events")
+    slid = f"(select user_id, event_type, ts, unnest([{six.format(h=3)}, {six.format(h=3)} - interval 3 hours]) as w from events)"
+    out["sliding_transactions"] = body.format(w="w", t=slid)
+    out["stream_itemsets"] = _sets("user_session", (5, 100), _T6) + " select itemset, size, support from found"
+    return out
+
