@@ -6,13 +6,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-_ITEMS = F.split("itemset", r"\|")
+
+def _items():
+    return F.split("itemset", r"\|")
 
 
 def association_rules(found: DataFrame, n: int, min_confidence: float = 0.5) -> DataFrame:
     """``(antecedent, consequent, support, confidence, lift, leverage)`` with one consequent item."""
-    rows = found.where("size > 1").select("itemset", "support", F.explode(_ITEMS).alias("consequent"))
-    rows = rows.withColumn("antecedent", F.array_join(F.array_remove(_ITEMS, F.col("consequent")), "|"))
+    rows = found.where("size > 1").select("itemset", "support", F.explode(_items()).alias("consequent"))
+    rows = rows.withColumn("antecedent", F.array_join(F.array_remove(_items(), F.col("consequent")), "|"))
     of = lambda c, s: found.select(F.col("itemset").alias(c), F.col("support").alias(s))
     both = rows.join(of("antecedent", "sa"), "antecedent").join(of("consequent", "sc"), "consequent")
     conf = F.col("support") / F.col("sa")
@@ -22,13 +24,13 @@ def association_rules(found: DataFrame, n: int, min_confidence: float = 0.5) ->
 
 def also_bought(found: DataFrame, item: str, top: int = 10) -> DataFrame:
     """``(other, support)``: the items most often together with ``item``."""
-    pairs = found.where("size = 2").where(F.array_contains(_ITEMS, item))
-    return pairs.select(F.array_remove(_ITEMS, F.lit(item))[0].alias("other"), "support").orderBy(F.col("support").desc(), "other").limit(top)
+    pairs = found.where("size = 2").where(F.array_contains(_items(), item))
+    return pairs.select(F.array_remove(_items(), F.lit(item))[0].alias("other"), "support").orderBy(F.col("support").desc(), "other").limit(top)
 
 
 def _covered(found: DataFrame, same_support: bool) -> DataFrame:
     """Sets that a set with one more item covers."""
-    up = found.where("size > 1").select(F.explode(_ITEMS).alias("x"), "itemset", F.col("support").alias("s")).select(F.array_join(F.array_remove(_ITEMS, F.col("x")), "|").alias("sub"), "s")
+    up = found.where("size > 1").select(F.explode(_items()).alias("x"), "itemset", F.col("support").alias("s")).select(F.array_join(F.array_remove(_items(), F.col("x")), "|").alias("sub"), "s")
     if same_support:
         return up.select(F.col("sub").alias("itemset"), F.col("s").alias("support")).distinct()
     return up.select(F.col("sub").alias("itemset")).distinct()
@@ -56,7 +58,7 @@ def constrained(found: DataFrame, must: list[str] = (), never: list[str] = (), l
     if most is not None:
         out = out.where(F.col("size") <= most)
     for m in must:
-        out = out.where(F.array_contains(_ITEMS, m))
+        out = out.where(F.array_contains(_items(), m))
     if never:
-        out = out.where(~F.arrays_overlap(_ITEMS, F.array(*map(F.lit, never))))
+        out = out.where(~F.arrays_overlap(_items(), F.array(*map(F.lit, never))))
     return out

@@ -17,7 +17,7 @@ def from_table(df: DataFrame, tid, item) -> DataFrame:
 
 def from_wide(df: DataFrame, tid: str, items: str) -> DataFrame:
     """The same from an array column."""
-    return df.where(F.col(tid).isNotNull()).select(F.col(tid).alias("tid"), F.explode(F.array_distinct(items)).cast("string").alias("item")).where("item is not null")
+    return df.where(F.col(tid).isNotNull()).select(F.col(tid).alias("tid"), F.explode(F.array_distinct(F.col(items).cast("array<string>"))).alias("item")).where("item is not null")
 
 
 def encode(tx: DataFrame, items: DataFrame, small: bool | None = None) -> DataFrame:
