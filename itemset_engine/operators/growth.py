@@ -178,3 +178,21 @@ def hybrid_growth(tx: DataFrame, threshold: SupportThreshold, budget: int = 5_00
     """Projection until a suffix's base fits ``budget`` ids, then compact growth in a worker."""
     items, paths, least = prepared(tx, threshold)
     return decode_small(projected_ids(stored(paths, "paths"), least, max_size, budget, kernel=kernel), items)
+
+
+def mine(tx: DataFrame, threshold: SupportThreshold, arena_budget: int = 2 << 30, budget: int = 5_000_000) -> DataFrame:
+    """Frequent itemsets by the growth that the planner picks for this input's size."""
+    from ..plans.planner import choose
+
+    items, paths, least = prepared(tx, threshold)
+    paths = stored(paths, "paths")
+    shards = 4 * tx.sparkSession.sparkContext.defaultParallelism
+    if choose(paths, shards, arena_budget) == "compact":
+        return decode_small(mine_routed(route(paths, shard_of(items, shards)), "compact", least), items)
+    return decode_small(projected_ids(paths, least, None, budget), items)
+
+
+def write_itemsets(found: DataFrame, path: str) -> DataFrame:
+    """Write itemsets with one folder a size, most frequent first in each file; returns the table read back."""
+    found.repartition("size").sortWithinPartitions("size", F.col("support").desc()).write.partitionBy("size").parquet(path)
+    return found.sparkSession.read.parquet(path)

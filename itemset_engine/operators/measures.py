@@ -16,7 +16,7 @@ from . import prefixes
 from .buildtree import build
 from .growth import flat_paths, prepared, route
 from .kernels import KERNELS, Stats
-from .minearray import ColumnArray, to_packed
+from .minearray import ColumnArray, ItemlessArray, to_packed
 from .dictionary import SupportThreshold
 
 MEASURE = "structure string, metric string, value double"
@@ -147,7 +147,7 @@ def structure_sizes(paths: DataFrame, shard=None, position: str = "byte", **opti
         t3 = time.perf_counter()
         kinds = tree.kinds()
         out = [("tree", k, float(v)) for k, v in kinds.items()]
-        out += [("tree", "build_seconds", t1 - t0), ("array", "convert_seconds", t2 - t1), ("array", "bytes", float(len(packed.data))), ("columns", "bytes", float(columns.nbytes)), ("columns", "build_seconds", t3 - t2)]
+        out += [("tree", "build_seconds", t1 - t0), ("array", "convert_seconds", t2 - t1), ("array", "bytes", float(len(packed.data))), ("columns", "bytes", float(columns.nbytes)), ("array_without_item", "bytes", float(ItemlessArray(columns).nbytes)), ("columns", "build_seconds", t3 - t2)]
         return pa.table({"structure": [o[0] for o in out], "metric": [o[1] for o in out], "value": [o[2] for o in out]})
 
     rows = routed.groupBy("shard").applyInArrow(run, MEASURE).groupBy("structure", "metric").agg(F.sum("value").alias("value"))

@@ -177,6 +177,37 @@ class ColumnArray:
         return steps, count
 
 
+class ItemlessArray:
+    """Variant without the item difference: the parent is named by its distance in the whole array.
+
+    A node's item comes from a binary search of its place among the cluster starts, at every step.
+    """
+
+    def __init__(self, columns: ColumnArray):
+        self.start = columns.start
+        item = np.repeat(np.arange(len(columns.start) - 1), np.diff(columns.start))
+        place = np.arange(columns.nodes)
+        above, up = columns.parents(item, place)
+        self.distance = np.where(above > 0, place - up, 0)
+        self.count = columns.count.astype(np.int64)
+
+    def item_at(self, place: np.ndarray) -> np.ndarray:
+        return np.searchsorted(self.start, place, side="right") - 1
+
+    def ancestors(self, place: int) -> list[int]:
+        out = []
+        while self.distance[place]:
+            place -= int(self.distance[place])
+            out.append(int(self.item_at(np.array([place]))[0]))
+        return out
+
+    @property
+    def nbytes(self) -> int:
+        """Variable-byte size of distances and counts."""
+        size = lambda v: int(sum((v >= 1 << 7 * k).sum() for k in range(1, 9))) + len(v)
+        return size(self.distance) + size(self.count)
+
+
 def trie_levels(flat: np.ndarray, bounds: np.ndarray, weights: np.ndarray, top: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """``(item, parent node or -1, count)`` of all tree nodes, level by level, siblings ascending."""
     flat = flat.astype(np.int64)

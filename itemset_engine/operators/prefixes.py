@@ -61,9 +61,15 @@ def item_index(triples: DataFrame) -> DataFrame:
     return per.select("item", (F.sum("n_nodes").over(Window.orderBy("item")) - F.col("n_nodes")).alias("start"), "n_nodes")
 
 
-def item_at(index: DataFrame, positions: DataFrame) -> DataFrame:
-    """``(position, item)``: the item with the largest start that is no larger than the position."""
-    return positions.join(F.broadcast(index), (positions.position >= index.start) & (positions.position < index.start + index.n_nodes)).select("position", "item")
+def item_at(index: DataFrame, positions: DataFrame, bin_size: int = 1 << 16) -> DataFrame:
+    """``(position, item)``: the item with the largest start that is no larger than the position.
+
+    Clusters are laid over bins of positions, so that the range condition joins on equal bins.
+    """
+    bins = F.explode(F.sequence(F.floor(F.col("start") / bin_size), F.floor((F.col("start") + F.col("n_nodes") - 1) / bin_size)))
+    spans = index.select("item", "start", (F.col("start") + F.col("n_nodes")).alias("stop"), bins.alias("bin"))
+    asked = positions.select("position", F.floor(F.col("position") / bin_size).alias("bin"))
+    return asked.join(spans, "bin").where("position >= start and position < stop").select("position", "item")
 
 
 def support_of(nodes: DataFrame, itemsets: DataFrame) -> DataFrame:

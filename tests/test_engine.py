@@ -128,3 +128,10 @@ def test_planner(spark, tx):
 def test_plans_push_down(spark, sf):
     plan = encodings.basket_brand(spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "ReadSchema: struct<l_orderkey:bigint,l_partkey:bigint>" in plan and "ReadSchema: struct<p_partkey:bigint,p_brand:string>" in plan
+
+
+def test_planned_mining_and_sink(spark, tx):
+    want = as_dict(growth.compact_growth(tx, SupportThreshold(5)))
+    assert as_dict(growth.mine(tx, SupportThreshold(5))) == want
+    assert as_dict(growth.mine(tx, SupportThreshold(5), arena_budget=0, budget=30)) == want
+    assert growth.write_itemsets(growth.compact_growth(tx, SupportThreshold(5)), scratch(spark, "sets")).count() == len(want)

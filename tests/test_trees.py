@@ -8,7 +8,7 @@ from hypothesis import strategies as st
 
 from itemset_engine.operators.buildtree import TernaryTree, build, decode, encode_chain, encode_leaf, encode_standard
 from itemset_engine.operators.kernels import KERNELS, Stats
-from itemset_engine.operators.minearray import ColumnArray, PackedArray, to_packed
+from itemset_engine.operators.minearray import ColumnArray, ItemlessArray, PackedArray, to_packed
 
 #: A small tree: prefix -> weight of the transactions that end there.
 TOY = {
@@ -117,3 +117,13 @@ def test_all_kernels_agree(rows, least, order, embed, chain_max):
 def test_item_at():
     array: PackedArray = to_packed(build(list(TOY), list(TOY.values())))
     assert [array.item_at(k) for k in (0, 4, 5, 14, 15, 33, 66)] == [1, 1, 2, 2, 3, 4, 4]
+
+
+def test_array_without_items():
+    flat, bounds, weights = columns(list(TOY), list(TOY.values()))
+    full = ColumnArray.from_paths(flat, bounds, weights, 4)
+    bare = ItemlessArray(full)
+    packed = to_packed(build(list(TOY), list(TOY.values())), "ordinal")
+    for place in range(full.nodes):
+        item = int(bare.item_at(np.array([place]))[0])
+        assert bare.ancestors(place) == packed.ancestors(item, place - int(full.start[item]))
