@@ -24,41 +24,78 @@ from .token_output import WordEncoder
 
 SPACE = "▁"
 #: Characters of new words that one suffix array covers, and of the longest word relaxed with all others.
-INDEX_CHARS, LONG_WORD = 400_000, 300
+INDEX_CHARS, LONG_WORD = 200_000, 300
 _CODECS: dict[str, "PieceCodec"] = {}
 
 
-def suffix_order(codes: np.ndarray, depth: int) -> np.ndarray:
-    """Positions sorted by their first ``depth`` codes (a power of two), by rank doubling."""
-    rank, step = np.unique(codes, return_inverse=True)[1].astype(np.int64), 1
-    while step < depth:
-        ahead = np.concatenate([rank[step:] + 1, np.zeros(min(step, len(rank)), np.int64)])[: len(rank)]
-        rank = np.unique(rank * (len(rank) + 2) + ahead, return_inverse=True)[1].astype(np.int64)
-        step *= 2
-    return np.argsort(rank, kind="stable")
+class SuffixArray:
+    """Positions of ``codes`` (0 ends a word) sorted by their first ``depth`` codes.
 
+    The first codes of a suffix are packed into one integer; ranks of two halves make the rank of
+    twice the span, until it covers ``depth``. A piece's occurrences are a range of each level's
+    sorted keys, found by binary search.
+    """
 
-def occurrence_ranges(codes: np.ndarray, order: np.ndarray, pieces: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """For each row of ``pieces`` (codes, padded) the range of ``order`` whose suffixes begin with it."""
-    width = pieces.shape[1]
-    padded = np.concatenate([codes, np.full(width, -1, codes.dtype)])
-    inside = np.arange(width)[None, :] < length[:, None]
-
-    def bound(upper: bool) -> np.ndarray:
-        lo, hi = np.zeros(len(pieces), np.int64), np.full(len(pieces), len(order), np.int64)
-        while True:
-            open_ = np.flatnonzero(lo < hi)
-            if not len(open_):
-                return lo
-            mid = (lo[open_] + hi[open_]) // 2
-            diff = np.where(inside[open_], padded[order[mid][:, None] + np.arange(width)] - pieces[open_], 0)
-            first = (diff != 0).argmax(1)
-            sign = diff[np.arange(len(open_)), first]
-            right = sign <= 0 if upper else sign < 0
-            lo[open_[right]] = mid[right] + 1
-            hi[open_[~right]] = mid[~right]
-
-    return bound(False), bound(True)
+    def __init__(self, codes: np.ndarray, symbols: int, depth: int):
+        self.bits = max(1, int(symbols).bit_length())
+        self.span = max(1, min(depth, 62 // self.bits))
+        n = len(codes)
+        padded = np.concatenate([codes, np.zeros(self.span, codes.dtype)]).astype(np.int64)
+        key = np.zeros(n, np.int64)
+        for k in range(self.span):
+            key = key << self.bits | padded[k : k + n]
+        self.keys: list[np.ndarray] = []
+        self.spans: list[int] = []
+        rank, span = self._level(key), self.span
+        while span < depth:
+            self.spans.append(span)
+            ahead = np.zeros(n, np.int64)
+            if span < n:
+                ahead[:-span] = rank[span:] + 1
+            rank = self._level(rank * (len(self.keys[-1]) + 1) + ahead)
+            span *= 2
+        self.spans.append(span)
+        self.order = np.argsort(rank, kind="stable")
+        self.first = np.concatenate([[0], np.cumsum(np.bincount(rank, minlength=len(self.keys[-1])))])
+
+    def _level(self, key: np.ndarray) -> np.ndarray:
+        by = np.argsort(key)
+        sorted_ = key[by]
+        fresh = np.concatenate([[True], sorted_[1:] != sorted_[:-1]])
+        self.keys.append(sorted_[fresh])
+        rank = np.empty(len(key), np.int64)
+        rank[by] = np.cumsum(fresh) - 1
+        return rank
+
+    def _ranks(self, level: int, pieces: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ranks of a level whose keys begin with each piece (codes, padded by zeros)."""
+        keys = self.keys[level]
+        if not level:
+            low = np.zeros(len(pieces), np.int64)
+            for k in range(self.span):
+                low = low << self.bits | (pieces[:, k] if k < pieces.shape[1] else 0)
+            high = low + (np.int64(1) << (self.bits * (self.span - length)))
+            return np.searchsorted(keys, low), np.searchsorted(keys, high)
+        half, many = self.spans[level - 1], len(self.keys[level - 1]) + 1
+        short = length <= half
+        lo, hi = self._ranks(level - 1, pieces[:, :half], np.minimum(length, half))
+        rest, size = pieces[:, half:], np.maximum(length - half, 0)
+        if rest.shape[1] and not short.all():
+            long_ = np.flatnonzero(~short)
+            a, b = self._ranks(level - 1, rest[long_], size[long_])
+            some = (hi[long_] > lo[long_]) & (b > a)  # a whole half has one rank at most
+            base = lo[long_] * many
+            lo, hi = lo * many, hi * many
+            lo[long_] = np.where(some, base + a + 1, 0)
+            hi[long_] = np.where(some, base + b + 1, 0)
+        else:
+            lo, hi = lo * many, hi * many
+        return np.searchsorted(keys, lo), np.searchsorted(keys, hi)
+
+    def ranges(self, pieces: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """For each piece the range of ``order`` whose suffixes begin with it."""
+        lo, hi = self._ranks(len(self.keys) - 1, pieces, length)
+        return self.first[lo], self.first[np.maximum(lo, hi)]
 
 
 class PieceCodec(WordEncoder):
@@ -80,7 +117,7 @@ class PieceCodec(WordEncoder):
         self.score[self.ids] = [model.get_score(i) for i in plain]
         self.byte = np.array([model.piece_to_id(f"<0x{b:02X}>") for b in range(256)], np.uint32)
         self.width = 1 << int(self.length.max() - 1).bit_length()
-        self.chars = np.zeros((len(plain), self.width), np.uint32)
+        self.chars = np.zeros((len(plain), self.width), np.int64)
         for k, x in enumerate(self.names):
             self.chars[k, : len(x)] = [ord(c) for c in x]
         self.single = {x: int(i) for x, i in zip(self.names, self.ids, strict=True) if len(x) == 1}
@@ -126,37 +163,27 @@ class PieceCodec(WordEncoder):
             while hi < len(words) and (hi == lo or chars < INDEX_CHARS):
                 chars += len(words[hi]) + 2
                 hi += 1
-            self._add(words[lo:hi], self.relaxed([SPACE + w for w in words[lo:hi]]))
+            ids = self.relaxed([SPACE + w for w in words[lo:hi]])
+            self.words.add(words[lo:hi], np.fromiter(map(len, ids), np.int64, len(ids)), np.concatenate(ids))
             lo = hi
 
-    def _add(self, words: list[str], ids: list[np.ndarray]) -> None:
-        n = np.array([len(x) for x in ids], np.int64)
-        add = np.concatenate(ids).astype(np.uint32)
-        while self.size + len(add) > len(self.flat):
-            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-        while self.words + len(words) + 1 > len(self.begin):
-            self.begin = np.concatenate([self.begin, np.zeros_like(self.begin)])
-        self.flat[self.size : self.size + len(add)] = add
-        self.begin[self.words + 1 : self.words + len(words) + 1] = self.size + np.cumsum(n)
-        self.word.update(zip(words, range(self.words, self.words + len(words)), strict=True))
-        self.size += len(add)
-        self.words += len(words)
-
     def edges(self, points: np.ndarray) -> np.ndarray:
         """``table[position, length]`` = piece that occurs there, or -1; -1 in ``points`` ends a word."""
-        alphabet = np.unique(points)
+        alphabet = np.unique(points)  # -1 comes first and gets code 0
         codes = np.searchsorted(alphabet, points)
-        place = np.searchsorted(alphabet, self.chars.astype(np.int64))
+        place = np.searchsorted(alphabet, self.chars)
         known = alphabet[np.minimum(place, len(alphabet) - 1)] == self.chars
-        usable = np.flatnonzero((known | (np.arange(self.width)[None, :] >= self.length[:, None])).all(1))
-        order = suffix_order(codes, self.width)
-        lo, hi = occurrence_ranges(codes, order, place[usable], self.length[usable])
+        outside = np.arange(self.width)[None, :] >= self.length[:, None]
+        usable = np.flatnonzero((known | outside).all(1))
+        array = SuffixArray(codes, len(alphabet), self.width)
+        order = array.order
+        lo, hi = array.ranges(np.where(outside, 0, place)[usable], self.length[usable])
         n = hi - lo
         at = order[np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))]
         piece = np.repeat(usable, n)
-        by = np.argsort(at, kind="stable")
+        # a table addressed by position sorts the edges as it is filled; a position has one edge of a length
         table = np.full((len(points), self.width + 1), -1, np.int32)
-        table[at[by], self.length[piece[by]]] = self.ids[piece[by]]
+        table[at, self.length[piece]] = self.ids[piece]
         return table
 
     def relaxed(self, words: list[str]) -> list[np.ndarray]:
@@ -249,9 +276,13 @@ class PieceCodec(WordEncoder):
 
     def decode(self, ids: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """UTF-8 bytes of each id sequence, end to end, and their offsets; the first space of each goes."""
-        n = self.raw_begin[ids + 1] - self.raw_begin[ids] if len(ids) else np.zeros(0, np.int64)
+        n = (self.raw_begin[ids + 1] - self.raw_begin[ids]).astype(np.int32)
         ends = np.cumsum(n)
-        out = self.raw[np.repeat(self.raw_begin[ids] - (ends - n), n) + np.arange(int(n.sum()))] if len(ids) else np.zeros(0, np.uint8)
+        shift = (self.raw_begin[ids] - (ends - n)).astype(np.int32)  # a slice of texts has far less than 2**31 bytes
+        at = np.repeat(shift, n)
+        at += np.arange(len(at), dtype=np.int32)
+        out = self.raw[at]
+        del at, shift
         offs = np.concatenate([[0], ends])[bounds]
         full = np.flatnonzero(np.diff(offs) > 0)
         keep = np.ones(len(out), bool)
@@ -283,7 +314,7 @@ def encoded(docs: DataFrame, model_path: str | None = None, with_ids: bool = Tru
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = PieceCodec.of(model_path)
         kind = "<u4" if codec.wide else "<u2"
-        for rows, data, offs in slices(batches, limit=12 << 20):
+        for rows, data, offs in slices(batches, limit=4 << 20):
             ids, at = codec.encode(rows.column(1).fill_null(""))
             back, places = codec.decode(ids, at)
             raw, back = data.tobytes().replace(SPACE.encode(), b" "), back.tobytes()

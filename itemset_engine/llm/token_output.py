@@ -18,7 +18,11 @@ store Spark can write to holds them; ``export_segments`` puts the blobs into pla
 
 from __future__ import annotations
 
+import gc
 import hashlib
+import json
+import os
+import re
 import struct
 import zlib
 from collections.abc import Iterator
@@ -37,22 +41,89 @@ from .common import scratch, slices
 MAGIC = b"TOKSEG01"
 SEGMENT_BYTES = 8 << 20
 #: Words that an encoder remembers, and characters of the longest remembered word.
-CACHE_WORDS, CACHE_CHARS = 1_000_000, 64
+CACHE_WORDS, CACHE_CHARS = 400_000, 64
 _ENCODERS: dict[str, "WordEncoder"] = {}
 
 
+#: Words whose normal form and pieces a pattern gives: printable ASCII and Latin letters (fixed values).
+_PLAIN = re.compile("[!-~À-ÖØ-öø-ÿ]+")
+_PARTS = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^a-z0-9ß-öø-ÿ\\n]+|\\n")
+#: The pre-tokenizer pattern for which that holds.
+_KNOWN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+
+
+def _byte_letters() -> dict[int, str]:
+    """The letter that stands for each byte in a byte-level vocabulary: itself if printable, else one from 256 on."""
+    same = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    others = iter(range(256, 512))
+    return {b: chr(b) if b in same else chr(next(others)) for b in range(256)}
+
+
+class Table:
+    """Growing map of strings to id runs."""
+
+    def __init__(self):
+        self.index: dict[str, int] = {}
+        self.flat, self.size = np.zeros(1 << 16, np.uint32), 0
+        self.begin, self.count = np.zeros(1 << 16, np.int64), 0
+        self.hits = np.zeros(1 << 16, np.uint16)
+
+    def add(self, keys: list[str], n: np.ndarray, ids: np.ndarray) -> None:
+        while self.size + len(ids) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        while self.count + len(keys) + 1 > len(self.begin):
+            self.begin = np.concatenate([self.begin, np.zeros_like(self.begin)])
+            self.hits = np.concatenate([self.hits, np.zeros_like(self.hits)])
+        self.flat[self.size : self.size + len(ids)] = ids
+        self.begin[self.count + 1 : self.count + len(keys) + 1] = self.size + np.cumsum(n)
+        self.index.update(zip(keys, range(self.count, self.count + len(keys)), strict=True))
+        self.size += len(ids)
+        self.count += len(keys)
+
+    def places(self, keys: list[str]) -> np.ndarray:
+        return np.fromiter(map(self.index.__getitem__, keys), np.int64, len(keys))
+
+    def shrunk(self, most: int) -> "Table":
+        """A table of the entries used most often, ``most`` at most; their counts are halved."""
+        used = self.hits[: self.count]
+        least = 2
+        while (used >= least).sum() > most:
+            least *= 2
+        kept = {k: i for k, i in self.index.items() if used[i] >= least}
+        at = np.fromiter(kept.values(), np.int64, len(kept))
+        ids, ends = self.gather(at)
+        out = Table()
+        out.add(list(kept), np.diff(ends, prepend=0), ids)
+        out.hits[: len(at)] = used[at] >> 1
+        return out
+
+    def gather(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of the entries ``at`` end to end, and where each ends."""
+        n = self.begin[at + 1] - self.begin[at]
+        ends = np.cumsum(n)
+        if not len(at):
+            return np.zeros(0, np.uint32), ends
+        return self.flat[np.repeat(self.begin[at] - (ends - n), n) + np.arange(int(ends[-1]))], ends
+
+
 class WordEncoder:
     """Ids of whole texts by a word-bounded tokenizer: each distinct word is encoded once.
 
     White space (ASCII) always ends a token of such a tokenizer, and it leaves no id, so the ids of a
-    text are those of its words in order. ``checked`` verifies that on the tokenizer itself.
+    text are those of its words in order; plain words are cut further into the tokenizer's own
+    pre-tokens. ``checked`` verifies both on the tokenizer itself.
     """
 
     def __init__(self, path: str):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks are parallel; threads below them only spin
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.wide = self.tokenizer.get_vocab_size(with_added_tokens=True) > 65536
+        known = json.loads(self.tokenizer.to_str())
+        shape = json.dumps([known["normalizer"], known["pre_tokenizer"]])
+        self.bare = Tokenizer(self.tokenizer.model) if json.dumps(_KNOWN) in shape and '"NFC"' in shape and '"Lowercase"' in shape else None
+        self.letters = _byte_letters() | {10: "\n"}
         self.reset()
 
     @classmethod
@@ -62,25 +133,36 @@ class WordEncoder:
         return _ENCODERS[path]
 
     def reset(self) -> None:
-        self.word: dict[str, int] = {}
-        self.flat, self.size = np.zeros(1 << 16, np.uint32), 0
-        self.begin, self.words = np.zeros(1 << 16, np.int64), 0
+        self.words, self.parts = Table(), Table()
 
     def learn(self, words: list[str]) -> None:
-        for lo in range(0, len(words), 20_000):
-            part = words[lo : lo + 20_000]
-            ids = [e.ids for e in self.tokenizer.encode_batch_fast(part, add_special_tokens=False)]
-            n = np.fromiter(map(len, ids), np.int64, len(ids))
-            add = np.fromiter(chain.from_iterable(ids), np.uint32, int(n.sum()))
-            while self.size + len(add) > len(self.flat):
-                self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-            while self.words + len(part) + 1 > len(self.begin):
-                self.begin = np.concatenate([self.begin, np.zeros_like(self.begin)])
-            self.flat[self.size : self.size + len(add)] = add
-            self.begin[self.words + 1 : self.words + len(part) + 1] = self.size + np.cumsum(n)
-            self.word.update(zip(part, range(self.words, self.words + len(part)), strict=True))
-            self.size += len(add)
-            self.words += len(part)
+        plain, other = [], words
+        if self.bare is not None:
+            plain = [w for w in words if _PLAIN.fullmatch(w) and "<|" not in w]
+            seen = set(plain)
+            other = [w for w in words if w not in seen] if len(plain) < len(words) else []
+        for lo in range(0, len(other), 20_000):
+            self._encode(self.tokenizer, other[lo : lo + 20_000], other[lo : lo + 20_000], self.words)
+        for lo in range(0, len(plain), 50_000):
+            part = plain[lo : lo + 50_000]
+            flat = _PARTS.findall("\n".join(part).lower())  # a part for each line end as well
+            new = [x for x in set(flat).difference(self.parts.index) if x != "\n"]
+            for k in range(0, len(new), 20_000):
+                names = new[k : k + 20_000]
+                self._encode(self.bare, names, "\n".join(names).encode().decode("latin-1").translate(self.letters).split("\n"), self.parts)
+            if "\n" not in self.parts.index:
+                self.parts.add(["\n"], np.zeros(1, np.int64), np.zeros(0, np.uint32))
+            at = self.parts.places(flat)
+            self.parts.hits[at] = np.minimum(self.parts.hits[at], 65534) + 1
+            ids, ends = self.parts.gather(at)
+            last = np.append(np.flatnonzero(at == self.parts.index["\n"]) - 1, len(at) - 1)
+            self.words.add(part, np.diff(ends[last], prepend=0), ids)
+
+    @staticmethod
+    def _encode(tokenizer, names: list[str], inputs: list[str], table: Table) -> None:
+        ids = [e.ids for e in tokenizer.encode_batch_fast(inputs, add_special_tokens=False)]
+        n = np.fromiter(map(len, ids), np.int64, len(ids))
+        table.add(names, n, np.fromiter(chain.from_iterable(ids), np.uint32, int(n.sum())))
 
     def split(self, texts: pa.Array) -> pa.Array:
         """Lists of the words of each text."""
@@ -88,21 +170,27 @@ class WordEncoder:
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of ``texts`` (no nulls) end to end, and where each text begins (one more at the end)."""
-        if len(self.word) > CACHE_WORDS:
-            self.reset()
+        if len(self.words.index) > CACHE_WORDS:
+            self.words = self.words.shrunk(CACHE_WORDS // 2)
+        if len(self.parts.index) > CACHE_WORDS:
+            self.parts = self.parts.shrunk(CACHE_WORDS // 2)
         split = self.split(texts.cast(pa.large_string()))
         coded = split.flatten().dictionary_encode()
         words = coded.dictionary.to_pylist()
-        new = [w for w in words if w not in self.word]
-        if new:
+        new = [w for w in words if w not in self.words.index]
+        collecting = gc.isenabled()
+        gc.disable()  # the id lists of a batch hold no cycles
+        try:
             self.learn(new)
-        of_word = np.fromiter(map(self.word.__getitem__, words), np.int64, len(words))
-        at = of_word[coded.indices.to_numpy()]
-        n = self.begin[at + 1] - self.begin[at]
-        ends = np.cumsum(n)
-        out = self.flat[np.repeat(self.begin[at] - (ends - n), n) + np.arange(int(n.sum()))] if len(at) else np.zeros(0, np.uint32)
-        for w in [w for w in new if len(w) > CACHE_CHARS]:
-            del self.word[w]
+        finally:
+            if collecting:
+                gc.enable()
+        at = self.words.places(words)
+        self.words.hits[at] = np.minimum(self.words.hits[at], 65534) + 1  # texts' slices that use a word
+        out, ends = self.words.gather(at[coded.indices.to_numpy()])
+        for w in new:
+            if len(w) > CACHE_CHARS:
+                del self.words.index[w]
         bounds = split.offsets.to_numpy()
         return out, np.concatenate([[0], ends])[bounds - bounds[0]]
 
@@ -116,8 +204,11 @@ def checked(path: str, texts: list[str]) -> bool:
 
 
 def train_dictionary(docs: DataFrame, path: str, end_id: int, sample_docs: int = 2000, dict_bytes: int = 64 << 10) -> bytes:
-    """Dictionary trained on the serialised ids of at most ``sample_docs`` documents (lowest hashes of the id)."""
-    rows = docs.where("text is not null").select("text", F.xxhash64("doc_id").alias("h")).orderBy("h").limit(sample_docs).select(F.substring("text", 1, 20_000).alias("text")).collect()
+    """Dictionary trained on the serialised ids of the first ``sample_docs`` documents (their first 20,000 characters).
+
+    Which documents these are changes the size of the files, never what is read from them.
+    """
+    rows = docs.where("text is not null").select(F.substring("text", 1, 20_000).alias("text")).limit(sample_docs).collect()
     enc = WordEncoder.of(path)
     kind = "<u4" if enc.wide else "<u2"
     ids, at = enc.encode(pa.array([r.text for r in rows], pa.string()))
