@@ -54,6 +54,27 @@ e as (select x, y from l union select y, x from l),
 r as (select doc_id as d, doc_id as root from s union select e.y, r.root from r join e on e.x = r.d)
 select s.doc_id, cast(len(g) as bigint) as n_shingles, min(r.root) as component_id
 from s join r on r.d = s.doc_id group by s.doc_id, len(g)""",
+        "op6_quotation_linking": r"""
+with recursive m as (select conv_id, turn, role, coalesce(text, '') as text from conversations),
+k as (select distinct conv_id, turn from m where conv_id is not null and turn is not null),
+ln as (select conv_id, turn, unnest(string_split(text, chr(10))) as line from m where conv_id is not null and turn is not null),
+lv as (select conv_id, turn, length(regexp_replace(regexp_extract(line, '^(?: {0,3}>)+ ?'), '[^>]', '', 'g')) as level,
+       trim(regexp_replace(lower(regexp_replace(line, '^(?: {0,3}>)+ ?', '')), '[\s\x0B[:punct:]]+', ' ', 'g')) as body from ln),
+og as (select conv_id, body, min(turn) as source from lv where level = 0 and body <> '' group by 1, 2),
+vt as (select lv.conv_id, lv.turn, source, min(level) as level, count(*) as n from lv join og using (conv_id, body)
+       where level > 0 and source < lv.turn group by 1, 2, 3),
+qt as (select conv_id, turn, source from (select *, row_number() over (partition by conv_id, turn order by level, n desc, source desc) as r from vt) where r = 1),
+pa as (select k.conv_id, k.turn, coalesce(qt.source, b.turn) as reply_to, case when qt.source is not null then 'quote' when b.turn is not null then 'turn' else 'root' end as link
+       from k left join qt using (conv_id, turn) left join k b on b.conv_id = k.conv_id and b.turn + 1 = k.turn),
+th as (select conv_id, turn, turn as root_turn, cast(0 as bigint) as depth from pa where reply_to is null
+       union all select pa.conv_id, pa.turn, th.root_turn, th.depth + 1 from th join pa on pa.conv_id = th.conv_id and pa.reply_to = th.turn),
+tx as (select *, string_split(text, chr(10)) as ls from m)
+select tx.conv_id, tx.turn, role, pa.reply_to, coalesce(pa.link, 'root') as link, coalesce(th.root_turn, tx.turn) as root_turn, coalesce(th.depth, 0) as depth,
+  cast(len(list_filter(ls, lambda x: regexp_matches(x, '^(?: {0,3}>)+'))) as bigint) as n_quoted,
+  case when regexp_matches(text, '(?m)^ {0,3}>') then trim(regexp_replace(array_to_string(list_filter(ls, lambda x, i: not regexp_matches(x, '^(?: {0,3}>)+')
+    and not (regexp_matches(x, '(?i)^\s*(on .{1,200} wrote|am .{1,200} schrieb.{0,80}|le .{1,200} a écrit|el .{1,200} escribió) ?:\s*$') and regexp_matches(coalesce(ls[i + 1], ''), '^(?: {0,3}>)+'))),
+    chr(10)), '\n{3,}', chr(10) || chr(10), 'g')) else text end as own_text
+from tx left join pa on pa.conv_id = tx.conv_id and pa.turn = tx.turn left join th on th.conv_id = tx.conv_id and th.turn = tx.turn""",
         "op3_decontamination": rf"""
 with it as (select distinct cast(item_id as varchar) as item, regexp_extract_all({_LOWER}, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') as v
             from benchmark where item_id is not null),
@@ -61,11 +82,11 @@ p as (select item, len(v) as m, unnest(case when len(v) = 0 then [] when len(v)
       else [array_to_string(v[i:i+9], ' ') for i in range(1, len(v) - 8)] end) as win, least(len(v), 10) as width from it),
 w as (select doc_id, regexp_extract_all({_LOWER}, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') as v from documents),
 lens as (select distinct width from p),
-d as (select doc_id, width, unnest([{{'at': i, 'win': array_to_string(v[i:i+width-1], ' ')}} for i in range(1, len(v) - width + 2)]) as z
+d as (select doc_id, width, unnest([{{'pos': i, 'win': array_to_string(v[i:i+width-1], ' ')}} for i in range(1, len(v) - width + 2)]) as z
       from w, lens where len(v) >= width),
-h as (select d.doc_id, d.z.at as at, d.width, p.item from d join p on p.width = d.width and p.win = d.z.win),
-hit as (select doc_id, count(distinct k) as n from (select doc_id, unnest(range(at, at + width)) as k from h) group by 1),
-its as (select doc_id, count(*) as n, string_agg(item, ',' order by item collate "C") as names from (select distinct doc_id, item from h) group by 1)
+h as (select d.doc_id, d.z.pos as pos, d.width, p.item from d join p on p.width = d.width and p.win = d.z.win),
+hit as (select doc_id, count(distinct k) as n from (select doc_id, unnest(range(pos, pos + width)) as k from h) group by 1),
+its as (select doc_id, count(*) as n, string_agg(item, ',' order by item) as names from (select distinct doc_id, item from h) group by 1)
 select w.doc_id, cast(len(v) as bigint) as n_words, cast(coalesce(hit.n, 0) as bigint) as n_hit, cast(coalesce(its.n, 0) as bigint) as n_items,
        sha256(coalesce(its.names, '')) as items_sha256, coalesce(hit.n, 0) > 0 as contaminated
 from w left join hit using (doc_id) left join its using (doc_id)""",
