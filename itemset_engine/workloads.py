@@ -250,6 +250,37 @@ def _mine_memory(kernel, spark, d):
     return out.where("metric in ('itemsets', 'nodes', 'initial_bytes', 'peak_bytes')")
 
 
+def _stack(rows: list[tuple[str, str, DataFrame]]) -> DataFrame:
+    out = None
+    for dataset, xi, df in rows:
+        one = df.select(F.lit(dataset).alias("dataset"), F.lit(xi).alias("xi"), "structure", "metric", "value")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _tree_sizes(name, spark, d):
+    """Sizes of build tree, packed array and variants at minimum supports of 0.31, 0.07 and 0.01 %; trees only."""
+    return _stack([(name, f"{a}/{b}", measures.structure_sizes(_paths(name, spark, d, (a, b)), order="balanced")) for a, b in ((31, 10_000), (7, 10_000), (1, 10_000))])
+
+
+def _sweep_build(name, shares, spark, d):
+    """Worker seconds and bytes of building and converting, by number of nodes."""
+    return _stack([(name, f"{a}/{b}", measures.structure_sizes(_paths(name, spark, d, (a, b))).where("metric in ('nodes', 'bytes', 'build_seconds', 'convert_seconds')")) for a, b in shares])
+
+
+def _sweep_mine(name, shares, kernels, spark, d):
+    """Worker seconds, live bytes and nodes of whole mining runs, by minimum support and kernel."""
+    tx = stored(_tx(name, spark, d), "sweep")
+    return _stack([(name, f"{a}/{b}", measures.mining_profile(tx, _xi(name, (a, b)), k)) for a, b in shares for k in kernels])
+
+
+def _doubled_miners(name, share, kernels, spark, d):
+    """The same runs on the data and on the data twice: nodes and itemsets stay, occurrence lists double."""
+    tx = stored(_tx(name, spark, d), "once")
+    both = stored(twice(tx), "doubled")
+    return _stack([(f"{name}_{label}", f"{share[0]}/{share[1]}", measures.mining_profile(data, _xi(name, share), k)) for label, data in (("1x", tx), ("2x", both)) for k in kernels])
+
+
 def queries() -> dict[str, Query]:
     out: dict[str, Query] = {}
     for name in ENCODED:
@@ -307,6 +338,12 @@ def queries() -> dict[str, Query]:
     out["stream_itemsets"] = _stream_itemsets
     for name, share in GRID.items():
         out[f"cbt_node_size_{name}"] = partial(_sizes, name, share)
+    for name in ("basket_part", "cust_brand", "orders_attr", "user_hour", "doc_words", "cust_supp"):
+        out[f"tree_sizes_{name}"] = partial(_tree_sizes, name)
+    out["sweep_build_cust_supp"] = partial(_sweep_build, "cust_supp", ((30, 100), (20, 100), (10, 100)))
+    out["sweep_mine_cust_brand"] = partial(_sweep_mine, "cust_brand", ((70, 100), (60, 100), (50, 100)), ("compact", "pointer"))
+    out["compare_miners_cust_brand"] = partial(_sweep_mine, "cust_brand", ((60, 100),), ("compact", "tiny", "counttree", "array", "ordered_nocond", "vertical", "ascending", "patricia"))
+    out["doubled_miners_cust_brand"] = partial(_doubled_miners, "cust_brand", (60, 100), ("compact", "array", "vertical", "ascending"))
     for copies in (1, 2):
         out[f"cbt_node_size_quest_{copies}x"] = partial(_quest_sizes, copies)
     for label, options in {"no_embed": {"embed": False}, "no_chain": {"chain_max": 0}, "chain_31": {"chain_max": 31}, "balanced": {"order": "balanced"}, "count_desc": {"order": "count_desc"}, "ordinal": {"position": "ordinal"}}.items():
