@@ -20,6 +20,7 @@ are verified, so large groups of near copies cost in proportion to their size an
 from __future__ import annotations
 
 import heapq
+import zlib
 from bisect import bisect_left
 from collections.abc import Iterator
 
@@ -27,6 +28,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from .common import slices, stored
 from .components import connected_components
@@ -112,37 +114,55 @@ class DivideSkip:
 
 
 def document_sets(docs: DataFrame, width: int) -> DataFrame:
-    """``(doc_id, n, key)`` of every row: size and key of its shingle set; key 0 for an empty one."""
+    """``(doc_id, n, key, sketch)`` of every row: size, key (0 if empty) and bit map of its shingle set."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows, data, offs in slices(batches):
             sets = shingle_sets(data, offs, width)
-            yield pa.RecordBatch.from_arrays([rows.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_key(s) for s in sets], pa.int64())], ["doc_id", "n", "key"])
+            yield pa.RecordBatch.from_arrays([rows.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_key(s) for s in sets], pa.int64()), pa.array([sketch(s) for s in sets], pa.binary())], ["doc_id", "n", "key", "sketch"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, key long")
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, key long, sketch binary")
 
 
+def sketch(s: np.ndarray) -> bytes:
+    """Bit map of a set, with at least 4 bits for each element; maps of two sizes can be folded onto each other."""
+    bits = max(4096, 1 << (4 * len(s) - 1).bit_length()) if len(s) else 8
+    on = np.zeros(bits, bool)
+    on[(s & U(bits - 1)).astype(np.int64)] = True
+    return np.packbits(on).tobytes()
+
+
+def most_common(n: int, a: bytes, m: int, b: bytes) -> int:
+    """Upper bound of the elements that two sets share: each bit set in one map alone proves one apart."""
+    x, y = np.frombuffer(a, np.uint8), np.frombuffer(b, np.uint8)
+    if len(x) > len(y):
+        x = np.bitwise_or.reduce(x.reshape(-1, len(y)), 0)
+    elif len(y) > len(x):
+        y = np.bitwise_or.reduce(y.reshape(-1, len(x)), 0)
+    both = int(np.bitwise_count(x & y).sum())
+    return min(n - int(np.bitwise_count(x).sum()) + both, m - int(np.bitwise_count(y).sum()) + both)
+
 def bucket_table(docs: DataFrame, width: int, buckets: int) -> np.ndarray:
     """One byte for each hash bucket: the logarithm of its shingle occurrences in all documents."""
     shift = U(64 - (buckets.bit_length() - 1))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(buckets, np.uint32)
+        total = np.zeros(buckets, np.uint16)
         for _, data, offs in slices(batches, "text"):
             sets = shingle_sets(data, offs, width)
             at = np.concatenate(sets) if sets else np.zeros(0, U)
             if len(at):
                 k, c = np.unique((at >> shift).astype(np.int64), return_counts=True)
-                total[k] += c.astype(np.uint32)
+                total[k] = np.minimum(total[k] + c, 65535)  # a task's share of a longer list counts as this
         if total.any():
             parts = total.reshape(-1, min(PART, buckets))
-            yield pa.RecordBatch.from_arrays([pa.array(range(len(parts)), pa.int64()), pa.array([p.tobytes() for p in parts], pa.binary())], ["part", "counts"])
+            yield pa.RecordBatch.from_arrays([pa.array(range(len(parts)), pa.int64()), pa.array([zlib.compress(p.tobytes(), 1) for p in parts], pa.binary())], ["part", "counts"])
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
         for b in batches:
             for k, blob in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                one = np.frombuffer(blob, np.uint32).astype(np.int64)
+                one = np.frombuffer(zlib.decompress(blob), np.uint16).astype(np.int64)
                 sums[k] = sums[k] + one if k in sums else one
         for k, v in sums.items():
             log = np.minimum(np.round(np.log2(v + 1) * STEPS), 255).astype(np.uint8)
@@ -196,7 +216,7 @@ def _runs(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[dict[
     """Columns of token-sorted batches, cut so that no token is torn apart."""
     held = None
     for b in batches:
-        cols = {k: np.asarray(b.column(b.schema.get_field_index(k))) for k in names}
+        cols = {k: b.column(b.schema.get_field_index(k)).to_numpy(zero_copy_only=False) for k in names}
         if held is not None:
             cols = {k: np.concatenate([held[k], cols[k]]) for k in names}
         t = cols["token"]
@@ -211,7 +231,10 @@ def _runs(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[dict[
 
 
 def merge_lists(lists: DataFrame, percent: int, wide: int) -> DataFrame:
-    """``(a, b, wide)`` pairs of each list (wide false); of lists over ``wide``, pairs along the list (true)."""
+    """Rows ``(kind, a, b, token, n, pos)``: the pairs of each list (kind 0).
+
+    Of a list over ``wide``, pairs along the list (kind 1) and its members (kind 2, ``a`` the set).
+    """
 
     def pairs(cols: dict[str, np.ndarray]) -> Iterator[pa.RecordBatch]:
         t, key, n, pos = (cols[k] for k in ("token", "key", "n", "pos"))
@@ -237,49 +260,86 @@ def merge_lists(lists: DataFrame, percent: int, wide: int) -> DataFrame:
                 out.append((at[:-d], at[d:], True))
             for lead in at[:: max(1, len(at) // 3)][:4]:
                 out.append((np.full(len(at), lead), at, True))
+            out.append((at, at, None))
         for i, j, is_wide in out:
-            ok = _fits(n[i], pos[i], n[j], pos[j], percent) & (key[i] != key[j])
+            ok = _fits(n[i], pos[i], n[j], pos[j], percent) & (key[i] != key[j]) if is_wide is not None else np.ones(len(i), bool)
             a, b = np.minimum(key[i], key[j])[ok], np.maximum(key[i], key[j])[ok]
             if len(a):
-                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(np.full(len(a), is_wide))], ["a", "b", "wide"])
+                kind = np.full(len(a), 2 if is_wide is None else int(is_wide), np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (kind, a, b, t[i][ok], n[i][ok], pos[i][ok])], ["kind", "a", "b", "token", "n", "pos"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for cols in _runs(batches, ["token", "key", "n", "pos"]):
             yield from pairs(cols)
 
-    return lists.repartition("token").sortWithinPartitions("token", "key").mapInArrow(run, "a long, b long, wide boolean")
+    return lists.repartition("token").sortWithinPartitions("token", "key").mapInArrow(run, "kind int, a long, b long, token long, n int, pos int")
 
 
-def wide_members(lists: DataFrame, wide: int) -> DataFrame:
-    """Rows of the lists of more than ``wide`` sets."""
-    big = lists.groupBy("token").agg(F.approx_count_distinct("key", 0.02).alias("c")).where(F.col("c") > 0.9 * wide).select("token")
-    return lists.join(big, "token", "left_semi").distinct()
+def cross_pairs(members: DataFrame, percent: int) -> DataFrame:
+    """``(a, b)`` of sets in one list but in different components (column ``label``) that may share enough.
 
+    Positions and bit maps (column ``sketch``) are compared in the worker, one member against all later
+    ones of similar size at a time, so that only pairs worth a look at the whole sets come out.
+    """
 
-def cross_pairs(members: DataFrame, percent: int, block: int = 512) -> DataFrame:
-    """``(a, b)`` of sets in one list but in different components (column ``label``), made in blocks."""
+    def one_list(key, n, pos, label, maps) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        order = np.lexsort((key, n))
+        key, n, pos, label = key[order], n[order].astype(np.int64), pos[order], label[order]
+        maps = [maps[k] for k in order]
+        held: dict[int, np.ndarray] = {}  # maps of the current size window, as one matrix per size
+        width = np.array([len(m) for m in maps])
+        for w in np.unique(width):
+            held[int(w)] = np.stack([np.frombuffer(maps[k], np.uint64) for k in np.flatnonzero(width == w)])
+        place = np.empty(len(n), np.int64)
+        for w in held:
+            at = np.flatnonzero(width == w)
+            place[at] = np.arange(len(at))
+        ones = np.array([int(np.bitwise_count(held[int(w)][p]).sum()) for w, p in zip(width, place, strict=True)])
+        for i in range(len(n) - 1):
+            last = int(np.searchsorted(n, 100 * n[i] // percent, side="right"))
+            j = np.arange(i + 1, last)
+            j = j[(label[j] != label[i]) & _fits(n[i : i + 1], pos[i], n[j], pos[j], percent)]
+            for w in np.unique(width[j]):
+                k = j[width[j] == w]
+                mine, theirs = held[int(width[i])][place[i]], held[int(w)][place[k]]
+                own = ones[i]
+                if w > width[i]:
+                    theirs = np.bitwise_or.reduce(theirs.reshape(len(k), -1, len(mine)), 1)
+                count = np.bitwise_count(theirs).sum(1, dtype=np.int64) if w > width[i] else ones[k]
+                both = np.bitwise_count(theirs & mine).sum(1, dtype=np.int64)
+                k = k[np.minimum(n[i] - own, n[k] - count) + both >= need(n[i], n[k], percent)]
+                if len(k):
+                    yield np.minimum(key[i], key[k]), np.maximum(key[i], key[k])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for cols in _runs(batches, ["token", "key", "n", "pos", "label"]):
+        for cols in _runs(batches, ["token", "key", "n", "pos", "label", "sketch"]):
             begin = np.append(np.flatnonzero(np.concatenate([[True], cols["token"][1:] != cols["token"][:-1]])), len(cols["token"]))
             for lo, hi in zip(begin[:-1], begin[1:], strict=True):
-                key, n, pos, label = (cols[k][lo:hi] for k in ("key", "n", "pos", "label"))
-                if label.min() == label.max():
+                if cols["label"][lo:hi].min() == cols["label"][lo:hi].max():
                     continue
-                for x in range(0, len(key), block):
-                    for y in range(x, len(key), block):
-                        i, j = np.arange(x, min(x + block, len(key)))[:, None], np.arange(y, min(y + block, len(key)))[None, :]
-                        ok = (i < j) & (label[i] != label[j]) & _fits(n[i], pos[i], n[j], pos[j], percent)
-                        i, j = np.nonzero(ok)
-                        if len(i):
-                            p, q = key[x + i], key[y + j]
-                            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(p, q)), pa.array(np.maximum(p, q))], ["a", "b"])
+                found = list(one_list(*(cols[k][lo:hi] for k in ("key", "n", "pos", "label", "sketch"))))
+                if found:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([f[k] for f in found])) for k in (0, 1)], ["a", "b"])
 
     return members.repartition("token").sortWithinPartitions("token", "key").mapInArrow(run, "a long, b long")
 
 
+def possible(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
+    """Those of ``pairs(a, b)`` whose bit maps do not rule out that they share enough."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            a, b, na, nb, sa, sb = (c.to_pylist() for c in batch.columns)
+            ok = [most_common(n, x, m, y) >= need(n, m, percent) for n, x, m, y in zip(na, sa, nb, sb, strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(ok, pa.bool_())), batch.column(1).filter(pa.array(ok, pa.bool_()))], ["a", "b"])
+
+    one = lambda k: reps.select(F.col("key").alias(k), F.col("n").alias(f"n_{k}"), F.col("sketch").alias(f"s_{k}"))
+    return pairs.join(one("a"), "a").join(one("b"), "b").select("a", "b", "n_a", "n_b", "s_a", "s_b").mapInArrow(run, "a long, b long")
+
+
 def verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, width: int, percent: int) -> DataFrame:
     """Those of ``pairs(a, b)`` whose whole sets share enough, each with its ``common`` shingles."""
+    pairs = stored(possible(pairs, reps, percent), "possible")
     wanted = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
     wanted = wanted.join(reps.select("key", "rep"), "key").select(F.col("rep").alias("doc_id"), "key")
 
@@ -313,52 +373,71 @@ def verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, width: int, per
     return both.select("a", "b", "sa", "sb").mapInArrow(check, "a long, b long, common long")
 
 
-def ngram_jaccard_components(docs: DataFrame, width: int = 4, percent: int = 85, wide: int = 24, buckets: int | None = None) -> DataFrame:
+def ngram_jaccard_components(docs: DataFrame, width: int = 4, percent: int = 85, wide: int = 64, buckets: int | None = None) -> DataFrame:
     """``(doc_id, n_shingles, component_id, set_key)``, one row for each row of ``docs(doc_id, text, ...)``.
 
     A null or wordless text has an empty set and is linked with nothing: its component is its own
-    ``doc_id``. Rows with a null ``doc_id`` keep their row; they link like others, but never name a
-    component unless no other row of theirs has an id. Repeated rows each keep a row, in one
+    ``doc_id``. Rows with a null ``doc_id`` keep their row; they join the component of rows with an
+    equal set that have an id, and else have none (null). Repeated rows each keep a row, in one
     component. Columns other than ``doc_id`` and ``text`` are ignored; an empty table gives no rows.
     ``buckets`` (a power of two) bounds the broadcast table of list lengths; by default it is the
-    number of rows times 4, at least 2**20 and at most 2**26 bytes.
+    number of rows times 16, at least 2**20 and at most 2**26 bytes.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     if buckets is None:
-        buckets = 1 << min(26, max(20, (4 * docs.count() - 1).bit_length() if docs.take(1) else 20))
+        buckets = 1 << min(26, max(20, (16 * docs.count()).bit_length() - 1))
     rows = stored(document_sets(docs, width), "set-keys")
-    reps = stored(rows.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies")), "set-reps")
+    reps = stored(rows.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("sketch").alias("sketch")), "set-reps")
     order = bucket_table(docs, width, buckets)
-    lists = short_lists(docs, width, percent, order)
-    merged = stored(merge_lists(lists, percent, wide).groupBy("a", "b").agg(F.max("wide").alias("wide")), "pairs")
-    links = stored(verified(merged.select("a", "b"), docs, reps, width, percent), "links")
-    if merged.where("wide").limit(1).count():
-        label = connected_components(links)
-        members = wide_members(lists, wide).join(label.withColumnRenamed("node", "key"), "key", "left").withColumn("label", F.coalesce("label", "key"))
-        more = stored(cross_pairs(members, percent).distinct().join(merged, ["a", "b"], "left_anti"), "cross-pairs")
+    merged = stored(merge_lists(short_lists(docs, width, percent, order), percent, wide), "lists")
+    pairs = merged.where("kind < 2").select("a", "b").distinct()
+    links = stored(verified(pairs, docs, reps, width, percent), "links")
+    label = stored(connected_components(links), "labels").withColumnRenamed("node", "key")
+    members = merged.where("kind = 2").select("token", F.col("a").alias("key"), "n", "pos")
+    if members.limit(1).count():
+        members = members.join(label, "key", "left").withColumn("label", F.coalesce("label", "key"))
+        members = members.join(reps.select("key", "sketch"), "key")
+        more = stored(cross_pairs(members, percent).distinct().join(pairs, ["a", "b"], "left_anti"), "cross-pairs")
         if more.limit(1).count():
-            links = links.unionByName(verified(more, docs, reps, width, percent))
-    label = connected_components(links).withColumnRenamed("node", "key")
-    named = reps.join(label, "key", "left").withColumn("label", F.coalesce("label", "key"))
+            more = stored(verified(more, docs, reps, width, percent), "links")
+            if more.limit(1).count():
+                label = connected_components(links.unionByName(more)).withColumnRenamed("node", "key")
+    named = reps.select("key", "rep").join(label, "key", "left").withColumn("label", F.coalesce("label", "key"))
     best = named.groupBy("label").agg(F.min("rep").alias("component_id"))
     where = stored(named.join(best, "label").select("key", "component_id"), "set-components")
-    out = rows.join(where, "key", "left")
+    out = rows.select("doc_id", "n", "key").join(where, "key", "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), F.col("key").alias("set_key"))
 
 
-def deduplicated(docs: DataFrame, **params) -> DataFrame:
-    """``docs`` with one row of each component: the one whose ``doc_id`` names it (of repeated rows, one)."""
-    found = stored(ngram_jaccard_components(docs, **params), "components")
-    extra = found.where("doc_id is null or component_id <> doc_id").select("doc_id").distinct()
-    kept = docs.join(extra, "doc_id", "left_anti")
-    alone = found.where("doc_id is null and component_id is null")
-    if alone.limit(1).count():
-        kept = kept.unionByName(docs.where("doc_id is null").dropDuplicates(["text"]))
+def with_key(docs: DataFrame, width: int) -> DataFrame:
+    """``docs`` with the key of each row's shingle set as ``set_key``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows, data, offs in slices(batches):
+            keys = pa.array([set_key(s) for s in shingle_sets(data, offs, width)], pa.int64())
+            yield pa.RecordBatch.from_arrays([*rows.columns, keys], [*rows.schema.names, "set_key"])
+
+    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField("set_key", LongType())]))
+
+
+def deduplicated(docs: DataFrame, width: int = 4, **params) -> DataFrame:
+    """``docs`` with one row of each component: the one whose ``doc_id`` names it (of repeated rows, one).
+
+    Rows without an id stay if no row with an id has an equal set, one for each set; empty ones all stay.
+    """
+    found = stored(ngram_jaccard_components(docs, width, **params), "components")
+    extra = found.where("component_id <> doc_id").select("doc_id").distinct()
+    kept = docs.where("doc_id is not null").join(extra, "doc_id", "left_anti")
     repeated = found.where("doc_id = component_id").groupBy("doc_id").agg(F.count("*").alias("c")).where("c > 1").select("doc_id")
     if repeated.limit(1).count():
         again = kept.join(repeated, "doc_id", "left_semi").dropDuplicates(["doc_id"])
         kept = kept.join(repeated, "doc_id", "left_anti").unionByName(again)
-    return kept
+    if found.where("doc_id is null").limit(1).count():
+        nameless = with_key(docs.where("doc_id is null"), width)
+        known = found.where("doc_id is not null and n_shingles > 0").select("set_key").distinct()
+        apart = nameless.where("set_key <> 0").join(known, "set_key", "left_anti").dropDuplicates(["set_key"])
+        kept = kept.unionByName(apart.drop("set_key")).unionByName(nameless.where("set_key = 0").drop("set_key"))
+    return kept.select(docs.columns)
 
 
 def run_query(spark: SparkSession, docs: DataFrame) -> DataFrame:
