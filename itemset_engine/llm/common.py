@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 #: Text bytes that a kernel handles at once; a longer text makes a slice of its own.
-SLICE_BYTES = 3 << 20
+SLICE_BYTES = 1 << 20
 #: Scratch root of sessions that name no ``spark.checkpoint.dir`` (single-machine tests).
 LOCAL_SCRATCH = "/tmp/checkpoints"
 
