@@ -108,6 +108,10 @@ def test_jaccard_edges(docs, spark):
     want = {r.component_id for r in found.where("doc_id = component_id").collect()}
     ids = [r.doc_id for r in kept.where("doc_id is not null").collect()]
     assert sorted(ids) == sorted(want)
+    text = docs.where("doc_id = 10006").first().text
+    more = spark.createDataFrame([(None, "free text without an id of any kind"), (None, "free text without an id of any kind"), (None, ""), (None, text)], "doc_id long, text string")
+    mixed = docs.where("doc_id = 10006").select("doc_id", "text").unionByName(more)
+    assert sorted((str(r.doc_id), r.text) for r in ngram_jaccard.deduplicated(mixed).collect()) == [("10006", text), ("None", ""), ("None", more.first().text)]
 
 
 sets_ = st.lists(st.sets(st.integers(0, 30), max_size=15), max_size=12)
