@@ -12,7 +12,7 @@ A segment file holds consecutive documents (ascending ``doc_id``). Layout, littl
     frames    zstandard frames, one per document
 
 A short document is read by its index entry and its own frame; nothing else is decompressed.
-Segments are rows ``(part, segment, first_id, last_id, ids, blob)`` of a Parquet table, so that any
+Segments are rows ``(part, segment, first_id, last_id, lead, ids, blob)`` (``lead``: ids before it in its part) of a Parquet table, so that any
 store Spark can write to holds them; ``export_segments`` puts the blobs into plain files.
 """
 
@@ -40,6 +40,7 @@ from .common import scratch, slices
 
 MAGIC = b"TOKSEG01"
 SEGMENT_BYTES = 8 << 20
+SEGMENT = "part long, segment long, first_id long, last_id long, lead long, ids long, blob binary"
 #: Words that an encoder remembers, and characters of the longest remembered word.
 CACHE_WORDS, CACHE_CHARS = 400_000, 64
 _ENCODERS: dict[str, "WordEncoder"] = {}
@@ -272,11 +273,11 @@ def write_segments(docs: DataFrame, path: str, out: str, dictionary: bytes, end_
         kind = "<u4" if enc.wide else "<u2"
         packer = zstandard.ZstdCompressor(level=3, dict_data=_dictionary(blob.value))
         mark, part, seg = dictionary_hash(blob.value), None, 0
-        ids_, sizes, frames, held = [], [], [], 0
+        ids_, sizes, frames, held, lead = [], [], [], 0, 0
 
         def flush() -> pa.RecordBatch:
-            row = [[part], [seg], [ids_[0]], [ids_[-1]], [int(sum(sizes))], [pack_segment(ids_, sizes, frames, enc.wide, mark)]]
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(row, (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary()), strict=True)], ["part", "segment", "first_id", "last_id", "ids", "blob"])
+            row = [part, seg, ids_[0], ids_[-1], lead, sum(sizes), pack_segment(ids_, sizes, frames, enc.wide, mark)]
+            return pa.RecordBatch.from_arrays([pa.array([c], pa.binary() if k == 6 else pa.int64()) for k, c in enumerate(row)], ["part", "segment", "first_id", "last_id", "lead", "ids", "blob"])
 
         for batch in batches:
             part = batch.column(2)[0].as_py() if part is None and len(batch) else part
@@ -290,14 +291,15 @@ def write_segments(docs: DataFrame, path: str, out: str, dictionary: bytes, end_
                     held += len(frame) + 24
                     if held >= SEGMENT_BYTES:
                         yield flush()
+                        lead += sum(sizes)
                         ids_, sizes, frames, held, seg = [], [], [], 0, seg + 1
         if ids_:
             yield flush()
 
     ranged = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).repartitionByRange(n, "doc_id")
     ordered = ranged.sortWithinPartitions("doc_id", F.xxhash64("text")).withColumn("part", F.spark_partition_id().cast("long"))
-    ordered.mapInArrow(run, "part long, segment long, first_id long, last_id long, ids long, blob binary").write.option("compression", "uncompressed").parquet(out)
-    return spark.read.schema("part long, segment long, first_id long, last_id long, ids long, blob binary").parquet(out)
+    ordered.mapInArrow(run, SEGMENT).write.option("compression", "uncompressed").parquet(out)
+    return spark.read.schema(SEGMENT).parquet(out)
 
 
 def read_documents(segments: DataFrame, dictionary: bytes) -> DataFrame:
@@ -308,9 +310,6 @@ def read_documents(segments: DataFrame, dictionary: bytes) -> DataFrame:
     for part, n in totals:
         before[part], base = base, base + n
     shared = spark.sparkContext.broadcast((before, dictionary))
-    #: at most SEGMENT_BYTES a row, so an order within a range partition has few rows
-    sums = segments.select("part", "segment", "ids").selectExpr("part", "segment", "sum(ids) over (partition by part order by segment) - ids as lead")
-    placed = segments.drop("ids").join(sums, ["part", "segment"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         before, dictionary = shared.value
@@ -322,7 +321,7 @@ def read_documents(segments: DataFrame, dictionary: bytes) -> DataFrame:
                 ids = pa.array(seg.doc_ids, pa.int64(), mask=seg.doc_ids == -(2**63))
                 yield pa.RecordBatch.from_arrays([ids, pa.array(start + seg.starts[:-1]), pa.array(np.diff(seg.starts)), pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
-    return placed.select("part", "lead", "blob").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return segments.select("part", "lead", "blob").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def export_segments(segments: DataFrame, folder: str) -> DataFrame:
