@@ -26,7 +26,7 @@ import re
 import struct
 import zlib
 from collections.abc import Iterator
-from itertools import chain
+from itertools import chain, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -48,6 +48,7 @@ _ENCODERS: dict[str, "WordEncoder"] = {}
 
 #: Words whose normal form and pieces a pattern gives: printable ASCII and Latin letters (fixed values).
 _PLAIN = re.compile("[!-~À-ÖØ-öø-ÿ]+")
+_ALL_PLAIN = re.compile("[!-~À-ÖØ-öø-ÿ]+(?:\n[!-~À-ÖØ-öø-ÿ]+)*+")
 _PARTS = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^a-z0-9ß-öø-ÿ\\n]+|\\n")
 #: The pre-tokenizer pattern for which that holds.
 _KNOWN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
@@ -139,9 +140,13 @@ class WordEncoder:
     def learn(self, words: list[str]) -> None:
         plain, other = [], words
         if self.bare is not None:
-            plain = [w for w in words if _PLAIN.fullmatch(w) and "<|" not in w]
-            seen = set(plain)
-            other = [w for w in words if w not in seen] if len(plain) < len(words) else []
+            every = "\n".join(words)
+            if _ALL_PLAIN.fullmatch(every) and "<|" not in every:
+                plain, other = words, []
+            else:
+                plain = [w for w in words if _PLAIN.fullmatch(w) and "<|" not in w]
+                seen = set(plain)
+                other = [w for w in words if w not in seen]
         for lo in range(0, len(other), 20_000):
             self._encode(self.tokenizer, other[lo : lo + 20_000], other[lo : lo + 20_000], self.words)
         for lo in range(0, len(plain), 50_000):
@@ -173,12 +178,14 @@ class WordEncoder:
         """All ids of ``texts`` (no nulls) end to end, and where each text begins (one more at the end)."""
         if len(self.words.index) > CACHE_WORDS:
             self.words = self.words.shrunk(CACHE_WORDS // 2)
-        if len(self.parts.index) > CACHE_WORDS:
-            self.parts = self.parts.shrunk(CACHE_WORDS // 2)
+        if len(self.parts.index) > 2 * CACHE_WORDS:
+            self.parts = self.parts.shrunk(CACHE_WORDS)
         split = self.split(texts.cast(pa.large_string()))
         coded = split.flatten().dictionary_encode()
         words = coded.dictionary.to_pylist()
-        new = [w for w in words if w not in self.words.index]
+        at = np.fromiter(map(self.words.index.get, words, repeat(-1)), np.int64, len(words))
+        lost = np.flatnonzero(at < 0)
+        new = [words[k] for k in lost.tolist()]
         collecting = gc.isenabled()
         gc.disable()  # the id lists of a batch hold no cycles
         try:
@@ -186,7 +193,7 @@ class WordEncoder:
         finally:
             if collecting:
                 gc.enable()
-        at = self.words.places(words)
+        at[lost] = self.words.places(new)
         self.words.hits[at] = np.minimum(self.words.hits[at], 65534) + 1  # texts' slices that use a word
         out, ends = self.words.gather(at[coded.indices.to_numpy()])
         for w in new:
@@ -281,7 +288,7 @@ def write_segments(docs: DataFrame, path: str, out: str, dictionary: bytes, end_
 
         for batch in batches:
             part = batch.column(2)[0].as_py() if part is None and len(batch) else part
-            for rows, _, _ in slices([batch], limit=8 << 20):
+            for rows, _, _ in slices([batch], limit=12 << 20):
                 ids, at = enc.encode(rows.column(1).fill_null(""))
                 for doc, a, b in zip(rows.column(0).fill_null(-(2**63)).to_pylist(), at[:-1].tolist(), at[1:].tolist(), strict=True):
                     frame = packer.compress(np.append(ids[a:b], np.uint32(end_id)).astype(kind).tobytes())
