@@ -3,8 +3,9 @@
 Pages are parsed into element trees; each element's subtree gets a hash of its tags, classes and
 text. Spark counts, per host, on how many different pages each hash occurs; subtrees that recur on
 many pages of a host are its template and are deleted. Inside a page's explicit main container
-(``article`` or ``main``) only containers are deleted so, never running text, since an article may
-share a passage with others. Elements whose tag, role, class or id says that they are no article
+(``article`` or ``main``) blocks of running text (paragraphs, headings, whole lists and tables, ...)
+need a larger share of the host's pages than containers, since an article may share a passage with
+others; there a copy of the whole article counts once, whatever surrounds it. Elements whose tag, role, class or id says that they are no article
 text (menus, forms, adverts, comments, ...) go on every page.
 """
 
@@ -30,6 +31,7 @@ RAW = frozenset("script style textarea title noscript iframe template xmp".split
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
 DROPPED = frozenset("head nav header footer aside form script style noscript template iframe svg math button select option textarea input dialog menu object embed applet video audio canvas map title".split())
 TEXT_BLOCKS = frozenset("p h1 h2 h3 h4 h5 h6 li dt dd blockquote pre td th figcaption caption tr table ul ol dl tbody".split())
+UNITS = frozenset("p h1 h2 h3 h4 h5 h6 ul ol dl table blockquote pre figcaption".split())  # running text that goes as a whole
 ENDS_P = frozenset("address article aside blockquote details div dl fieldset figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
 CLOSES = {"li": ("li", ("ul", "ol", "menu")), "dt": ("dt dd", ("dl",)), "dd": ("dt dd", ("dl",)), "td": ("td th", ("tr", "table")), "th": ("td th", ("tr", "table")), "tr": ("tr", ("table",)), "option": ("option", ("select",))}
 _NOT_TEXT_ROLE = frozenset("navigation banner contentinfo complementary search form alert dialog menu menubar toolbar alertdialog".split())
@@ -130,15 +132,10 @@ def _text_size(one: Element) -> int:
     return sum(sum(len(p) for p in e.parts if isinstance(p, str)) for e, _ in _walk(one))
 
 
-def main_text(page: str, template: frozenset[int] | set[int] = frozenset()) -> str:
-    """Main text of a page, given the hashes of its host's template subtrees."""
-    if not page:
-        return ""
-    root = parse(page)
-    if template:
-        hash_subtrees(root)
+def main_containers(root: Element) -> list[Element]:
+    """Outermost main containers that no dropped element holds."""
     mains, todo = [], [root]
-    while todo:  # outermost main containers that no dropped element holds
+    while todo:
         one = todo.pop()
         if one.drop:
             continue
@@ -146,6 +143,20 @@ def main_text(page: str, template: frozenset[int] | set[int] = frozenset()) -> s
             mains.append(one)
             continue
         todo += [p for p in one.parts if not isinstance(p, str)]
+    return mains
+
+
+def main_text(page: str, template: frozenset[int] | set[int] = frozenset(), running: frozenset[int] | set[int] = frozenset()) -> str:
+    """Main text of a page, given the hashes of its host's template subtrees.
+
+    Those in ``running`` recur widely enough to go as running text inside a main container, too.
+    """
+    if not page:
+        return ""
+    root = parse(page)
+    if template:
+        hash_subtrees(root)
+    mains = main_containers(root)
     inside = bool(mains)
     start = max(mains, key=_text_size) if inside else root
     if inside and start.tag == "main":
@@ -153,31 +164,41 @@ def main_text(page: str, template: frozenset[int] | set[int] = frozenset()) -> s
         if len(nested) == 1:
             start = nested[0]
     blocks: list[list[str]] = [[]]
-    todo2: list = [start]
+    todo2: list = [(start, False)]
     while todo2:
-        p = todo2.pop()
+        p, kept = todo2.pop()  # kept: inside running text that stays, so its parts do
         if p is None:
             blocks.append([])
         elif isinstance(p, str):
             blocks[-1].append(p)
         elif p.tag in ("br", "hr"):
             blocks.append([])
-        elif p is start or not (p.drop or p.hash in template and not (inside and (p.tag in TEXT_BLOCKS or p.tag in INLINE))):
-            if p.tag in INLINE:
-                todo2 += reversed(p.parts)
-            else:
+        elif p is start or not (p.drop or _recurs(p, inside, kept, template, running)):
+            kept = kept or p.tag in UNITS
+            if p.tag not in INLINE:
                 blocks.append([])
-                todo2.append(None)
-                todo2 += reversed(p.parts)
+                todo2.append((None, kept))
+            todo2 += [(x, kept) for x in reversed(p.parts)]
     lines = (" ".join(html_entities.unescape("".join(b)).split()) for b in blocks if b)
     return " ".join(x for x in lines if x)
 
 
+def _recurs(one: Element, inside: bool, kept: bool, template: frozenset[int] | set[int], running: frozenset[int] | set[int]) -> bool:
+    """Whether an element goes as template; ``kept`` if it is a part of running text that stays."""
+    if not inside or one.tag not in TEXT_BLOCKS and one.tag not in INLINE:
+        return one.hash in template
+    return one.tag in UNITS and not kept and one.hash in running
+
+
 _HOST = r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]+)"
 
 
-def template_counts(pages: DataFrame, least_pages: int = 5, least_share: float = 0.02) -> DataFrame:
-    """``(host, hash)`` of subtrees on at least ``least_pages`` different pages and ``least_share`` of a host's pages."""
+def template_counts(pages: DataFrame, least_pages: int = 5, least_share: float = 0.02, running_share: float = 0.25) -> DataFrame:
+    """``(host, hash, running)`` of subtrees on at least ``least_pages`` different pages and ``least_share`` of a host's pages.
+
+    ``running`` if they are on ``running_share`` of them. Subtrees inside main containers are counted
+    by different main containers, so that an article on several pages does not make itself template.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -186,18 +207,35 @@ def template_counts(pages: DataFrame, least_pages: int = 5, least_share: float =
                 for h, page in zip(batch.column(0).slice(lo, 500).to_pylist(), batch.column(1).slice(lo, 500).to_pylist(), strict=True):
                     if not page:
                         continue
-                    found = {e.hash for e in hash_subtrees(parse(page)) if e.parts and e.tag not in INLINE and e.tag not in ("#root", "html", "head", "body")}
-                    d = xxhash.xxh64_intdigest(page) - (1 << 63)
-                    found.add(0)  # stands for the page itself
+                    found = subtrees(page)
                     host += [h] * len(found)
-                    hashes += found
-                    digest += [d] * len(found)
+                    hashes += found.keys()
+                    digest += found.values()
                 yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (host, hashes, digest)], ["host", "hash", "page"])
 
     found = pages.select("host", "html").mapInArrow(run, "host long, hash long, page long")
     counts = stored(found.groupBy("host", "hash").agg(F.countDistinct("page").alias("n")).where(F.col("n") >= least_pages), "subtree-counts")
     total = counts.where("hash = 0").select("host", F.col("n").alias("pages"))
-    return counts.where("hash <> 0").join(total, "host").where(F.col("n") >= least_share * F.col("pages")).select("host", "hash")
+    share = F.col("n") / F.col("pages")
+    return counts.where("hash <> 0").join(total, "host").where(share >= least_share).select("host", "hash", (share >= running_share).alias("running"))
+
+
+def subtrees(page: str) -> dict[int, int]:
+    """Hashes of a page's subtrees, each with a digest of the page or of the main containers that hold it; 0 stands for the page itself."""
+    root = parse(page)
+    every = hash_subtrees(root)
+    mains = main_containers(root)
+    text = xxhash.xxh64_intdigest(" ".join(f"{e.hash:x}" for e in mains)) - (1 << 63)
+    within = {id(e) for m in mains for e, _ in _walk(m)}
+    digest = xxhash.xxh64_intdigest(page) - (1 << 63)
+    found: dict[int, int] = {0: digest}
+    for e in every:
+        if e.parts and e.tag not in INLINE and e.tag not in ("#root", "html", "head", "body"):
+            if id(e) not in within:
+                found[e.hash] = digest
+            else:
+                found.setdefault(e.hash, text)
+    return found
 
 
 def extract(pages: DataFrame, broadcast_rows: int = 500_000, salts: int = 16, **params) -> DataFrame:
@@ -214,22 +252,25 @@ def extract(pages: DataFrame, broadcast_rows: int = 500_000, salts: int = 16, **
     templates = stored(template_counts(rows, **params), "templates")
     small = templates.count() <= broadcast_rows
     if small:
-        table: dict[int, set[int]] = {}
+        table: dict[int, tuple[set[int], set[int]]] = {}
         for r in templates.collect():
-            table.setdefault(r.host, set()).add(r.hash)
+            both = table.setdefault(r.host, (set(), set()))
+            both[0].add(r.hash)
+            if r.running:
+                both[1].add(r.hash)
         shared = spark.sparkContext.broadcast(table)
     else:
         salt = F.pmod(F.xxhash64("page_id", "url"), F.lit(salts)).cast("int")
-        sets = templates.groupBy("host").agg(F.collect_set("hash").alias("hashes")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-        rows = rows.withColumn("salt", salt).join(sets, ["host", "salt"], "left").select("page_id", "url", "html", "host", "hashes")
+        sets = templates.groupBy("host").agg(F.collect_set("hash").alias("hashes"), F.collect_set(F.expr("if(running, hash, null)")).alias("running")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+        rows = rows.withColumn("salt", salt).join(sets, ["host", "salt"], "left").select("page_id", "url", "html", "host", "hashes", "running")
         shared = None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        none: frozenset[int] = frozenset()
+        none: tuple[frozenset[int], frozenset[int]] = (frozenset(), frozenset())
         for batch in batches:
             page, where = batch.column(2).to_pylist(), batch.column(3).to_pylist()
-            sets = [shared.value.get(h, none) for h in where] if shared is not None else [set(x or ()) for x in batch.column(4).to_pylist()]
-            text = [main_text(p, t) for p, t in zip(page, sets, strict=True)]
+            sets = [shared.value.get(h, none) for h in where] if shared is not None else [(set(x or ()), set(y or ())) for x, y in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True)]
+            text = [main_text(p, *t) for p, t in zip(page, sets, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), batch.column(1), pa.array(text, pa.string()), pa.array([len(t) for t in text], pa.int64())], ["page_id", "url", "text", "n_chars"])
 
     return rows.mapInArrow(run, "page_id long, url string, text string, n_chars long")

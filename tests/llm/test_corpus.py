@@ -314,6 +314,23 @@ def test_html(spark):
     assert html_templates.run_query(spark, df.where("false")).collect() == []
 
 
+def extracted(spark, pages, limit=500_000):
+    df = spark.createDataFrame([(k, u, h) for k, (u, h) in enumerate(pages)], "page_id long, url string, html string")
+    return [r.text for r in html_templates.extract(df, broadcast_rows=limit).orderBy("page_id").collect()]
+
+
+def test_html_running_text_recurs(spark):
+    notice = "<p>Subscribe to our letter.</p><ul><li><a href='/x'>More</a></li><li>Top</li></ul><table><tr><td>Terms</td></tr></table><h3>Read on</h3>"
+    quote = "<blockquote>A passage that some articles share.</blockquote>"
+    pages = [("http://a.org/p", f"<nav>n</nav><article><h1>T{k}</h1><p>Body {k}</p>{quote if k < 6 else ''}<ul><li>Yes</li><li>own {k}</li></ul>{notice}</article>") for k in range(40)]
+    # one article on many pages, amid different menus, is no template of its own
+    pages += [("http://b.org/p", f"<div>m{k}</div><main><p>The one text</p></main>") for k in range(12)]
+    for limit in (500_000, 0):
+        got = extracted(spark, pages, limit)
+        assert got[:40] == [f"T{k} Body {k} {'A passage that some articles share. ' if k < 6 else ''}Yes own {k}" for k in range(40)]
+        assert got[40:] == ["The one text"] * 12
+
+
 def test_pieces(docs, rows, spark):
     import sentencepiece
 
