@@ -5,8 +5,9 @@ text. Spark counts, per host, on how many different pages each hash occurs; subt
 many pages of a host are its template and are deleted. Inside a page's explicit main container
 (``article`` or ``main``) blocks of running text (paragraphs, headings, whole lists and tables, ...)
 need a larger share of the host's pages than containers, since an article may share a passage with
-others; there a copy of the whole article counts once, whatever surrounds it. Elements whose tag, role, class or id says that they are no article
-text (menus, forms, adverts, comments, ...) go on every page.
+others; there a copy of the whole article counts once, whatever surrounds it. Elements whose tag or
+role says that they are no article text (menus, forms, ...) go on every page. So do those whose class
+or id says so (adverts, comments, ...), but inside an ``article`` only containers that recur on the host.
 """
 
 from __future__ import annotations
@@ -46,6 +47,7 @@ class Element:
     tag: str
     name: str = ""
     drop: bool = False
+    hint: bool = False
     parts: list = field(default_factory=list)
     hash: int = 0
 
@@ -56,7 +58,7 @@ def _open(tag: str, attrs: str) -> Element:
         key, value = key.lower(), value.strip("\"'")
         if key in ("class", "id"):
             out.name += f" {value}"
-            out.drop |= tag not in ("body", "html", "article", "main") and _NOT_TEXT_NAME.search(value) is not None
+            out.hint |= tag not in ("body", "html", "article", "main") and _NOT_TEXT_NAME.search(value) is not None
         elif key == "role":
             out.drop |= value.lower() in _NOT_TEXT_ROLE
         elif key == "hidden" or key == "aria-hidden" and value.lower() == "true" or key == "style" and re.search(r"display\s*:\s*none", value, re.I):
@@ -128,61 +130,61 @@ def hash_subtrees(root: Element) -> list[Element]:
     return [one for one, _ in every]
 
 
-def _text_size(one: Element) -> int:
-    return sum(sum(len(p) for p in e.parts if isinstance(p, str)) for e, _ in _walk(one))
-
-
 def main_containers(root: Element) -> list[Element]:
-    """Outermost main containers that no dropped element holds."""
+    """Outermost main containers that no dropped element holds, in page order."""
     mains, todo = [], [root]
     while todo:
         one = todo.pop()
-        if one.drop:
+        if one.drop or one.hint:
             continue
         if one.tag in ("article", "main") and not _NOT_TEXT_NAME.search(one.name):
             mains.append(one)
             continue
-        todo += [p for p in one.parts if not isinstance(p, str)]
+        todo += [p for p in reversed(one.parts) if not isinstance(p, str)]
     return mains
 
 
-def main_text(page: str, template: frozenset[int] | set[int] = frozenset(), running: frozenset[int] | set[int] = frozenset()) -> str:
+def main_text(page: str, template: frozenset[int] | set[int] = frozenset(), running: frozenset[int] | set[int] = frozenset(), hinted: frozenset[int] | set[int] = frozenset()) -> str:
     """Main text of a page, given the hashes of its host's template subtrees.
 
-    Those in ``running`` recur widely enough to go as running text inside a main container, too.
+    Those in ``running`` recur widely enough to go as running text inside a main container, too; those
+    in ``hinted`` recur at all and have a class or id that says they are no article text.
     """
     if not page:
         return ""
     root = parse(page)
-    if template:
+    if template or hinted:
         hash_subtrees(root)
     mains = main_containers(root)
     inside = bool(mains)
-    start = max(mains, key=_text_size) if inside else root
-    if inside and start.tag == "main":
-        nested = [e for e, _ in _walk(start) if e.tag == "article" and not e.drop and not _NOT_TEXT_NAME.search(e.name)]
-        if len(nested) == 1:
-            start = nested[0]
+    starts = mains or [root]
     blocks: list[list[str]] = [[]]
-    todo2: list = [(start, False)]
+    # kept: inside running text that stays, so its parts do; article: inside an article, where names are hints
+    todo2: list = [(start, False, False) for start in reversed(starts)]
+    begun = {id(start) for start in starts}
     while todo2:
-        p, kept = todo2.pop()  # kept: inside running text that stays, so its parts do
+        p, kept, article = todo2.pop()
         if p is None:
             blocks.append([])
         elif isinstance(p, str):
             blocks[-1].append(p)
         elif p.tag in ("br", "hr"):
             blocks.append([])
-        elif p is start or not (p.drop or _recurs(p, inside, kept, template, running)):
-            kept = kept or p.tag in UNITS
+        elif id(p) in begun or not (p.drop or p.hint and _named(p, article, hinted) or _recurs(p, inside, kept, template, running)):
+            kept, article = kept or p.tag in UNITS, article or inside and p.tag == "article"
             if p.tag not in INLINE:
                 blocks.append([])
-                todo2.append((None, kept))
-            todo2 += [(x, kept) for x in reversed(p.parts)]
+                todo2.append((None, kept, article))
+            todo2 += [(x, kept, article) for x in reversed(p.parts)]
     lines = (" ".join(html_entities.unescape("".join(b)).split()) for b in blocks if b)
     return " ".join(x for x in lines if x)
 
 
+def _named(one: Element, article: bool, hinted: frozenset[int] | set[int]) -> bool:
+    """Whether an element with a name hint goes for it."""
+    return not article or one.tag not in TEXT_BLOCKS and one.tag not in INLINE and one.hash in hinted
+
+
 def _recurs(one: Element, inside: bool, kept: bool, template: frozenset[int] | set[int], running: frozenset[int] | set[int]) -> bool:
     """Whether an element goes as template; ``kept`` if it is a part of running text that stays."""
     if not inside or one.tag not in TEXT_BLOCKS and one.tag not in INLINE:
@@ -194,47 +196,55 @@ _HOST = r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]+)"
 
 
 def template_counts(pages: DataFrame, least_pages: int = 5, least_share: float = 0.02, running_share: float = 0.25) -> DataFrame:
-    """``(host, hash, running)`` of subtrees on at least ``least_pages`` different pages and ``least_share`` of a host's pages.
+    """``(host, hash, template, running, hint)`` of subtrees that recur on a host.
 
-    ``running`` if they are on ``running_share`` of them. Subtrees inside main containers are counted
+    ``template`` if on at least ``least_pages`` different pages and ``least_share`` of the host's pages;
+    ``running`` if also on ``running_share`` of them. ``hint``: on two pages or more, with a name hint. Subtrees inside main containers are counted
     by different main containers, so that an article on several pages does not make itself template.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo in range(0, len(batch), 500):
-                host, hashes, digest = [], [], []
+                host, hashes, digest, hint = [], [], [], []
                 for h, page in zip(batch.column(0).slice(lo, 500).to_pylist(), batch.column(1).slice(lo, 500).to_pylist(), strict=True):
                     if not page:
                         continue
                     found = subtrees(page)
                     host += [h] * len(found)
                     hashes += found.keys()
-                    digest += found.values()
-                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (host, hashes, digest)], ["host", "hash", "page"])
+                    digest += [d for d, _ in found.values()]
+                    hint += [x for _, x in found.values()]
+                yield pa.RecordBatch.from_arrays([*(pa.array(x, pa.int64()) for x in (host, hashes, digest)), pa.array(hint, pa.bool_())], ["host", "hash", "page", "hint"])
 
-    found = pages.select("host", "html").mapInArrow(run, "host long, hash long, page long")
-    counts = stored(found.groupBy("host", "hash").agg(F.countDistinct("page").alias("n")).where(F.col("n") >= least_pages), "subtree-counts")
+    found = pages.select("host", "html").mapInArrow(run, "host long, hash long, page long, hint boolean")
+    enough = (F.col("n") >= least_pages) | F.col("hint") & (F.col("n") >= 2) | (F.col("hash") == 0)
+    counts = stored(found.groupBy("host", "hash", "hint").agg(F.countDistinct("page").alias("n")).where(enough), "subtree-counts")
     total = counts.where("hash = 0").select("host", F.col("n").alias("pages"))
     share = F.col("n") / F.col("pages")
-    return counts.where("hash <> 0").join(total, "host").where(share >= least_share).select("host", "hash", (share >= running_share).alias("running"))
+    template = (F.col("n") >= least_pages) & (share >= least_share)
+    out = counts.where("hash <> 0").join(total, "host").select("host", "hash", template.alias("template"), (template & (share >= running_share)).alias("running"), "hint")
+    return out.where("template or hint")
+
 
+def subtrees(page: str) -> dict[int, tuple[int, bool]]:
+    """Hashes of a page's subtrees, each with a digest of the page or of the main containers that hold it, and whether it has a name hint.
 
-def subtrees(page: str) -> dict[int, int]:
-    """Hashes of a page's subtrees, each with a digest of the page or of the main containers that hold it; 0 stands for the page itself."""
+    0 stands for the page itself.
+    """
     root = parse(page)
     every = hash_subtrees(root)
     mains = main_containers(root)
     text = xxhash.xxh64_intdigest(" ".join(f"{e.hash:x}" for e in mains)) - (1 << 63)
     within = {id(e) for m in mains for e, _ in _walk(m)}
     digest = xxhash.xxh64_intdigest(page) - (1 << 63)
-    found: dict[int, int] = {0: digest}
+    found: dict[int, tuple[int, bool]] = {0: (digest, False)}
     for e in every:
         if e.parts and e.tag not in INLINE and e.tag not in ("#root", "html", "head", "body"):
             if id(e) not in within:
-                found[e.hash] = digest
+                found[e.hash] = (digest, e.hint)
             else:
-                found.setdefault(e.hash, text)
+                found.setdefault(e.hash, (text, e.hint))
     return found
 
 
@@ -252,24 +262,24 @@ def extract(pages: DataFrame, broadcast_rows: int = 500_000, salts: int = 16, **
     templates = stored(template_counts(rows, **params), "templates")
     small = templates.count() <= broadcast_rows
     if small:
-        table: dict[int, tuple[set[int], set[int]]] = {}
+        table: dict[int, tuple[set[int], ...]] = {}
         for r in templates.collect():
-            both = table.setdefault(r.host, (set(), set()))
-            both[0].add(r.hash)
-            if r.running:
-                both[1].add(r.hash)
+            sets = table.setdefault(r.host, (set(), set(), set()))
+            for one, wanted in zip(sets, (r.template, r.running, r.hint), strict=True):
+                if wanted:
+                    one.add(r.hash)
         shared = spark.sparkContext.broadcast(table)
     else:
         salt = F.pmod(F.xxhash64("page_id", "url"), F.lit(salts)).cast("int")
-        sets = templates.groupBy("host").agg(F.collect_set("hash").alias("hashes"), F.collect_set(F.expr("if(running, hash, null)")).alias("running")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-        rows = rows.withColumn("salt", salt).join(sets, ["host", "salt"], "left").select("page_id", "url", "html", "host", "hashes", "running")
+        sets = templates.groupBy("host").agg(*(F.collect_set(F.expr(f"if({x}, hash, null)")).alias(x) for x in ("template", "running", "hint"))).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+        rows = rows.withColumn("salt", salt).join(sets, ["host", "salt"], "left").select("page_id", "url", "html", "host", "template", "running", "hint")
         shared = None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        none: tuple[frozenset[int], frozenset[int]] = (frozenset(), frozenset())
+        none: tuple[frozenset[int], ...] = (frozenset(), frozenset(), frozenset())
         for batch in batches:
             page, where = batch.column(2).to_pylist(), batch.column(3).to_pylist()
-            sets = [shared.value.get(h, none) for h in where] if shared is not None else [(set(x or ()), set(y or ())) for x, y in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True)]
+            sets = [shared.value.get(h, none) for h in where] if shared is not None else [tuple(set(x or ()) for x in three) for three in zip(*(batch.column(k).to_pylist() for k in (4, 5, 6)), strict=True)]
             text = [main_text(p, *t) for p, t in zip(page, sets, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), batch.column(1), pa.array(text, pa.string()), pa.array([len(t) for t in text], pa.int64())], ["page_id", "url", "text", "n_chars"])
 

@@ -331,6 +331,17 @@ def test_html_running_text_recurs(spark):
         assert got[40:] == ["The one text"] * 12
 
 
+def test_html_whole_article(spark):
+    share = "<div class='share'>Tell friends</div>"
+    page = "<div class='ad'>Buy {k}</div><article><h2 id='related-work'>Related {k}</h2><section id='side-effects'>Effects {k}</section>{share}<p class='notice-period'>Period {k}</p></article><article>Second part {k}</article><div>outside</div>"
+    pages = [("http://a.org/p", page.format(k=k, share=share)) for k in range(3)]
+    pages += [("http://c.org/p", "<main><h1>Title</h1><article>Only article</article><p>Closing words</p><div class='comments'>So true</div></main>")]
+    for limit in (500_000, 0):
+        got = extracted(spark, pages, limit)
+        assert got[:3] == [f"Related {k} Effects {k} Period {k} Second part {k}" for k in range(3)]
+        assert got[3] == "Title Only article Closing words"
+
+
 def test_pieces(docs, rows, spark):
     import sentencepiece
 
