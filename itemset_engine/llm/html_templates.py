@@ -1,10 +1,11 @@
 """HTML extraction by site template removal.
 
 Pages are parsed into element trees; each element's subtree gets a hash of its tags, classes and
-text. Spark counts, per host, on how many different pages each hash occurs; subtrees that recur on
-many pages of a host are its template and are deleted. Inside a page's explicit main container
+text. Spark counts, per host and per section of a host (first step of the path), on how many different
+pages each hash occurs. Subtrees that recur on a share of a host's or of a section's pages are template
+there and are deleted; those on many pages of a host are template whatever its size. Inside a page's explicit main container
 (``article`` or ``main``) blocks of running text (paragraphs, headings, whole lists and tables, ...)
-need a larger share of the host's pages than containers, since an article may share a passage with
+need a larger share than containers and no number is enough, since an article may share a passage with
 others; there a copy of the whole article counts once, whatever surrounds it. Elements whose tag or
 role says that they are no article text (menus, forms, ...) go on every page. So do those whose class
 or id says so (adverts, comments, ...), but inside an ``article`` only containers that recur on the host.
@@ -144,7 +145,25 @@ def main_containers(root: Element) -> list[Element]:
     return mains
 
 
-def main_text(page: str, template: frozenset[int] | set[int] = frozenset(), running: frozenset[int] | set[int] = frozenset(), hinted: frozenset[int] | set[int] = frozenset()) -> str:
+class Either:
+    """Hashes in one of two sets, without a copy of them."""
+
+    __slots__ = ("a", "b")
+
+    def __init__(self, a, b):
+        self.a, self.b = a, b
+
+    def __contains__(self, h: int) -> bool:
+        return h in self.a or h in self.b
+
+    def __bool__(self) -> bool:
+        return bool(self.a or self.b)
+
+
+Hashes = frozenset[int] | set[int] | Either
+
+
+def main_text(page: str, template: Hashes = frozenset(), running: Hashes = frozenset(), hinted: Hashes = frozenset()) -> str:
     """Main text of a page, given the hashes of its host's template subtrees.
 
     Those in ``running`` recur widely enough to go as running text inside a main container, too; those
@@ -180,12 +199,12 @@ def main_text(page: str, template: frozenset[int] | set[int] = frozenset(), runn
     return " ".join(x for x in lines if x)
 
 
-def _named(one: Element, article: bool, hinted: frozenset[int] | set[int]) -> bool:
+def _named(one: Element, article: bool, hinted: Hashes) -> bool:
     """Whether an element with a name hint goes for it."""
     return not article or one.tag not in TEXT_BLOCKS and one.tag not in INLINE and one.hash in hinted
 
 
-def _recurs(one: Element, inside: bool, kept: bool, template: frozenset[int] | set[int], running: frozenset[int] | set[int]) -> bool:
+def _recurs(one: Element, inside: bool, kept: bool, template: Hashes, running: Hashes) -> bool:
     """Whether an element goes as template; ``kept`` if it is a part of running text that stays."""
     if not inside or one.tag not in TEXT_BLOCKS and one.tag not in INLINE:
         return one.hash in template
@@ -193,37 +212,45 @@ def _recurs(one: Element, inside: bool, kept: bool, template: frozenset[int] | s
 
 
 _HOST = r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]+)"
+_SECTION = r"^[A-Za-z][A-Za-z0-9+.-]*://[^/?#]*/+([^/?#]+)/"
 
 
-def template_counts(pages: DataFrame, least_pages: int = 5, least_share: float = 0.02, running_share: float = 0.25) -> DataFrame:
-    """``(host, hash, template, running, hint)`` of subtrees that recur on a host.
+def template_counts(pages: DataFrame, least_pages: int = 5, least_share: float = 0.02, running_share: float = 0.25, many_pages: int = 100) -> DataFrame:
+    """``(place, hash, template, running, hint)`` of subtrees that recur in a place: a ``host`` or a ``section`` of it.
 
-    ``template`` if on at least ``least_pages`` different pages and ``least_share`` of the host's pages;
-    ``running`` if also on ``running_share`` of them. ``hint``: on two pages or more, with a name hint. Subtrees inside main containers are counted
+    ``template`` if on at least ``least_pages`` different pages and ``least_share`` of the place's pages,
+    or on ``many_pages`` of a host of any size; ``running`` if on ``least_pages`` and ``running_share``.
+    ``hint``: on two pages or more of the host, with a name hint. Subtrees inside main containers are counted
     by different main containers, so that an article on several pages does not make itself template.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo in range(0, len(batch), 500):
-                host, hashes, digest, hint = [], [], [], []
-                for h, page in zip(batch.column(0).slice(lo, 500).to_pylist(), batch.column(1).slice(lo, 500).to_pylist(), strict=True):
+                host, section, hashes, digest, hint = [], [], [], [], []
+                for h, part, page in zip(*(batch.column(k).slice(lo, 500).to_pylist() for k in range(3)), strict=True):
                     if not page:
                         continue
                     found = subtrees(page)
                     host += [h] * len(found)
+                    section += [part] * len(found)
                     hashes += found.keys()
                     digest += [d for d, _ in found.values()]
                     hint += [x for _, x in found.values()]
-                yield pa.RecordBatch.from_arrays([*(pa.array(x, pa.int64()) for x in (host, hashes, digest)), pa.array(hint, pa.bool_())], ["host", "hash", "page", "hint"])
+                yield pa.RecordBatch.from_arrays([*(pa.array(x, pa.int64()) for x in (host, section, hashes, digest)), pa.array(hint, pa.bool_())], ["host", "section", "hash", "page", "hint"])
 
-    found = pages.select("host", "html").mapInArrow(run, "host long, hash long, page long, hint boolean")
+    found = pages.select("host", "section", "html").mapInArrow(run, "host long, section long, hash long, page long, hint boolean")
+    # a page that several sections hold counts in one of them
+    once = found.groupBy("host", "hash", "hint", "page").agg(F.min("section").alias("section"))
+    by_section = stored(once.groupBy("host", "section", "hash", "hint").agg(F.count("*").alias("n")), "subtree-counts")
     enough = (F.col("n") >= least_pages) | F.col("hint") & (F.col("n") >= 2) | (F.col("hash") == 0)
-    counts = stored(found.groupBy("host", "hash", "hint").agg(F.countDistinct("page").alias("n")).where(enough), "subtree-counts")
-    total = counts.where("hash = 0").select("host", F.col("n").alias("pages"))
-    share = F.col("n") / F.col("pages")
-    template = (F.col("n") >= least_pages) & (share >= least_share)
-    out = counts.where("hash <> 0").join(total, "host").select("host", "hash", template.alias("template"), (template & (share >= running_share)).alias("running"), "hint")
+    by_host = by_section.groupBy("host", "hash", "hint").agg(F.sum("n").alias("n")).where(enough).select(F.col("host").alias("place"), "hash", "hint", "n", F.lit(True).alias("whole"))
+    parts = by_section.where("section <> host").where((F.col("n") >= least_pages) | (F.col("hash") == 0))
+    counts = by_host.unionByName(parts.select(F.col("section").alias("place"), "hash", F.lit(False).alias("hint"), "n", F.lit(False).alias("whole")))
+    total = counts.where("hash = 0").select("place", F.col("n").alias("pages"))
+    often, share = F.col("n") >= least_pages, F.col("n") / F.col("pages")
+    template = often & (share >= least_share) | F.col("whole") & (F.col("n") >= many_pages)
+    out = counts.where("hash <> 0").join(total, "place").select("place", "hash", template.alias("template"), (often & (share >= running_share)).alias("running"), "hint")
     return out.where("template or hint")
 
 
@@ -251,36 +278,46 @@ def subtrees(page: str) -> dict[int, tuple[int, bool]]:
 def extract(pages: DataFrame, broadcast_rows: int = 500_000, salts: int = 16, **params) -> DataFrame:
     """``(page_id, url, text, n_chars)`` of each row of ``pages(page_id, url, html)``.
 
-    A null or empty page has an empty text; a null or odd url shares the host ''. Copies of a page
-    count once towards its host's template. Repeated rows each keep a row; other columns are ignored.
+    A null or empty page has an empty text; a null or odd url shares the host '' and has no section.
+    Copies of a page count once towards its host's template. Repeated rows each keep a row; other columns are ignored.
     Templates of all hosts are broadcast only if they have at most ``broadcast_rows`` rows; else pages
     meet them in a join, salted so that a large host spreads.
     """
     spark = pages.sparkSession
-    host = F.xxhash64(F.lower(F.regexp_extract(F.coalesce("url", F.lit("")), _HOST, 1)))
-    rows = pages.select("page_id", "url", F.col("html").cast("string").alias("html"), host.alias("host"))
+    url = F.coalesce("url", F.lit(""))
+    name, step = F.lower(F.regexp_extract(url, _HOST, 1)), F.regexp_extract(url, _SECTION, 1)
+    host = F.xxhash64(name)
+    section = F.when(step == "", host).otherwise(F.xxhash64(name, step))
+    rows = pages.select("page_id", "url", F.col("html").cast("string").alias("html"), host.alias("host"), section.alias("section"))
     templates = stored(template_counts(rows, **params), "templates")
     small = templates.count() <= broadcast_rows
     if small:
         table: dict[int, tuple[set[int], ...]] = {}
         for r in templates.collect():
-            sets = table.setdefault(r.host, (set(), set(), set()))
+            sets = table.setdefault(r.place, (set(), set(), set()))
             for one, wanted in zip(sets, (r.template, r.running, r.hint), strict=True):
                 if wanted:
                     one.add(r.hash)
         shared = spark.sparkContext.broadcast(table)
     else:
         salt = F.pmod(F.xxhash64("page_id", "url"), F.lit(salts)).cast("int")
-        sets = templates.groupBy("host").agg(*(F.collect_set(F.expr(f"if({x}, hash, null)")).alias(x) for x in ("template", "running", "hint"))).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-        rows = rows.withColumn("salt", salt).join(sets, ["host", "salt"], "left").select("page_id", "url", "html", "host", "template", "running", "hint")
+        kinds = ("template", "running", "hint")
+        sets = templates.groupBy("place").agg(*(F.collect_set(F.expr(f"if({x}, hash, null)")).alias(x) for x in kinds)).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+        rows = rows.withColumn("salt", salt)
+        for place in ("host", "section"):
+            rows = rows.join(sets.select("salt", F.col("place").alias(place), *(F.col(x).alias(f"{place}_{x}") for x in kinds)), [place, "salt"], "left")
+        rows = rows.select("page_id", "url", "html", "host", "section", *(f"{place}_{x}" for place in ("host", "section") for x in kinds))
         shared = None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         none: tuple[frozenset[int], ...] = (frozenset(), frozenset(), frozenset())
         for batch in batches:
-            page, where = batch.column(2).to_pylist(), batch.column(3).to_pylist()
-            sets = [shared.value.get(h, none) for h in where] if shared is not None else [tuple(set(x or ()) for x in three) for three in zip(*(batch.column(k).to_pylist() for k in (4, 5, 6)), strict=True)]
-            text = [main_text(p, *t) for p, t in zip(page, sets, strict=True)]
+            page = batch.column(2).to_pylist()
+            if shared is not None:
+                sets = [(shared.value.get(h, none), shared.value.get(s, none)) for h, s in zip(batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True)]
+            else:
+                sets = [(x[:3], x[3:]) for x in zip(*(([set(v or ()) for v in batch.column(k).to_pylist()]) for k in range(5, 11)), strict=True)]
+            text = [main_text(p, *(Either(x, y) for x, y in zip(*both, strict=True))) for p, both in zip(page, sets, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), batch.column(1), pa.array(text, pa.string()), pa.array([len(t) for t in text], pa.int64())], ["page_id", "url", "text", "n_chars"])
 
     return rows.mapInArrow(run, "page_id long, url string, text string, n_chars long")

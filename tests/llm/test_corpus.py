@@ -342,6 +342,16 @@ def test_html_whole_article(spark):
         assert got[3] == "Title Only article Closing words"
 
 
+def test_html_template_on_large_host(spark):
+    # 60 sections of 6 pages: a section's menu is on 1.7 % of the pages; a campaign's on 100 of 8,060
+    pages = [(f"http://a.org/s{s}/{k}", f"<div class='in'><b>Section {s}</b></div><div>Body {s} {k}</div>") for s in range(60) for k in range(6)]
+    pages += [(f"http://a.org/{k}", f"{'<div>Campaign</div>' if k < 100 else '<div>Few</div>' if k < 110 else ''}<div>Flat {k}</div>") for k in range(7700)]
+    for limit in (500_000, 0):
+        got = extracted(spark, pages, limit)
+        assert got[:360] == [f"Body {s} {k}" for s in range(60) for k in range(6)]
+        assert got[360:] == [f"{'Few ' if 100 <= k < 110 else ''}Flat {k}" for k in range(7700)]
+
+
 def test_pieces(docs, rows, spark):
     import sentencepiece
 
