@@ -14,7 +14,9 @@ DivideSkip merges a document's short inverted lists and only probes its long one
 
 Equal sets are searched once. A list of more than ``wide`` sets is not paired out at first: its
 members are linked along the list, and only pairs that are still in different components afterwards
-are verified, so large groups of near copies cost in proportion to their size and no link is lost.
+are verified, so large groups of near copies cost in proportion to their size and no component is torn.
+Counting the links of each set needs more: in components that such a list touches, all pairs of sets
+of similar size are compared, block by block (``link_counts``).
 """
 
 from __future__ import annotations
@@ -26,7 +28,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
@@ -337,10 +340,8 @@ def possible(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     return pairs.join(one("a"), "a").join(one("b"), "b").select("a", "b", "n_a", "n_b", "s_a", "s_b").mapInArrow(run, "a long, b long")
 
 
-def verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, width: int, percent: int) -> DataFrame:
-    """Those of ``pairs(a, b)`` whose whole sets share enough, each with its ``common`` shingles."""
-    pairs = stored(possible(pairs, reps, percent), "possible")
-    wanted = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
+def whole_sets(wanted: DataFrame, docs: DataFrame, reps: DataFrame, width: int) -> DataFrame:
+    """``(key, items)``: the shingles of each set in ``wanted(key)``, once."""
     wanted = wanted.join(reps.select("key", "rep"), "key").select(F.col("rep").alias("doc_id"), "key")
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -350,7 +351,14 @@ def verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, width: int, per
             yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in got], pa.int64()), pa.array([s.tobytes() for _, s in got], pa.binary())], ["key", "items"])
 
     sets = docs.select("doc_id", "text").join(wanted, "doc_id").mapInArrow(build, "key long, items binary")
-    sets = stored(sets.dropDuplicates(["key"]), "sets")
+    return stored(sets.dropDuplicates(["key"]), "sets")
+
+
+def verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, width: int, percent: int) -> DataFrame:
+    """Those of ``pairs(a, b)`` whose whole sets share enough, each with its ``common`` shingles."""
+    pairs = stored(possible(pairs, reps, percent), "possible")
+    wanted = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
+    sets = whole_sets(wanted, docs, reps, width)
     both = pairs.join(sets.select(F.col("key").alias("a"), F.col("items").alias("sa")), "a").join(sets.select(F.col("key").alias("b"), F.col("items").alias("sb")), "b")
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -373,7 +381,63 @@ def verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, width: int, per
     return both.select("a", "b", "sa", "sb").mapInArrow(check, "a long, b long, common long")
 
 
-def ngram_jaccard_components(docs: DataFrame, width: int = 4, percent: int = 85, wide: int = 64, buckets: int | None = None) -> DataFrame:
+def block_links(percent: int, mine: pa.Table, theirs: pa.Table | None) -> tuple[np.ndarray, np.ndarray]:
+    """For two blocks (or one with itself) of ``(key, n, copies, items)``: the copies linked with each set, of either block."""
+    other = mine if theirs is None else theirs
+    index = DivideSkip([np.frombuffer(x, U) for x in other.column("items").to_pylist()])
+    n, m = (t.column("n").to_numpy() for t in (mine, other))
+    c, d = (t.column("copies").to_numpy() for t in (mine, other))
+    left, right = np.zeros(len(n), np.int64), np.zeros(len(m), np.int64)
+    for i, x in enumerate(mine.column("items").to_pylist()):
+        query = np.frombuffer(x, U)
+        at = np.minimum(np.searchsorted(index.keys, query), len(index.keys) - 1)
+        at = at[index.keys[at] == query]
+        owners = [index.owner[lo:hi] for lo, hi in zip(index.begin[at], index.begin[at + 1], strict=True)]
+        common = np.bincount(np.concatenate(owners), minlength=len(m)) if owners else np.zeros(len(m), np.int64)
+        on = common >= np.maximum(need(n[i], m, percent), 1)
+        if theirs is None:
+            on[i] = False
+        left[i] = d[on].sum()
+        right[on] += c[i]
+    return left, right
+
+
+def link_counts(docs: DataFrame, reps: DataFrame, links: DataFrame, label: DataFrame, members: DataFrame, width: int, percent: int, block: int) -> DataFrame:
+    """``(key, linked)``: the rows with another set that each set with a link is linked to.
+
+    ``links`` are all links of components without ``members`` (sets in wide lists). Of the others, the
+    sets are sorted by size and cut into blocks, and blocks that can hold a link meet in one task each.
+    """
+    label = label.join(reps.select("key", "n", "copies"), "key")
+    full = stored(members.select("key").distinct().join(label, "key").select("label").distinct(), "wide-components")
+    known = label.join(full, "label", "left_anti").select("key", "copies")
+    both = links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
+    few = both.join(known.withColumnRenamed("key", "b"), "b").groupBy(F.col("a").alias("key")).agg(F.sum("copies").alias("linked"))
+    if not full.limit(1).count():
+        return few
+    place = F.row_number().over(Window.partitionBy("label").orderBy("n", "key")) - 1
+    placed = stored(label.join(full, "label").withColumn("block", F.floor(place / block)), "blocks")
+    span = placed.groupBy("label", "block").agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
+    later = span.select("label", F.col("block").alias("other"), F.col("lo").alias("least"))
+    meet = span.join(later, "label").where((F.col("other") >= F.col("block")) & (percent * F.col("least") <= 100 * F.col("hi"))).select("label", F.col("block").alias("i"), F.col("other").alias("j"))
+    meet = stored(meet, "block-pairs")
+    sided = meet.select("label", "i", "j", F.col("i").alias("block")).unionByName(meet.where("i <> j").select("label", "i", "j", F.col("j").alias("block")))
+    items = placed.join(whole_sets(placed.select("key"), docs, reps, width), "key")
+
+    def run(t: pa.Table) -> pa.Table:
+        i, j = t.column("i")[0].as_py(), t.column("j")[0].as_py()
+        mine, theirs = (t.filter(pc.equal(t.column("block"), k)) for k in (i, j))
+        if not len(mine) or not len(theirs):
+            return pa.table({"key": pa.array([], pa.int64()), "linked": pa.array([], pa.int64())})
+        left, right = block_links(percent, mine, None if i == j else theirs)
+        out = pa.table({"key": mine.column("key"), "linked": pa.array(left)})
+        return out if i == j else pa.concat_tables([out, pa.table({"key": theirs.column("key"), "linked": pa.array(right)})])
+
+    parts = items.join(sided, ["label", "block"]).select("label", "i", "j", "block", "key", "n", "copies", "items").groupBy("label", "i", "j").applyInArrow(run, "key long, linked long")
+    return few.unionByName(parts.groupBy("key").agg(F.sum("linked").alias("linked")))
+
+
+def ngram_jaccard_components(docs: DataFrame, width: int = 4, percent: int = 85, wide: int = 64, buckets: int | None = None, count_links: bool = False, block: int = 256) -> DataFrame:
     """``(doc_id, n_shingles, component_id, set_key)``, one row for each row of ``docs(doc_id, text, ...)``.
 
     A null or wordless text has an empty set and is linked with nothing: its component is its own
@@ -382,12 +446,15 @@ def ngram_jaccard_components(docs: DataFrame, width: int = 4, percent: int = 85,
     component. Columns other than ``doc_id`` and ``text`` are ignored; an empty table gives no rows.
     ``buckets`` (a power of two) bounds the broadcast table of list lengths; by default it is the
     number of rows times 16, at least 2**20 and at most 2**26 bytes.
+
+    With ``count_links`` also ``n_links``: the number of other rows that a row is linked to, rows with an
+    equal set included (0 for an empty set). Rows without an id count as such copies alone.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     if buckets is None:
         buckets = 1 << min(26, max(20, (16 * docs.count()).bit_length() - 1))
     rows = stored(document_sets(docs, width), "set-keys")
-    reps = stored(rows.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("sketch").alias("sketch")), "set-reps")
+    reps = stored(rows.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.count("*").alias("copies")), "set-reps")
     order = bucket_table(docs, width, buckets)
     merged = stored(merge_lists(short_lists(docs, width, percent, order), percent, wide), "lists")
     pairs = merged.where("kind < 2").select("a", "b").distinct()
@@ -402,11 +469,18 @@ def ngram_jaccard_components(docs: DataFrame, width: int = 4, percent: int = 85,
             more = stored(verified(more, docs, reps, width, percent), "links")
             if more.limit(1).count():
                 label = connected_components(links.unionByName(more)).withColumnRenamed("node", "key")
+                if count_links:
+                    label = stored(label, "labels")
     named = reps.select("key", "rep").join(label, "key", "left").withColumn("label", F.coalesce("label", "key"))
     best = named.groupBy("label").agg(F.min("rep").alias("component_id"))
     where = stored(named.join(best, "label").select("key", "component_id"), "set-components")
     out = rows.select("doc_id", "n", "key").join(where, "key", "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), F.col("key").alias("set_key"))
+    columns = ["doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), F.col("key").alias("set_key")]
+    if not count_links:
+        return out.select(*columns)
+    linked = link_counts(docs, reps, links, label, members, width, percent, block)
+    linked = reps.select("key", "copies").join(linked, "key", "left").select("key", (F.coalesce("linked", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
+    return out.join(linked, "key", "left").select(*columns, F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
 
 
 def with_key(docs: DataFrame, width: int) -> DataFrame:
@@ -442,3 +516,7 @@ def deduplicated(docs: DataFrame, width: int = 4, **params) -> DataFrame:
 
 def run_query(spark: SparkSession, docs: DataFrame) -> DataFrame:
     return ngram_jaccard_components(docs).select("doc_id", "n_shingles", "component_id")
+
+
+def run_links_query(spark: SparkSession, docs: DataFrame) -> DataFrame:
+    return ngram_jaccard_components(docs, count_links=True).select("doc_id", "n_shingles", "component_id", "n_links")

@@ -23,6 +23,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
     return {
         "op1_ngram_jaccard": on(ngram_jaccard.run_query, "documents"),
+        "op1_ngram_jaccard_links": on(ngram_jaccard.run_links_query, "documents"),
         "op2_token_output": on(token_output.run_query, "documents"),
         "op3_decontamination": on(decontaminate.run_query, "documents", "benchmark"),
         "op4_sharding": on(sharding.run_query, "documents"),

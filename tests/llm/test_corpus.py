@@ -100,6 +100,27 @@ def test_jaccard_large_family(spark):
     assert sorted(((x.doc_id, x.n_shingles, x.component_id) for x in got), key=str) == brute_components(texts, 4, 85)
 
 
+def test_jaccard_link_counts(spark):
+    r = random.Random(7)
+    texts = []
+    for f in range(3):
+        base = [f"w{r.randrange(10**6)}" for _ in range(120)]
+        for k in range((90, 70, 5)[f]):  # two families in wide lists, one in none
+            w = list(base)
+            for _ in range(k % 4):
+                w[r.randrange(120)] = f"v{r.randrange(10**6)}"
+            texts.append(" ".join(w))
+    texts += ["", "one two three four five", "no near copy of anything at all"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    sets = [shingles(t, 4) for t in texts]
+    want = [sum(k != j and 100 * len(s & q) >= 85 * len(s | q) > 0 for j, q in enumerate(sets)) for k, s in enumerate(sets)]
+    assert len(set(want)) > 10
+    for wide, block in ((8, 16), (64, 256), (500, 256)):
+        got = ngram_jaccard.ngram_jaccard_components(df, wide=wide, count_links=True, block=block).orderBy("doc_id").collect()
+        assert [x.n_links for x in got] == want
+    assert ngram_jaccard.run_links_query(spark, none(df)).collect() == []
+
+
 def test_jaccard_edges(docs, spark):
     assert ngram_jaccard.ngram_jaccard_components(none(docs)).collect() == []
     kept = ngram_jaccard.deduplicated(docs, width=5, percent=80)
