@@ -39,15 +39,20 @@ def own_text(text):
     return F.when(text.rlike(r"(?m)^ {0,3}>"), F.trim(F.regexp_replace(F.array_join(kept, "\n"), r"\n{3,}", "\n\n"))).otherwise(text)
 
 
-def parents(messages: DataFrame) -> DataFrame:
-    """``(conv_id, turn, reply_to, link)`` of every distinct message key; root messages have a null ``reply_to``."""
+def parents(messages: DataFrame, first_use: bool = True) -> DataFrame:
+    """``(conv_id, turn, reply_to, link)`` of every distinct message key; root messages have a null ``reply_to``.
+
+    With ``first_use`` a quoted line votes for the first message that holds it, as the SQL has it; else
+    for every earlier one, so that the message with most of the quoted lines wins, of several the nearest.
+    """
     known = messages.where("conv_id is not null and turn is not null")
     keys = known.select("conv_id", "turn").distinct()
     quoting = known.where(F.col("text").rlike(r"(?m)^ {0,3}>"))
     lines = quoting.select("conv_id", "turn", F.explode(F.split("text", "\n")).alias("line")).select("conv_id", "turn", _level(F.col("line")).alias("level"), _key(_body(F.col("line"))).alias("key")).where("level > 0 and key is not null")
     asked = lines.select("conv_id").distinct()  # only conversations that quote look for originals
     origin = known.join(asked, "conv_id", "left_semi").select("conv_id", "turn", F.explode(F.split("text", "\n")).alias("line")).where(_level(F.col("line")) == 0)
-    origin = origin.select("conv_id", "turn", _key(F.col("line")).alias("key")).where("key is not null").groupBy("conv_id", "key").agg(F.min("turn").alias("source"))
+    origin = origin.select("conv_id", "turn", _key(F.col("line")).alias("key")).where("key is not null")
+    origin = origin.groupBy("conv_id", "key").agg(F.min("turn").alias("source")) if first_use else origin.select("conv_id", "key", F.col("turn").alias("source")).distinct()
     votes = lines.join(origin, ["conv_id", "key"]).where("source < turn").groupBy("conv_id", "turn", "source").agg(F.min("level").alias("level"), F.count("*").alias("votes"))
     quoted = votes.groupBy("conv_id", "turn").agg(F.min_by("source", F.struct(F.col("level"), -F.col("votes"), -F.col("source"))).alias("quoted"))
     before = keys.select("conv_id", (F.col("turn") + 1).alias("turn"), F.col("turn").alias("before"))
@@ -55,9 +60,9 @@ def parents(messages: DataFrame) -> DataFrame:
     return out.select("conv_id", "turn", F.coalesce("quoted", "before").alias("reply_to"), F.when(F.col("quoted").isNotNull(), "quote").when(F.col("before").isNotNull(), "turn").otherwise("root").alias("link"))
 
 
-def threads(messages: DataFrame) -> DataFrame:
+def threads(messages: DataFrame, first_use: bool = True) -> DataFrame:
     """``parents`` with ``root_turn`` and ``depth``: each round doubles the distance that a message looks up."""
-    links = stored(parents(messages), "replies")
+    links = stored(parents(messages, first_use), "replies")
     done = [links.where("reply_to is null").select("conv_id", "turn", F.col("turn").alias("root_turn"), F.lit(0).cast("long").alias("depth"))]
     # up: distance and message reached; a message that has reached its root leaves the loop
     up = stored(links.where("reply_to is not null").select("conv_id", "turn", F.col("reply_to").alias("up"), F.lit(1).cast("long").alias("far")), "up")
@@ -73,7 +78,7 @@ def threads(messages: DataFrame) -> DataFrame:
     return links.join(finished, ["conv_id", "turn"])
 
 
-def linked_conversations(messages: DataFrame) -> DataFrame:
+def linked_conversations(messages: DataFrame, first_use: bool = True) -> DataFrame:
     """``(conv_id, turn, role, reply_to, link, root_turn, depth, n_quoted, own_text)``, one row for each message.
 
     Sorting by ``conv_id, root_turn, depth, turn`` gives the reply-ordered conversation. A null text
@@ -82,7 +87,7 @@ def linked_conversations(messages: DataFrame) -> DataFrame:
     ignored; an empty table gives no rows. No step gathers a conversation in one task.
     """
     rows = messages.select("conv_id", F.col("turn").cast("long").alias("turn"), "role", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    found = threads(rows)
+    found = threads(rows, first_use)
     out = rows.join(found, ["conv_id", "turn"], "left")
     n_quoted = F.size(F.filter(F.split("text", "\n"), lambda x: _level(x) > 0))
     return out.select("conv_id", "turn", "role", "reply_to", F.coalesce("link", F.lit("root")).alias("link"), F.coalesce("root_turn", "turn").alias("root_turn"), F.coalesce("depth", F.lit(0)).cast("long").alias("depth"), n_quoted.cast("long").alias("n_quoted"), own_text(F.col("text")).alias("own_text"))
