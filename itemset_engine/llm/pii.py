@@ -1,9 +1,12 @@
 """Personal data: base patterns, and candidates that boosted trees select.
 
 High-recall generators propose spans, which may overlap. Each span becomes a vector of format and
-context features; gradient-boosted trees, fitted here on generated examples of valid and invalid
-formats in neutral and telling contexts, score it, and a threshold calibrated for each kind selects
-what is added to the base spans.
+context features, and gradient-boosted trees score it. They are fitted on candidates found in a bounded
+sample of the documents, labelled weakly by checksum and format (``weak_label``; candidates that neither proves
+are left out), and on generated examples for kinds that the sample has too few of. For each kind the threshold that
+selects what is added to the base spans is set on documents kept from fitting.
+
+All scans take time linear in the text: patterns are anchored where a match must have a certain character.
 """
 
 from __future__ import annotations
@@ -11,12 +14,17 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+import zlib
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from .common import dropped, stored
 
 #: Base kinds in their fixed order, with their patterns.
 BASE = {
@@ -25,13 +33,17 @@ BASE = {
     "card": re.compile(r"[0-9]([\x20-]?[0-9])+"),
     "phone": re.compile(r"\+[0-9][\x20().0-9-]+[0-9]"),
 }
-#: Further kinds, proposed by loose generators.
+#: The same matches as the base patterns, in linear time: a run of digits that begins no address is passed as a whole.
+_IP_OR_RUN = re.compile(r"[0-9]++(\.[0-9]++\.[0-9]++\.[0-9]++)?")
+_DOMAIN = re.compile(r"[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++")
+_LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
+#: Further kinds, proposed by loose generators (of a masked e-mail the part from its "at" on).
 LOOSE = {
-    "secret": re.compile(r"(?<![A-Za-z0-9_/+=-])[A-Za-z0-9_/+=-]{16,}(?![A-Za-z0-9_/+=-])"),
+    "secret": re.compile(r"(?<![A-Za-z0-9_/+=-])[A-Za-z0-9_/+=-]{16,}+"),
     "iban": re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"),
     "national_id": re.compile(r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])"),
     "local_phone": re.compile(r"(?<![0-9.+-])\(?0?[0-9]{2,4}\)?[ ./-][0-9]{3,4}[ ./-][0-9]{3,5}(?![0-9-])"),
-    "masked_email": re.compile(r"[A-Za-z0-9._%+-]+ ?(?:\(at\)|\[at\]| at ) ?[A-Za-z0-9-]+ ?(?:\(dot\)|\[dot\]| dot ) ?[A-Za-z]{2,8}"),
+    "masked_email": re.compile(r" ?(?:\(at\)|\[at\]| at ) ?(?:[A-Za-z0-9-]++ ?(?:\(dot\)|\[dot\]| dot ) ?[A-Za-z]{2,8})"),
     "mac": re.compile(r"(?<![0-9A-Fa-f:])(?:[0-9A-Fa-f]{2}:){5}[0-9A-Fa-f]{2}(?![0-9A-Fa-f:])"),
 }
 KINDS = [*BASE, *LOOSE]
@@ -60,14 +72,33 @@ def iban_ok(s: str) -> bool:
     return 15 <= len(s) <= 34 and int("".join(str(int(c, 36)) for c in s[4:] + s[:4])) % 97 == 1
 
 
+def _before(text: str, low: int, at: int) -> int:
+    """Where the run of an address's first part that ends at ``at`` begins, not before ``low``."""
+    while at > low and text[at - 1] in _LOCAL:
+        at -= 1
+    return at
+
+
+def emails(text: str) -> list[tuple[int, int]]:
+    """Matches of the base pattern, found from each ``@`` outwards."""
+    out, end, at = [], 0, text.find("@")
+    while at >= 0:
+        start = _before(text, end, at)
+        if start < at and (m := _DOMAIN.match(text, at + 1)):
+            end = m.end()
+            out.append((start, end))
+        at = text.find("@", at + 1)
+    return out
+
+
 def base_spans(text: str) -> list[tuple[int, int, int]]:
     """``(start, kind index, end)`` of all base spans, in code points, in order."""
-    out = []
-    if "@" in text:
-        out += [(m.start(), 0, m.end()) for m in BASE["email"].finditer(text)]
+    out = [(a, 0, b) for a, b in emails(text)]
     if _DIGIT.search(text):
         if "." in text:
-            out += [(m.start(), 1, m.end()) for m in BASE["ip"].finditer(text) if all(len(q := p.lstrip("0")) <= 3 and int(q or 0) <= 255 for p in m[0].split("."))]
+            for m in _IP_OR_RUN.finditer(text):
+                if m[1] is not None and all(len(q := p.lstrip("0")) <= 3 and int(q or 0) <= 255 for p in m[0].split(".")):
+                    out.append((m.start(), 1, m.end()))
         for m in BASE["card"].finditer(text):
             if m.end() - m.start() >= 14:
                 digits = m[0].replace(" ", "").replace("-", "")
@@ -84,11 +115,15 @@ def candidates(text: str) -> list[tuple[int, int, int]]:
     has_digit = _DIGIT.search(text) is not None
     for k, (name, pattern) in enumerate(LOOSE.items(), len(BASE)):
         if name == "masked_email":
-            if not ("dot" in text and "at" in text):
-                continue
-        elif not has_digit or name == "mac" and ":" not in text:
-            continue
-        out += [(m.start(), k, m.end()) for m in pattern.finditer(text)]
+            if "dot" in text and "at" in text:
+                end = 0
+                for m in pattern.finditer(text):
+                    start = _before(text, end, m.start())
+                    if start < m.start():
+                        end = m.end()
+                        out.append((start, k, end))
+        elif has_digit and (name != "mac" or ":" in text):
+            out += [(m.start(), k, m.end()) for m in pattern.finditer(text)]
     return out
 
 
@@ -96,27 +131,57 @@ def span_features(text: str, start: int, kind: int, end: int) -> list[float]:
     s = text[start:end]
     before, after = text[max(0, start - 40) : start], text[end : end + 12]
     n = len(s)
-    digits = sum(c.isdigit() for c in s)
-    upper = sum(c.isupper() for c in s)
-    lower = sum(c.islower() for c in s)
-    hexa = sum(c in "0123456789abcdefABCDEF" for c in s)
-    freq: dict[str, int] = {}
-    for c in s:
-        freq[c] = freq.get(c, 0) + 1
+    freq = Counter(s)
+    among = lambda chars: sum(c for x, c in freq.items() if x in chars)
+    digits = among(_DIGITS)
+    upper, lower = (sum(c for x, c in freq.items() if getattr(x, test)()) for test in ("isupper", "islower"))
     entropy = -sum(v / n * np.log2(v / n) for v in freq.values())
-    turns = sum((a.isdigit() != b.isdigit()) for a, b in zip(s, s[1:]))
-    low = before.lower()
-    near = re.findall(r"[a-z]+", low)[-3:]
+    code = np.frombuffer(s.encode("utf-32-le", "surrogatepass"), np.uint32)
+    numeral = (code >= 48) & (code < 58)
+    turns = int((numeral[1:] != numeral[:-1]).sum())
+    runs = int(numeral[0]) + int((numeral[1:] & ~numeral[:-1]).sum())
+    near = re.findall(r"[a-z]+", before.lower())[-3:]
     cue = {name: any(w in near for w in words) for name, words in CUES.items()}
     name = KINDS[kind]
     check = iban_ok(s) if name == "iban" else 0
     return [
-        kind, n, digits / n, upper / n, lower / n, hexa / n, entropy, entropy / max(np.log2(n), 1), turns / n, len(freq) / n,
-        sum(not c.isalnum() for c in s) / n, s.count("-"), s.count(" "), s.count("/"), s.count("."), s[:1].isupper(), s[:1] == "0", s[:1] == "(",
-        check, cue[name], sum(cue.values()), before[-1:] in "\"'`", before.rstrip(" \"'`")[-1:] in ":=" and before != "", after[:1] in "\"'`", before[-1:].isalnum(), after[:1].isalnum(), len(re.findall("[0-9]+", before)) > 3, len(re.findall(r"[0-9]+", s)),
+        kind, n, digits / n, upper / n, lower / n, among(_HEX) / n, entropy, entropy / max(np.log2(n), 1), turns / n, len(freq) / n,
+        sum(c for x, c in freq.items() if not x.isalnum()) / n, freq["-"], freq[" "], freq["/"], freq["."], s[:1].isupper(), s[:1] == "0", s[:1] == "(",
+        check, cue[name], sum(cue.values()), before[-1:] in "\"'`", before.rstrip(" \"'`")[-1:] in ":=" and before != "", after[:1] in "\"'`", before[-1:].isalnum(), after[:1].isalnum(), len(re.findall("[0-9]+", before)) > 3, runs,
     ]
 
 
+_DIGITS, _HEX = frozenset("0123456789"), frozenset("0123456789abcdefABCDEF")
+#: Formats of issued secrets, and endings of masked addresses (fixed values).
+_ISSUED = re.compile(r"(?:sk-|sk_live_|ghp_|gho_|xox[bap]-|AKIA|AIza|glpat-)[A-Za-z0-9_-]{12,}|[0-9a-f]{32}|[0-9a-f]{40}|[0-9a-f]{64}")
+_ENDINGS = frozenset("com org net edu gov info io de fr es uk nl it".split())
+
+
+def weak_label(text: str, start: int, kind: int, end: int) -> int | None:
+    """1 or 0 if checksum, format or an announcing word prove or rule out a candidate; else None."""
+    s, name = text[start:end], KINDS[kind]
+    announced = any(w in CUES[name] for w in re.findall(r"[a-z]+", text[max(0, start - 40) : start].lower())[-2:])
+    if name == "secret":
+        some = {"d" if c.isdigit() else "a" if c.isalpha() else "o" for c in s}
+        if _ISSUED.fullmatch(s):
+            return int({"d", "a"} <= some)
+        if some <= {"d"} or some <= {"a"} or some <= {"o"} or len(set(s)) * 3 < min(len(s), 60):
+            return 0
+        return 0 if all(w.isalpha() or w.isdigit() for w in re.split("[_/+=-]+", s) if w) else 1 if announced else None
+    if name == "iban":
+        return int(iban_ok(s))
+    if name == "national_id":
+        area, group, serial = s.split("-")
+        return int(announced) if area not in ("000", "666") and area < "900" and group != "00" and serial != "0000" else 0
+    if name == "local_phone":
+        digits = sum(c.isdigit() for c in s)
+        return 0 if not 9 <= digits <= 12 else 1 if announced else 0 if re.fullmatch("[0-9 ]+", s) else None
+    if name == "masked_email":
+        return int(re.split(r"[^A-Za-z]+", s)[-1].lower() in _ENDINGS) if "(" in s or "[" in s else int(announced and s.rsplit(" ", 1)[-1].lower() in _ENDINGS)
+    octets = s.split(":")  # mac: times and counts have decimal parts alone
+    return 1 if any(c.isalpha() for c in s) else 1 if announced else 0 if all(int(x) < 60 for x in octets) else None
+
+
 @dataclass
 class Boosted:
     """Gradient-boosted regression trees on the log loss; splits among quantiles of each feature."""
@@ -127,6 +192,7 @@ class Boosted:
     base: float = 0.0
     trees: list[dict] = field(default_factory=list)
     thresholds: dict[int, float] = field(default_factory=dict)
+    report: dict[int, tuple[int, float, float]] = field(default_factory=dict)
 
     def fit(self, x: np.ndarray, y: np.ndarray) -> "Boosted":
         p = float(np.clip(y.mean(), 1e-3, 1 - 1e-3))
@@ -177,14 +243,25 @@ class Boosted:
         return 1 / (1 + np.exp(-z))
 
     def calibrate(self, x: np.ndarray, y: np.ndarray, precision: float = 0.98) -> "Boosted":
-        """For each kind, the lowest threshold (0.5 at least) with this precision on examples kept from fitting."""
+        """For each kind, the lowest threshold with this precision on examples kept from fitting, midway to the next lower score.
+
+        ``report`` has ``(examples, precision, recall)`` of each kind there; a kind without such a threshold selects nothing.
+        """
         q = self.score(x)
         for kind in np.unique(x[:, 0]).astype(int):
             of = x[:, 0] == kind
-            order = np.argsort(-q[of])
-            good = np.cumsum(y[of][order]) / np.arange(1, of.sum() + 1)
-            ok = np.flatnonzero(good >= precision)
-            self.thresholds[kind] = max(0.5, float(q[of][order][ok[-1]])) if len(ok) else 1.0
+            order = np.argsort(-q[of], kind="stable")
+            ranked, truth = q[of][order], y[of][order]
+            last = np.append(ranked[1:] != ranked[:-1], True)  # equal scores are selected together
+            ok = np.flatnonzero((np.cumsum(truth) / np.arange(1, len(truth) + 1) >= precision) & last)
+            if len(ok):
+                at = ok[-1]
+                below = ranked[at + 1] if at + 1 < len(ranked) else min(0.5, ranked[at])
+                self.thresholds[kind] = float((ranked[at] + below) / 2)
+            else:
+                self.thresholds[kind] = 1.0
+            taken = ranked >= self.thresholds[kind]
+            self.report[kind] = (len(truth), float(truth[taken].mean()) if taken.any() else 1.0, float(truth[taken].sum() / max(1, truth.sum())))
         return self
 
     def selects(self, x: np.ndarray) -> np.ndarray:
@@ -236,9 +313,57 @@ def _examples(seed: int, count: int) -> tuple[np.ndarray, np.ndarray]:
     return np.array(xs, float), np.array(ys, float)
 
 
-def train(examples: int = 800, seed: int = 11) -> Boosted:
-    model = Boosted().fit(*_examples(seed, examples))
-    return model.calibrate(*_examples(seed + 1, examples))
+def corpus_examples(docs: DataFrame, sample_docs: int = 20_000, per_kind: int = 4_000) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """``(features, weak labels, whether held out)`` of candidates in about ``sample_docs`` documents, those with the lowest hash of the id.
+
+    Whole texts are searched; of each kind, label and part about ``per_kind`` candidates, those with the lowest hash, are taken.
+    What comes to the driver is bounded by these parameters, however often a document or a candidate is repeated.
+    """
+    total = docs.count()
+    share = min(1.0, sample_docs / max(1, total))
+    picked = docs.where(F.col("text").isNotNull()).where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 40)) < F.lit(int(share * (1 << 40))))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = []
+            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                for start, kind, end in candidates(text):
+                    label = weak_label(text, start, kind, end)
+                    if label is not None:
+                        mark = zlib.crc32(f"{doc}:{start}:{kind}".encode())
+                        out.append((kind, label, zlib.crc32(str(doc).encode()) % 5 == 0, mark, np.array(span_features(text, start, kind, end)).tobytes()))
+            cols = list(zip(*out, strict=True)) or [()] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int32(), pa.bool_(), pa.int64(), pa.binary()), strict=True)], ["kind", "label", "held", "mark", "x"])
+
+    found = picked.select("doc_id", "text").mapInArrow(run, "kind int, label int, held boolean, mark long, x binary")
+    found = stored(found.distinct(), "pii-candidates")  # repeated rows count once
+    group = ["kind", "label", "held"]
+    sizes = found.groupBy(*group).agg(F.count("*").alias("n"))  # two rows a kind and part
+    chosen = found.join(F.broadcast(sizes), group).where(F.col("mark") * F.col("n") <= F.lit(per_kind << 32)).limit(8 * len(LOOSE) * per_kind).collect()
+    got = [(r.kind, r.label, r.held, r.x) for r in chosen]
+    dropped(found)
+    got.sort()
+    x = np.stack([np.frombuffer(r[3]) for r in got]) if got else np.zeros((0, N_FEATURES))
+    return x, np.array([r[1] for r in got], float), np.array([r[2] for r in got], bool)
+
+
+N_FEATURES = 28
+
+
+def train(examples: int = 800, seed: int = 11, docs: DataFrame | None = None, **sample) -> Boosted:
+    """Trees fitted on weakly labelled candidates of ``docs`` and, for kinds or labels with fewer than ``examples`` / 2 of them, on generated ones."""
+    parts = [_examples(seed, examples), _examples(seed + 1, examples)]  # to fit, to calibrate
+    if docs is not None:
+        x, y, held = corpus_examples(docs, **sample)
+        for part, mine in enumerate((~held, held)):
+            gx, gy = parts[part]
+            lacking = np.ones(len(gy), bool)
+            for kind in range(len(BASE), len(KINDS)):
+                for label in (0, 1):
+                    if ((x[mine][:, 0] == kind) & (y[mine] == label)).sum() >= examples // 2 // (1 if part == 0 else 4):
+                        lacking &= (gx[:, 0] != kind) | (gy != label)
+            parts[part] = np.concatenate([x[mine], gx[lacking]]), np.concatenate([y[mine], gy[lacking]])
+    return Boosted().fit(*parts[0]).calibrate(*parts[1])
 
 
 def find_spans(text: str, model: Boosted) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]]]:
@@ -267,20 +392,21 @@ def personal_data(docs: DataFrame, model: Boosted | None = None) -> DataFrame:
 
     Repeated rows get equal results; other columns are ignored; an empty table gives no rows.
     """
-    shared = docs.sparkSession.sparkContext.broadcast(model or train())
+    shared = docs.sparkSession.sparkContext.broadcast(model or train(docs=docs))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            counts, digest, spans = [[], [], [], []], [], []
+            counts, digest, spans, total = [[], [], [], []], [], [], []
             for text in batch.column(1).to_pylist():
                 base, every = find_spans(text or "", shared.value)
                 for k in range(4):
                     counts[k].append(sum(s[1] == k for s in base))
                 digest.append(hashlib.sha256(listed(base).encode()).hexdigest())
                 spans.append(listed(every))
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), *[pa.array(c, pa.int64()) for c in counts], pa.array(digest, pa.string()), pa.array(spans, pa.string())], ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans"])
+                total.append(len(every))
+            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), *[pa.array(c, pa.int64()) for c in counts], pa.array(digest, pa.string()), pa.array(spans, pa.string()), pa.array(total, pa.int64())], ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "n_spans"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string")
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_spans long")
 
 
 def redact(text: str, spans: list[tuple[int, int, int]]) -> str:
@@ -297,7 +423,7 @@ def redact(text: str, spans: list[tuple[int, int, int]]) -> str:
 
 def redacted(docs: DataFrame, model: Boosted | None = None) -> DataFrame:
     """``docs`` with redacted texts (null stays null) and ``n_chars``, if there, recounted."""
-    shared = docs.sparkSession.sparkContext.broadcast(model or train())
+    shared = docs.sparkSession.sparkContext.broadcast(model or train(docs=docs))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
