@@ -58,24 +58,33 @@ from s join r on r.d = s.doc_id group by s.doc_id, len(g)""",
         "op6_quotation_linking": r"""
 with recursive m as (select conv_id, turn, role, coalesce(text, '') as text from conversations),
 k as (select distinct conv_id, turn from m where conv_id is not null and turn is not null),
-ln as (select conv_id, turn, unnest(string_split(text, chr(10))) as line from m where conv_id is not null and turn is not null),
-lv as (select conv_id, turn, length(regexp_replace(regexp_extract(line, '^(?: {0,3}>)+ ?'), '[^>]', '', 'g')) as level,
-       trim(regexp_replace(lower(regexp_replace(line, '^(?: {0,3}>)+ ?', '')), '[\s\x0B[:punct:]]+', ' ', 'g')) as body from ln),
-og as (select conv_id, body, min(turn) as source from lv where level = 0 and body <> '' group by 1, 2),
-vt as (select lv.conv_id, lv.turn, source, min(level) as level, count(*) as n from lv join og using (conv_id, body)
-       where level > 0 and source < lv.turn group by 1, 2, 3),
+pl as (select *, hash(ls) as mh from (select conv_id, turn, unnest(ps) as z, ls from (select conv_id, turn, ls, list_transform(range(1, len(ls) + 1), lambda i: {'pos': i, 'line': ls[i]}) as ps
+       from (select distinct conv_id, turn, string_split(text, chr(10)) as ls from m where conv_id is not null and turn is not null)))),
+pv as (select conv_id, turn, mh, z.pos as pos, length(regexp_replace(regexp_extract(z.line, '^(?: {0,3}>)+ ?'), '[^>]', '', 'g')) as level,
+       trim(regexp_replace(lower(regexp_replace(z.line, '^(?: {0,3}>)+ ?', '')), '[\s\x0B[:punct:]]+', ' ', 'g')) as body from pl),
+st as (select *, case when lag(body) over w is null or lag(body) over w = '' or lag(level) over w <> level then 1 else 0 end as fresh from pv window w as (partition by conv_id, turn, mh order by pos)),
+rn as (select *, sum(fresh) over (partition by conv_id, turn, mh order by pos) as run, len(string_split(body, ' ')) as words from st where body <> ''),
+un as (select conv_id, turn, mh, run, level, string_agg(body, chr(10) order by pos) as body, sum(words) as words, true as whole from rn group by 1, 2, 3, 4, 5 having count(*) > 1
+       union all select conv_id, turn, mh, run, level, body, words, false from rn),
+hl as (select distinct conv_id, body, whole, turn as source from un where level = 0),
+uq as materialized (select *, row_number() over () as u from un where level > 0),
+sr as materialized (select uq.conv_id, uq.turn, uq.mh, uq.run, uq.level, uq.whole, uq.words, uq.u, max(hl.source) as source
+       from uq join hl on uq.conv_id = hl.conv_id and uq.body = hl.body and uq.whole = hl.whole and hl.source < uq.turn group by all),
+vt as (select conv_id, turn, level, source, sum(words) as n from sr
+       where whole or not exists (select 1 from sr as s2 where s2.whole and s2.conv_id = sr.conv_id and s2.turn = sr.turn and s2.mh = sr.mh and s2.run = sr.run) group by all),
 qt as (select conv_id, turn, source from (select *, row_number() over (partition by conv_id, turn order by level, n desc, source desc) as r from vt) where r = 1),
 pa as (select k.conv_id, k.turn, coalesce(qt.source, b.turn) as reply_to, case when qt.source is not null then 'quote' when b.turn is not null then 'turn' else 'root' end as link
        from k left join qt using (conv_id, turn) left join k b on b.conv_id = k.conv_id and b.turn + 1 = k.turn),
-th as (select conv_id, turn, turn as root_turn, cast(0 as bigint) as depth from pa where reply_to is null
-       union all select pa.conv_id, pa.turn, th.root_turn, th.depth + 1 from th join pa on pa.conv_id = th.conv_id and pa.reply_to = th.turn),
+th as (select conv_id, turn, turn as root_turn, cast(0 as bigint) as depth, [turn] as way from pa where reply_to is null
+       union all select pa.conv_id, pa.turn, th.root_turn, th.depth + 1, list_append(th.way, pa.turn) from th join pa on pa.conv_id = th.conv_id and pa.reply_to = th.turn),
+po as (select conv_id, turn, row_number() over (partition by conv_id order by way) - 1 as position from th),
 tx as (select *, string_split(text, chr(10)) as ls from m)
-select tx.conv_id, tx.turn, role, pa.reply_to, coalesce(pa.link, 'root') as link, coalesce(th.root_turn, tx.turn) as root_turn, coalesce(th.depth, 0) as depth,
+select tx.conv_id, tx.turn, role, pa.reply_to, coalesce(pa.link, 'root') as link, coalesce(th.root_turn, tx.turn) as root_turn, coalesce(th.depth, 0) as depth, coalesce(po.position, 0) as position,
   cast(len(list_filter(ls, lambda x: regexp_matches(x, '^(?: {0,3}>)+'))) as bigint) as n_quoted,
   case when regexp_matches(text, '(?m)^ {0,3}>') then trim(regexp_replace(array_to_string(list_filter(ls, lambda x, i: not regexp_matches(x, '^(?: {0,3}>)+')
     and not (regexp_matches(x, '(?i)^\s*(on .{1,200} wrote|am .{1,200} schrieb.{0,80}|le .{1,200} a écrit|el .{1,200} escribió) ?:\s*$') and regexp_matches(coalesce(ls[i + 1], ''), '^(?: {0,3}>)+'))),
     chr(10)), '\n{3,}', chr(10) || chr(10), 'g')) else text end as own_text
-from tx left join pa on pa.conv_id = tx.conv_id and pa.turn = tx.turn left join th on th.conv_id = tx.conv_id and th.turn = tx.turn""",
+from tx left join pa on pa.conv_id = tx.conv_id and pa.turn = tx.turn left join th on th.conv_id = tx.conv_id and th.turn = tx.turn left join po on po.conv_id = tx.conv_id and po.turn = tx.turn""",
         "op3_decontamination": rf"""
 with it as (select distinct cast(item_id as varchar) as item, regexp_extract_all({_LOWER}, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') as v
             from benchmark where item_id is not null),

@@ -314,9 +314,9 @@ def test_quotation(spark):
 def test_quotation_of_repeated_lines(spark):
     texts = {2: "line a", 3: "line b", 4: "other", 5: "line a\nline b", 6: "more", 7: "> line a\n> line b\nyes", 8: "> line a\nagain"}
     df = spark.createDataFrame([(1, k, "u", t) for k, t in texts.items()], "conv_id long, turn long, role string, text string")
-    got = {r.turn: r for r in quotation.linked_conversations(df, first_use=False).collect()}
+    got = {r.turn: r for r in quotation.linked_conversations(df).collect()}
     assert (got[7].reply_to, got[7].link, got[8].reply_to) == (5, "quote", 5)
-    assert {r.turn: r.reply_to for r in quotation.run_query(spark, df).collect()}[7] == 3  # as its SQL says
+    assert {r.turn: r.reply_to for r in quotation.run_query(spark, df).collect()}[7] == 5
 
 
 PAGE = """<!DOCTYPE html><html><head><title>t</title><script>var a="</p>";</script><style>p{{}}</style></head><body>
