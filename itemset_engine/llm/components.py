@@ -13,7 +13,8 @@ def connected_components(links: DataFrame, rounds: int = 60) -> DataFrame:
 
     Each round hooks all larger neighbours of a node to its smallest one, then all smaller ones, so
     paths shrink geometrically. Only the aggregated minimum travels, and joins put no row pairs out:
-    a hub costs rows in proportion to its own links. Every round is written to shared storage.
+    a hub costs rows in proportion to its own links. Every round is written to shared storage. Links that
+    have not settled after ``rounds`` (paths shrink by a factor a round, so 60 are far more than any table needs) raise an error.
     """
     norm = links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     edges = stored(norm, "edges")
@@ -32,6 +33,8 @@ def connected_components(links: DataFrame, rounds: int = 60) -> DataFrame:
         if (mark.n, mark.x) == seen:
             break
         seen = (mark.n, mark.x)
+    else:
+        raise RuntimeError(f"links did not settle in {rounds} rounds")
     labels = edges.groupBy("u").agg(F.min("v").alias("label")).withColumnRenamed("u", "node")
     roots = edges.select(F.col("v").alias("node")).distinct().select("node", F.col("node").alias("label"))
     return labels.unionByName(roots).groupBy("node").agg(F.min("label").alias("label"))
