@@ -1,7 +1,8 @@
 """Quality classifier: a factorisation machine over hashed words, structure statistics and metadata.
 
 The score of features x is sigmoid(b + sum_i w_i x_i + 1/2 sum_f [(sum_i v_if x_i)^2 - sum_i v_if^2 x_i^2]),
-linear in the number of features. It is fitted on a bounded sample of labelled rows
+linear in the number of features. Metadata are those of the text itself (its lengths in bytes, words and lines): id, language, source
+and labels may not enter a score. It is fitted on a bounded sample of labelled rows
 (``sample_rows``), then scores every row in one pass over the whole texts.
 """
 
@@ -12,7 +13,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import slices
@@ -133,8 +134,11 @@ def held_out():
     return F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
-def train(docs: DataFrame, labels: DataFrame, sample_rows: int = 6000, **params) -> FactorMachine:
-    """Fit on at most ``sample_rows`` labelled rows, those with the lowest hash of the id, none held out."""
+def train(docs: DataFrame, labels: DataFrame, sample_rows: int = 6000, sample_bytes: int = 128 << 20, **params) -> FactorMachine:
+    """Fit on at most ``sample_rows`` labelled ids, those with the lowest hash, none held out, and at most ``sample_bytes`` of features.
+
+    Of rows that repeat an id one is taken, so what comes to the driver is bounded whatever the tables hold.
+    """
     known = labels.where("quality is not null and doc_id is not null").where(~held_out()).groupBy("doc_id").agg(F.max("quality").alias("quality"))
     known = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows)
 
@@ -145,7 +149,10 @@ def train(docs: DataFrame, labels: DataFrame, sample_rows: int = 6000, **params)
             yield pa.RecordBatch.from_arrays([rows.column(0).cast(pa.int64()), rows.column(2).cast(pa.int32()), blob(ids, np.int32), blob(weights, np.float16), pa.array([s.tobytes() for s in stats], pa.binary())], ["doc_id", "quality", "ids", "weights", "stats"])
 
     chosen = docs.select("doc_id", "text").join(F.broadcast(known), "doc_id").select("doc_id", "text", "quality")
-    got = chosen.mapInArrow(run, "doc_id long, quality int, ids binary, weights binary, stats binary").collect()
+    made = chosen.mapInArrow(run, "doc_id long, quality int, ids binary, weights binary, stats binary")
+    one = made.groupBy("doc_id").agg(F.min(F.struct("stats", "ids", "weights", "quality")).alias("x")).select("doc_id", "x.*")
+    size = F.sum(F.octet_length("ids") + F.octet_length("weights")).over(Window.orderBy(F.xxhash64("doc_id"), "doc_id"))  # at most sample_rows rows
+    got = one.withColumn("size", size).where(F.col("size") <= sample_bytes).collect()
     got.sort(key=lambda r: (r.doc_id, r.stats))
     rows = [(np.frombuffer(r.ids, np.int32), np.frombuffer(r.weights, np.float16).astype(np.float32), np.frombuffer(r.stats, np.float32)) for r in got]
     return FactorMachine.fit(rows, np.array([r.quality for r in got], np.float32), **params)
