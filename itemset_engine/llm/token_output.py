@@ -24,6 +24,7 @@ import json
 import os
 import re
 import struct
+import uuid
 import zlib
 from collections.abc import Iterator
 from itertools import chain, repeat
@@ -31,8 +32,9 @@ from itertools import chain, repeat
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import pyarrow.fs as pafs
 import zstandard
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import scratch, slices
@@ -40,6 +42,8 @@ from .common import scratch, slices
 
 MAGIC = b"TOKSEG01"
 SEGMENT_BYTES = 8 << 20
+#: Input bytes (as the optimizer estimates them) that a range partition is planned for.
+RANGE_BYTES = 64 << 20
 SEGMENT = "part long, segment long, first_id long, last_id long, lead long, ids long, blob binary"
 #: Words that an encoder remembers, and characters of the longest remembered word.
 CACHE_WORDS, CACHE_CHARS = 400_000, 64
@@ -211,12 +215,21 @@ def checked(path: str, texts: list[str]) -> bool:
     return all(ids[a:b].tolist() == w for a, b, w in zip(at[:-1], at[1:], want, strict=True))
 
 
-def train_dictionary(docs: DataFrame, path: str, end_id: int, sample_docs: int = 2000, dict_bytes: int = 64 << 10) -> bytes:
-    """Dictionary trained on the serialised ids of the first ``sample_docs`` documents (their first 20,000 characters).
+def train_dictionary(docs: DataFrame, path: str, end_id: int, sample_docs: int = 2000, sample_bytes: int = 32 << 20, dict_bytes: int = 64 << 10) -> bytes:
+    """Dictionary trained on the serialised ids of whole documents, about ``sample_docs`` of all files: those with the lowest hash of the id.
 
-    Which documents these are changes the size of the files, never what is read from them.
+    Of rows that repeat an id one is taken, and their texts have at most ``sample_bytes`` together (longer ones
+    are passed over). Which documents these are changes the size of the files, never what is read from them. The
+    sample also checks that the tokenizer can be used word by word.
     """
-    rows = docs.where("text is not null").select(F.substring("text", 1, 20_000).alias("text")).limit(sample_docs).collect()
+    share = min(1.0, 1.2 * sample_docs / max(1, docs.count()))
+    mark = F.xxhash64("doc_id")
+    some = docs.where((F.pmod(mark, F.lit(1 << 40)) < F.lit(int(share * (1 << 40)))) & (F.octet_length("text") <= sample_bytes // 8))
+    one = some.select(mark.alias("mark"), F.struct(F.xxhash64("text"), "text").alias("x")).groupBy("mark").agg(F.min("x").alias("x")).select("mark", "x.text")
+    one = one.orderBy("mark").limit(sample_docs).withColumn("size", F.sum(F.octet_length("text")).over(Window.orderBy("mark")))
+    rows = one.where(F.col("size") <= sample_bytes).collect()
+    if not checked(path, [r.text for r in rows[:200]]):
+        raise ValueError("this tokenizer's ids depend on more than the word: it can't be used word by word")
     enc = WordEncoder.of(path)
     kind = "<u4" if enc.wide else "<u2"
     ids, at = enc.encode(pa.array([r.text for r in rows], pa.string()))
@@ -267,13 +280,13 @@ class Segment:
 def write_segments(docs: DataFrame, path: str, out: str, dictionary: bytes, end_id: int = 1, partitions: int | None = None) -> DataFrame:
     """Write ``docs(doc_id, text)`` as segments below ``out``; returns the table read back.
 
-    Range partitions of ``doc_id`` are sorted and tokenised in one pass; ties keep a fixed order by
-    text hash. A null text gives the end id alone; a null ``doc_id`` sorts first and is stored as the
+    Range partitions of ``doc_id`` are sorted and tokenised in one pass, as many as the input's size asks for; rows
+    that repeat an id, or have none, are spread by a seeded random number. A null text gives the end id alone; a null ``doc_id`` sorts first and is stored as the
     least 64-bit integer. An empty table gives no segments.
     """
     spark = docs.sparkSession
     blob = spark.sparkContext.broadcast(dictionary)
-    n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    n = partitions or max(int(spark.conf.get("spark.sql.shuffle.partitions")), int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()) // RANGE_BYTES)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = WordEncoder.of(path)
@@ -303,8 +316,8 @@ def write_segments(docs: DataFrame, path: str, out: str, dictionary: bytes, end_
         if ids_:
             yield flush()
 
-    ranged = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).repartitionByRange(n, "doc_id")
-    ordered = ranged.sortWithinPartitions("doc_id", F.xxhash64("text")).withColumn("part", F.spark_partition_id().cast("long"))
+    ranged = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.rand(17).alias("salt")).repartitionByRange(n, "doc_id", "salt")
+    ordered = ranged.sortWithinPartitions("doc_id", "salt").select("doc_id", "text", F.spark_partition_id().cast("long").alias("part"))
     ordered.mapInArrow(run, SEGMENT).write.option("compression", "uncompressed").parquet(out)
     return spark.read.schema(SEGMENT).parquet(out)
 
@@ -332,19 +345,25 @@ def read_documents(segments: DataFrame, dictionary: bytes) -> DataFrame:
 
 
 def export_segments(segments: DataFrame, folder: str) -> DataFrame:
-    """Write each blob as ``part-segment.bin`` into ``folder`` (mounted by all executors); returns names and sizes."""
+    """Write each blob as ``part-segment.bin`` below ``folder``, a URI of a store that all executors reach; returns names and sizes.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import os
+    A plain path or ``file:`` URI is accepted on a local master alone.
+    """
+    if segments.sparkSession.sparkContext.master.startswith("local"):
+        folder = folder if "://" in folder else "file://" + folder
+    elif "://" not in folder or folder.startswith("file:"):
+        raise ValueError("segments must go to a store that all executors reach")
 
-        os.makedirs(folder, exist_ok=True)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        store, base = pafs.FileSystem.from_uri(folder)
+        store.create_dir(base, recursive=True)
         for batch in batches:
             for row in batch.to_pylist():
                 name = f"{row['part']:06d}-{row['segment']:06d}.bin"
-                tmp = os.path.join(folder, f".{name}.{os.getpid()}")
-                with open(tmp, "wb") as f:
+                tmp = f"{base}/.{name}.{uuid.uuid4().hex}"
+                with store.open_output_stream(tmp) as f:
                     f.write(row["blob"])
-                os.replace(tmp, os.path.join(folder, name))
+                store.move(tmp, f"{base}/{name}")
                 yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([len(row["blob"])], pa.int64())], ["name", "bytes"])
 
     return segments.select("part", "segment", "blob").mapInArrow(run, "name string, bytes long")
