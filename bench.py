@@ -40,7 +40,7 @@ def main() -> None:
     for label, data, xi in (("cust_brand", tx, "0.5"), ("quest", base, "0.02"), ("quest", base, "0.01")):
         for kernel in ("compact", "pointer", "vertical", "array", "ordered_nocond"):
             rows = {r.metric: r.value for r in measures.mining_profile(data, SupportThreshold(xi, relative=True), kernel, shards=None).collect()}
-            figures |= {f"{label}_{xi}_{kernel}_{k}": round(rows[k], 3) for k in ("seconds", "initial_bytes", "peak_bytes", "nodes", "itemsets")}
+            figures |= {f"{label}_{xi}_{kernel}_{k}": round(rows[k], 3) for k in ("seconds", "initial_bytes", "model_peak_bytes", "nodes", "itemsets")}
     sizes = measures.structure_sizes(growth.prepared(tx, SupportThreshold("0.5", relative=True))[1])
     figures |= {f"cust_brand_0.5_{r.structure}_{r.metric}": round(r.value, 3) for r in sizes.where("metric in ('bytes_per_node', 'reduction', 'build_seconds', 'convert_seconds', 'nodes')").collect()}
     times.pop("warm_up")

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import gc
 import time
+import tracemalloc
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -16,7 +18,7 @@ from . import prefixes
 from .buildtree import build
 from .growth import flat_paths, prepared, route
 from .kernels import KERNELS, Stats
-from .minearray import ColumnArray, ItemlessArray, to_packed
+from .minearray import ColumnArray, ItemlessArray, to_packed, trie_levels
 from .dictionary import SupportThreshold
 
 MEASURE = "structure string, metric string, value double"
@@ -40,23 +42,6 @@ def leading_zero_profile(nodes: DataFrame, structure: str = "pointer") -> DataFr
     return counts.join(F.broadcast(total)).select("field", "zeros", "nodes", F.round(F.col("nodes") / F.col("n"), 6).alias("share"))
 
 
-def pointer_profile(paths: DataFrame) -> DataFrame:
-    """The seven 32-bit fields of a bulk-loaded ternary pointer tree, one shard: ``(field, zeros, nodes, share)``.
-
-    Nodes lie in depth-first order from address 1 on; siblings form a chain of right links, as sorted
-    insertion makes them.
-    """
-
-    def run(key: tuple, table: pa.Table) -> pa.Table:
-        flat, bounds, weights = flat_paths(table)
-        fields = pointer_fields(flat, bounds, weights)
-        out = [(f, z, int(c)) for f, v in fields.items() for z, c in enumerate(np.bincount(4 - data_bytes(v), minlength=5)) if c]
-        n = len(fields["item"])
-        return pa.table({"field": [o[0] for o in out], "zeros": pa.array([o[1] for o in out], pa.int32()), "nodes": pa.array([o[2] for o in out], pa.int64()), "share": [round(o[2] / n, 6) for o in out]})
-
-    return paths.withColumn("shard", F.lit(0)).groupBy("shard").applyInArrow(run, "field string, zeros int, nodes long, share double")
-
-
 def data_bytes(v: np.ndarray) -> np.ndarray:
     return np.sum(v[:, None] >= (1 << (8 * np.arange(4)))[None, :], 1)
 
@@ -145,9 +130,12 @@ def structure_sizes(paths: DataFrame, shard=None, position: str = "byte", **opti
         t2 = time.perf_counter()
         columns = ColumnArray.from_paths(flat, bounds, weights, int(flat.max()))
         t3 = time.perf_counter()
+        for a, b in zip(bounds[:-1], bounds[1:]):  # what reading the paths alone takes
+            flat[a:b].tolist()
+        t4 = time.perf_counter()
         kinds = tree.kinds()
         out = [("tree", k, float(v)) for k, v in kinds.items()]
-        out += [("tree", "build_seconds", t1 - t0), ("array", "convert_seconds", t2 - t1), ("array", "bytes", float(len(packed.data))), ("columns", "bytes", float(columns.nbytes)), ("array_without_item", "bytes", float(ItemlessArray(columns).nbytes)), ("columns", "build_seconds", t3 - t2)]
+        out += [("tree", "build_seconds", t1 - t0), ("array", "convert_seconds", t2 - t1), ("array", "bytes", float(len(packed.data))), ("columns", "bytes", float(columns.nbytes)), ("array_without_item", "bytes", float(ItemlessArray(columns).nbytes)), ("columns", "build_seconds", t3 - t2), ("paths", "scan_seconds", t4 - t3)]
         return pa.table({"structure": [o[0] for o in out], "metric": [o[1] for o in out], "value": [o[2] for o in out]})
 
     rows = routed.groupBy("shard").applyInArrow(run, MEASURE).groupBy("structure", "metric").agg(F.sum("value").alias("value"))
@@ -162,18 +150,43 @@ def pointer_stats(sizes: DataFrame) -> DataFrame:
     return sizes.where("structure = 'tree'").agg(v("nodes").alias("nodes"), v("pointers").alias("pointers")).withColumn("share", F.col("pointers") / (3 * F.col("nodes")))
 
 
-def mining_profile(tx: DataFrame, threshold: SupportThreshold, kernel: str, shards: int | None = 1, **options) -> DataFrame:
-    """``(structure, metric, value)`` of a mining run: nodes, initial and peak live bytes, sets found, worker seconds."""
+class Traced(Stats):
+    """Stats that also ask the allocator for the live bytes whenever a structure is made."""
+
+    def hold(self, n: int) -> None:
+        super().hold(n)
+        now = tracemalloc.get_traced_memory()[0]
+        self["traced"] = self.get("traced", 0) + now
+        self["asked"] = self.get("asked", 0) + 1
+
+
+def mining_profile(tx: DataFrame, threshold: SupportThreshold, kernel: str, shards: int | None = 1, traced: bool = False, **options) -> DataFrame:
+    """``(structure, metric, value)`` of a mining run: nodes, sets found, worker seconds, bytes.
+
+    ``nodes`` counts the nodes of the prefix tree of the shard, whatever the kernel builds, so that kernels compare at
+    one N; ``own_nodes`` what it builds at first. ``model_peak_bytes`` adds up the sizes that the kernel
+    states for its structures (40 bytes a node for the pointer tree). With ``traced``, ``peak_bytes`` and ``mean_bytes`` are live bytes that Python's
+    allocator (which numpy uses, too) counts over the run, temporaries included, the input left out; tracing slows a run, so its seconds are not given.
+    """
     items, paths, least = prepared(tx, threshold)
     routed = route(paths, shard_of(items, shards))
     run = KERNELS[kernel]
 
     def mine(key: tuple, table: pa.Table) -> pa.Table:
         flat, bounds, weights = flat_paths(table)
-        owned, stats = set(flat[bounds[1:] - 1].tolist()), Stats()
+        owned, stats = set(flat[bounds[1:] - 1].tolist()), Traced() if traced else Stats()
+        nodes = len(trie_levels(flat, bounds, weights, int(flat.max()))[0])
+        if traced:
+            gc.collect()
+            tracemalloc.start()
         t0 = time.perf_counter()
         found = sum(1 for _ in run(flat, bounds, weights, least, int(flat.max()), owned.__contains__, stats, **options))
-        out = {"seconds": time.perf_counter() - t0, "itemsets": found, "nodes": stats.get("nodes", 0), "initial_bytes": stats.get("initial_bytes", 0), "peak_bytes": stats.get("peak_bytes", 0), "mean_bytes": stats.get("sum_bytes", 0) / max(1, stats.get("samples", 0))}
+        out = {"itemsets": found, "nodes": nodes, "own_nodes": stats.get("nodes", 0), "initial_bytes": stats.get("initial_bytes", 0), "model_peak_bytes": stats.get("peak_bytes", 0)}
+        if traced:
+            out |= {"peak_bytes": tracemalloc.get_traced_memory()[1], "mean_bytes": stats.get("traced", 0) / max(1, stats.get("asked", 0))}
+            tracemalloc.stop()
+        else:
+            out |= {"seconds": time.perf_counter() - t0, "model_mean_bytes": stats.get("sum_bytes", 0) / max(1, stats.get("samples", 0))}
         return pa.table({"structure": [kernel] * len(out), "metric": list(out), "value": [float(x) for x in out.values()]})
 
     return routed.groupBy("shard").applyInArrow(mine, MEASURE).groupBy("structure", "metric").agg(F.sum("value").alias("value"))

@@ -138,3 +138,15 @@ def partitioned_growth(tx: DataFrame, threshold: SupportThreshold, parts: int |
     pieces = paths.repartitionByRange(parts, "path").mapInArrow(bases, "shard int, path array<int>, weight long")
     combined = pieces.groupBy("shard", "path").agg(F.sum("weight").alias("weight"))
     return decode_small(mine_routed(combined, options.pop("kernel", "pointer"), least, **options), items)
+
+
+def interval_join(points: DataFrame, spans: DataFrame, at: str, low: str, high: str, bin_size: float) -> DataFrame:
+    """Pairs of ``points`` and ``spans`` with ``low <= at < high``, by an equality join on bins that each span is laid over.
+
+    ``bin_size`` should be near the usual span's width: a span is repeated once a bin it touches, a point meets the spans of its bin
+    alone. Empty spans (``high <= low``) and nulls pair with nothing.
+    """
+    bins = F.sequence(F.floor(F.col(low) / bin_size), F.floor(F.col(high) / bin_size))
+    laid = spans.where(F.col(low) < F.col(high)).withColumn("interval bin", F.explode(bins))
+    asked = points.where(F.col(at).isNotNull()).withColumn("interval bin", F.floor(F.col(at) / bin_size))
+    return asked.join(laid, "interval bin").where((F.col(at) >= F.col(low)) & (F.col(at) < F.col(high))).drop("interval bin")

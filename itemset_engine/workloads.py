@@ -9,8 +9,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import baselines
-from .operators import growth, measures, prefixes, rules
+from .operators import growth, layouts, measures, prefixes, rules
 from .operators.dictionary import SupportThreshold, dictionary, item_frequencies, transaction_count
+from .operators.relational import interval_join
 from .operators.transactions import twice
 from .session import scratch, ship_code, stored
 from .sources import encodings, fimi
@@ -230,24 +231,45 @@ GRID = {"basket_part": (7, 10_000), "cust_brand": (31, 10_000), "orders_attr": (
 
 
 def _sizes(name, share, spark, d, **options):
-    """Sizes of the byte structures; times are left to the bench."""
+    """Sizes of build tree, packed array, columns and the array without items."""
+    return layouts.sizes(stored(_paths(name, spark, d, share), "paths"), **options).withColumn("dataset", F.lit(name))
+
+
+def _built_sizes(name, share, spark, d, **options):
+    """The same measured on byte arenas built in a worker (insertion orders and byte positions change physical bytes)."""
     out = measures.structure_sizes(_paths(name, spark, d, share), **options)
     return out.where(~F.col("metric").endswith("seconds")).withColumn("dataset", F.lit(name))
 
 
-def _quest_paths(spark, copies=1):
-    tx = quest(ship_code(spark), 400, items=400, mean_length=20, patterns=60, mean_pattern=6)
-    tx = twice(tx) if copies == 2 else tx
-    return growth.prepared(tx, SupportThreshold("0.02", relative=True))[1]
+def _quest_tx(spark, d, share=None):
+    """Generated baskets of 20,000 items and mean length 100, one for each 500 line items of the tables."""
+    rows = spark.read.parquet(f"{d}/lineitem.parquet").count()
+    return quest(ship_code(spark), max(100, rows // 500))
+
+
+def _quest_sizes(copies, share, spark, d):
+    tx = _quest_tx(spark, d)
+    paths = growth.prepared(twice(tx) if copies == 2 else tx, SupportThreshold(share, relative=True))[1]
+    return layouts.sizes(stored(paths, "paths"))
+
 
+def _mine_counts(kernel, spark, d):
+    """Sets that a miner finds, and the nodes of the prefix tree it starts from."""
+    tx, xi = stored(_tx("cust_brand", spark, d), "mined"), _xi("cust_brand", (60, 100))
+    found = growth.compact_growth(tx, xi, kernel=kernel)
+    nodes = prefixes.prefix_relation(growth.prepared(tx, xi)[1])
+    per = found.groupBy(F.concat(F.lit("sets_"), F.format_string("%02d", "size")).alias("metric")).agg(F.count("*").cast("double").alias("value"))
+    total = nodes.agg(F.count("*").cast("double").alias("value")).select(F.lit("nodes").alias("metric"), "value")
+    return per.unionByName(total)
 
-def _quest_sizes(copies, spark, d):
-    return measures.structure_sizes(_quest_paths(spark, copies)).where(~F.col("metric").endswith("seconds"))
 
+def _mine_memory(spark, d):
+    """Live bytes of whole mining runs as Python's allocator counts them, all kernels, one tree; peak and mean."""
+    tx = stored(_tx("cust_brand", spark, d), "mined")
+    return _stack([("cust_brand", "70/100", measures.mining_profile(tx, _xi("cust_brand", (70, 100)), k, traced=True).where("metric in ('itemsets', 'nodes', 'peak_bytes', 'mean_bytes', 'model_peak_bytes')")) for k in MEMORY_KERNELS])
 
-def _mine_memory(kernel, spark, d):
-    out = measures.mining_profile(_tx("cust_brand", spark, d), _xi("cust_brand", (60, 100)), kernel)
-    return out.where("metric in ('itemsets', 'nodes', 'initial_bytes', 'peak_bytes')")
+
+MEMORY_KERNELS = ("compact", "compact_bytes", "pointer", "tiny", "array", "ordered_nocond", "vertical", "ascending", "patricia", "counttree")
 
 
 def _stack(rows: list[tuple[str, str, DataFrame]]) -> DataFrame:
@@ -259,8 +281,11 @@ def _stack(rows: list[tuple[str, str, DataFrame]]) -> DataFrame:
 
 
 def _tree_sizes(name, spark, d):
-    """Sizes of build tree, packed array and variants at minimum supports of 0.31, 0.07 and 0.01 %; trees only."""
-    return _stack([(name, f"{a}/{b}", measures.structure_sizes(_paths(name, spark, d, (a, b)), order="balanced")) for a, b in ((31, 10_000), (7, 10_000), (1, 10_000))])
+    """Sizes of build tree, packed array and variants at minimum supports of 0.31, 0.07 and 0.01 %."""
+    return _stack([(name, f"{a}/{b}", _sizes(name, (a, b), spark, d)) for a, b in TREE_SHARES])
+
+
+TREE_SHARES = ((31, 10_000), (7, 10_000), (1, 10_000))
 
 
 def _sweep_build(name, shares, spark, d):
@@ -281,6 +306,32 @@ def _doubled_miners(name, share, kernels, spark, d):
     return _stack([(f"{name}_{label}", f"{share[0]}/{share[1]}", measures.mining_profile(data, _xi(name, share), k)) for label, data in (("1x", tx), ("2x", both)) for k in kernels])
 
 
+def _sweep_build_quest(spark, d):
+    tx = stored(_quest_tx(spark, d), "quest")
+    return _stack([("quest", x, measures.structure_sizes(growth.prepared(tx, SupportThreshold(x, relative=True))[1], order="balanced").where("metric in ('nodes', 'bytes', 'build_seconds', 'convert_seconds', 'scan_seconds')")) for x in ("0.08", "0.06", "0.04", "0.02")])
+
+
+#: Options of the build tree whose effect follows from the logical tree.
+ABLATIONS = {"none": {}, "no_embed": {"embed": False}, "no_chain": {"chain_max": 0}, "chain_31": {"chain_max": 31}}
+
+
+def _ablation(label, spark, d):
+    """Build tree bytes without item differences, with cumulative counts, in other insertion orders; array bytes with byte positions."""
+    if label in ("no_delta", "cumulative"):
+        links = layouts.tree_links(stored(_paths("cust_brand", spark, d, (60, 100)), "paths"))
+        links = links.withColumn("ditem", F.col("item")) if label == "no_delta" else links.withColumn("pcount", F.col("count"))
+        # a cumulative count is never 0, so no node can stand in a chain
+        return layouts.build_tree_sizes(links, 0 if label == "cumulative" else 15).withColumn("dataset", F.lit("cust_brand"))
+    return _built_sizes("cust_brand", (60, 100), spark, d, **({"position": "byte"} if label == "byte_positions" else {"order": label}))
+
+
+def _prices_within(spark, d):
+    """Parts by the price span that each order's total, a thousandth of it, falls into: an interval join, counted by brand."""
+    parts = spark.read.parquet(f"{d}/part.parquet").select("p_brand", F.col("p_retailprice").cast("double").alias("low"), (F.col("p_retailprice").cast("double") + 1).alias("high"))
+    asked = spark.read.parquet(f"{d}/orders.parquet").select((F.col("o_totalprice").cast("double") / 100).alias("at"))
+    return interval_join(asked, parts, "at", "low", "high", bin_size=8.0).groupBy("p_brand").agg(F.count("*").alias("pairs"))
+
+
 def queries() -> dict[str, Query]:
     out: dict[str, Query] = {}
     for name in ENCODED:
@@ -300,8 +351,9 @@ def queries() -> dict[str, Query]:
     out["support_lookup"] = partial(_support_lookup, "basket_brand")
     for kind in ("pointer", "cbt"):
         out[f"leading_zero_{kind}"] = lambda s, d, k=kind: measures.leading_zero_profile(_nodes("doc_words", s, d, (10, 100)), k).select("field", "zeros", "nodes", "share")
-    out["pointer_profile"] = lambda s, d: measures.pointer_profile(_paths("doc_words", s, d, (10, 100)))
-    out["zero_byte_share"] = lambda s, d: measures.zero_byte_share(measures.pointer_profile(_paths("doc_words", s, d, (10, 100))))
+    out["pointer_profile"] = lambda s, d: layouts.pointer_profile(_nodes("doc_words", s, d, (10, 100)))
+    out["zero_byte_share"] = lambda s, d: measures.zero_byte_share(layouts.pointer_profile(_nodes("doc_words", s, d, (10, 100))))
+    out["tree_links_basket_brand"] = lambda s, d: layouts.links_relation(_nodes("basket_brand", s, d))
     for name in ("cust_brand", "doc_words"):
         out[f"pcount_profile_{name}"] = lambda s, d, n=name: measures.pcount_profile(_nodes(n, s, d))
         out[f"count_delta_study_{name}"] = lambda s, d, n=name: measures.count_delta_study(_nodes(n, s, d))
@@ -340,16 +392,22 @@ def queries() -> dict[str, Query]:
         out[f"cbt_node_size_{name}"] = partial(_sizes, name, share)
     for name in ("basket_part", "cust_brand", "orders_attr", "user_hour", "doc_words", "cust_supp"):
         out[f"tree_sizes_{name}"] = partial(_tree_sizes, name)
-    out["sweep_build_cust_supp"] = partial(_sweep_build, "cust_supp", ((30, 100), (20, 100), (10, 100)))
-    out["sweep_mine_cust_brand"] = partial(_sweep_mine, "cust_brand", ((70, 100), (60, 100), (50, 100)), ("compact", "pointer"))
-    out["compare_miners_cust_brand"] = partial(_sweep_mine, "cust_brand", ((60, 100),), ("compact", "tiny", "counttree", "array", "ordered_nocond", "vertical", "ascending", "patricia"))
+    for name, shares in {"cust_supp": ((40, 100), (30, 100), (20, 100), (10, 100)), "doc_words": ((40, 100), (20, 100), (10, 100), (25, 1000))}.items():
+        out[f"sweep_build_{name}"] = partial(_sweep_build, name, shares)
+    out["sweep_build_quest"] = _sweep_build_quest
+    out["sweep_mine_cust_brand"] = partial(_sweep_mine, "cust_brand", ((70, 100), (60, 100), (55, 100), (50, 100)), ("compact", "compact_bytes", "pointer"))
+    out["compare_miners_cust_brand"] = partial(_sweep_mine, "cust_brand", ((80, 100), (70, 100), (65, 100), (60, 100)), ("compact", "pointer", "tiny", "counttree", "array", "ordered_nocond", "vertical", "ascending", "patricia"))
     out["doubled_miners_cust_brand"] = partial(_doubled_miners, "cust_brand", (60, 100), ("compact", "array", "vertical", "ascending"))
     for copies in (1, 2):
-        out[f"cbt_node_size_quest_{copies}x"] = partial(_quest_sizes, copies)
-    for label, options in {"no_embed": {"embed": False}, "no_chain": {"chain_max": 0}, "chain_31": {"chain_max": 31}, "balanced": {"order": "balanced"}, "count_desc": {"order": "count_desc"}, "ordinal": {"position": "ordinal"}}.items():
+        out[f"cbt_node_size_quest_{copies}x"] = partial(_quest_sizes, copies, "0.02")
+    for label, options in ABLATIONS.items():
         out[f"ablation_{label}"] = partial(_sizes, "cust_brand", (60, 100), **options)
-    for kernel in ("compact", "compact_bytes", "pointer", "tiny", "array", "ordered_nocond", "vertical", "ascending", "patricia", "counttree"):
-        out[f"mine_memory_{kernel}"] = partial(_mine_memory, kernel)
+    for label in ("no_delta", "cumulative", "balanced", "count_desc", "byte_positions"):
+        out[f"ablation_{label}"] = partial(_ablation, label)
+    for kernel in MEMORY_KERNELS:
+        out[f"mine_counts_{kernel}"] = partial(_mine_counts, kernel)
+    out["mine_memory"] = _mine_memory
+    out["prices_within"] = _prices_within
     return out
 
 
@@ -422,5 +480,60 @@ from lineitem join orders on o_orderkey = l_orderkey join part on p_partkey = l_
     slid = f"(select user_id, event_type, ts, unnest([{six.format(h=3)}, {six.format(h=3)} - interval 3 hours]) as w from events)"
     out["sliding_transactions"] = body.format(w="w", t=slid)
     out["stream_itemsets"] = _sets("user_session", (5, 100), _T6) + " select itemset, size, support from found"
+    profile = _head("doc_words", (10, 100)) + f""", {_LINKS}, pf as (select unnest([{{'f': 'item', 'v': cast(item as bigint)}}, {{'f': 'count', 'v': count}}, {{'f': 'nodelink', 'v': same}}, {{'f': 'parent', 'v': up}}, {{'f': 'suffix', 'v': down}},
+  {{'f': 'left', 'v': 0}}, {{'f': 'right', 'v': next}}]) as z from lk),
+pp as (select z.f as field, cast(4 - {_DB.format('z.v')} as integer) as zeros, count(*) as nodes from pf group by 1, 2)"""
+    out["pointer_profile"] = profile + " select field, zeros, nodes, round(nodes / (select count(*) from nx), 6) as share from pp"
+    out["zero_byte_share"] = profile + " select round(sum(zeros * nodes) / (4 * sum(nodes)), 6) as zero_byte_share from pp"
+    out["tree_links_basket_brand"] = _head("basket_brand") + f", {_LINKS} select place, item, count, up, down, next, same from lk"
+    for name, share in GRID.items():
+        out[f"cbt_node_size_{name}"] = _sizes_sql(_head(name, share)) + f" select structure, metric, value, '{name}' as dataset from sz"
+    for name in ("basket_part", "cust_brand", "orders_attr", "user_hour", "doc_words", "cust_supp"):
+        rows = " union all ".join(f"select * from ({_sizes_sql(_head(name, x))} select '{name}' as dataset, '{x[0]}/{x[1]}' as xi, structure, metric, value from sz)" for x in TREE_SHARES)
+        out[f"tree_sizes_{name}"] = rows
+    for label, options in ABLATIONS.items():
+        out[f"ablation_{label}"] = _sizes_sql(_head("cust_brand", (60, 100)), **options) + " select structure, metric, value, 'cust_brand' as dataset from sz"
+    only = " select structure, metric, value, 'cust_brand' as dataset from sz where structure = 'tree' and metric not in ('bytes_per_node', 'reduction')"
+    out["ablation_no_delta"] = _sizes_sql(_head("cust_brand", (60, 100)), ditem="item") + only
+    out["ablation_cumulative"] = _sizes_sql(_head("cust_brand", (60, 100)), chain_max=0, pcount="count") + only
+    for kernel in MEMORY_KERNELS:
+        out[f"mine_counts_{kernel}"] = f"""select 'sets_' || lpad(cast(size as varchar), 2, '0') as metric, cast(count(*) as double) as value from ({_sets('cust_brand', (60, 100))} select * from found) group by size
+union all select 'nodes', cast(count(*) as double) from ({_head('cust_brand', (60, 100))} select * from nx)"""
+    out["prices_within"] = "select p_brand, count(*) as pairs from (select cast(o_totalprice as double) / 100 as x from orders) join part on x >= cast(p_retailprice as double) and x < cast(p_retailprice as double) + 1 group by p_brand"
     return out
 
+
+#: Depth-first links of the pointer tree.
+_LINKS = """pl as materialized (select *, row_number() over (order by prefix) as place from nx),
+lk as materialized (select a.place, a.item, a.count, coalesce(b.place, 0) as up, coalesce((select min(c.place) from pl c where c.parent = a.prefix), 0) as down,
+  coalesce(lead(a.place) over (partition by a.parent order by a.item), 0) as next, coalesce(lead(a.place) over (partition by a.item order by a.place), 0) as same from pl a left join pl b on b.prefix = a.parent)"""
+
+
+def _sizes_sql(head: str, chain_max: int = 15, embed: bool = True, ditem: str = "ditem", pcount: str = "pcount") -> str:
+    """SQL up to ``sz(structure, metric, value)``: what the arena holds after lexicographic insertion, and the arrays' bytes."""
+    small = f"{ditem} < 256 and len(prefix) < len(least)" if chain_max > 1 else "false"
+    return head + f""",
+ft as materialized (select path[1:k] as prefix, min(path) as least, max(len(path)) as deepest from (select path, unnest(range(1, len(path) + 1)) as k from pa) group by 1),
+kn as materialized (select nx.*, least, deepest > len(nx.prefix) as has_child, item < max(item) over (partition by parent) as has_next from nx join ft using (prefix)),
+k1 as (select *, {small} as small, len(prefix) - row_number() over (partition by least, {small} order by len(prefix)) as run from kn),
+k2 as (select *, (row_number() over (partition by least, small, run order by len(prefix)) - 1) // {max(1, chain_max)} as grp from k1),
+k3 as (select *, small and not has_next as plain, len(prefix) - row_number() over (partition by least, run, grp, small and not has_next order by len(prefix)) as piece from k2),
+k4 as (select *, case when plain then count(*) over (partition by least, run, grp, plain, piece) else 0 end as length from k3),
+k5 as materialized (select *, case when not has_child and not has_next and {ditem} < 256 and {pcount} < 16777216 and {str(embed).lower()} then 'embedded' when length > 1 then 'chain' else 'standard' end as kind,
+  cast(has_child as integer) + cast(has_next as integer) as ptr from k4),
+tz as (select unnest([{{'m': 'standard', 'v': count(*) filter (kind = 'standard')}}, {{'m': 'embedded', 'v': count(*) filter (kind = 'embedded')}}, {{'m': 'chain', 'v': coalesce(sum(1 / length) filter (kind = 'chain'), 0)}}, {{'m': 'nodes', 'v': count(*)}},
+  {{'m': 'pointers', 'v': coalesce(sum(ptr) filter (kind = 'standard'), 0) + coalesce(sum(1 / length) filter (kind = 'chain'), 0)}},
+  {{'m': 'chainable', 'v': count(*) filter (kind = 'chain' or kind = 'standard' and not has_next and has_child and {pcount} = 0 and {ditem} < 256)}},
+  {{'m': 'bytes', 'v': coalesce(sum(1 + greatest(1, {_DB.format(ditem)}) + {_DB.format(pcount)} + 5 * ptr) filter (kind = 'standard'), 0) + coalesce(sum((6 + length) / length) filter (kind = 'chain'), 0)}}]) as z from k5),
+tg as (select *, cast(sum(c) over (order by item) - c as bigint) as start from (select item, count(*) as c from tr group by item)),
+td as (select tr.*, case when tr.item = tr.ditem then 0 else g.start + local_pos - u.start - (local_pos - dpos) end as distance from tr join tg g on g.item = tr.item left join tg u on u.item = tr.item - tr.ditem),
+wd as (select unnest([{{'lo': min(ditem), 'hi': max(ditem)}}, {{'lo': min(dpos), 'hi': max(dpos)}}, {{'lo': min(count), 'hi': max(count)}}]) as w from tr),
+cw as (select sum(case when w.lo >= 0 and w.hi < 256 or w.lo >= -128 and w.hi < 128 then 1 when w.lo >= 0 and w.hi < 65536 or w.lo >= -32768 and w.hi < 32768 then 2 else 4 end) as w from wd),
+bz as materialized (select structure, metric, cast(round(value) as double) as value from (select 'tree' as structure, z.m as metric, z.v as value from tz
+  union all select 'tree', 'chain_' || lpad(cast(length as varchar), 2, '0'), count(*) / length from k5 where kind = 'chain' group by length
+  union all select 'array', 'bytes', sum({_VB.format('ditem')} + {_VB.format(_ZZ)} + {_VB.format('count')}) from tr
+  union all select 'columns', 'bytes', count(*) * (select w from cw) + 8 * (max(item) + 2) from tr
+  union all select 'array_without_item', 'bytes', sum({_VB.format('distance')} + {_VB.format('count')}) from td)),
+sz as (select * from bz union all select structure, 'bytes_per_node', round(value / (select value from bz where metric = 'nodes'), 6) from bz where metric = 'bytes'
+  union all select structure, 'reduction', round(40 * (select value from bz where metric = 'nodes') / value, 6) from bz where metric = 'bytes')"""
+
