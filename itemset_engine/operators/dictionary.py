@@ -42,16 +42,20 @@ def item_frequencies(tx: DataFrame, min_count: int = 1) -> DataFrame:
     return tx.groupBy("item").agg(F.count("*").alias("freq")).where(F.col("freq") >= min_count)
 
 
-def build_dictionary(freq: DataFrame) -> DataFrame:
+def build_dictionary(freq: DataFrame, lead: int = 3) -> DataFrame:
     """``(item, id, freq)``: id k for the k-th most frequent item, ties by item.
 
-    Ranks come from counts per frequency (a small table) and a numbering inside each frequency, so no
-    single task sorts all items.
+    Ranks come from counts per frequency, counts per first ``lead`` characters inside it, and a numbering inside these, so no
+    task sorts all items, nor all those of the least frequency, which most sparse items share.
     """
-    per = freq.groupBy("freq").agg(F.count("*").alias("n"))
+    rows = freq.withColumn("lead", F.substring("item", 1, lead))
+    small = rows.groupBy("freq", "lead").agg(F.count("*").alias("n"))
+    inside = small.withColumn("inside", F.sum("n").over(Window.partitionBy("freq").orderBy("lead")) - F.col("n")).select("freq", "lead", "inside")
+    per = small.groupBy("freq").agg(F.sum("n").alias("n"))
     above = per.select("freq", (F.sum("n").over(Window.orderBy(F.col("freq").desc())) - F.col("n")).alias("before"))
-    own = F.row_number().over(Window.partitionBy("freq").orderBy("item"))
-    return freq.withColumn("own", own).join(above, "freq").select("item", (F.col("before") + F.col("own")).cast("int").alias("id"), "freq")
+    own = F.row_number().over(Window.partitionBy("freq", "lead").orderBy("item"))
+    placed = rows.withColumn("own", own).join(inside, ["freq", "lead"]).join(above, "freq")
+    return placed.select("item", (F.col("before") + F.col("inside") + F.col("own")).cast("int").alias("id"), "freq")
 
 
 def dictionary(tx: DataFrame, threshold: SupportThreshold, n: int | None = None) -> tuple[DataFrame, int]:

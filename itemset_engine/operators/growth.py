@@ -17,7 +17,6 @@ from .dictionary import SupportThreshold, dictionary
 from .transactions import compress_paths, encode
 
 FOUND = "ids array<int>, support long"
-_SCHEMA = pa.schema([("ids", pa.list_(pa.int32())), ("support", pa.int64())])
 
 
 def prepared(tx: DataFrame, threshold: SupportThreshold) -> tuple[DataFrame, DataFrame, int]:
@@ -28,16 +27,30 @@ def prepared(tx: DataFrame, threshold: SupportThreshold) -> tuple[DataFrame, Dat
     return items, compress_paths(encode(tx, items)), least
 
 
+def _ends(path, owner):
+    """``(shard, n)`` of each owner among the ids of ``path``: its longest prefix that ends in one of its ids. Owner -1 is none."""
+    owners = F.transform(path, owner)
+    real = F.filter(F.array_distinct(owners), lambda s: s >= 0)
+    return F.transform(real, lambda s: F.struct(s.alias("shard"), (F.size(owners) - F.array_position(F.reverse(owners), s) + 1).cast("int").alias("n")))
+
+
 def route(paths: DataFrame, shard) -> DataFrame:
-    """``(shard, path, weight)``: for each shard the longest prefix of a path that ends in one of its items.
+    """``(shard, last, path, weight)``: for each shard the longest prefix of a path that ends in one of its items.
 
-    A set with largest id j lies in the prefix up to j, so only the shard that owns j finds it, once.
-    Equal prefixes are combined before they travel.
+    A set with largest id j lies in the prefix up to j, so only the shard that owns j finds it, once. Of a heavy j, the
+    prefix below it goes to the parts of its second-largest ids instead (``last`` is j, else 0). Equal prefixes are
+    combined before they travel.
     """
-    owners = F.transform("path", shard)
-    last = F.transform(F.array_distinct("owners"), lambda s: F.struct(s.alias("shard"), (F.size("owners") - F.array_position(F.reverse("owners"), s) + 1).cast("int").alias("n")))
-    ways = paths.withColumn("owners", owners).select("path", "weight", F.explode(last).alias("to"))
-    return ways.select(F.col("to.shard").alias("shard"), F.slice("path", F.lit(1), F.col("to.n")).alias("path"), "weight").groupBy("shard", "path").agg(F.sum("weight").alias("weight"))
+    heavy = getattr(shard, "heavy", {})
+    parts = F.map_from_arrays(F.lit(list(heavy)), F.lit(list(heavy.values()))) if heavy else None
+    whole = (lambda i: F.when(F.element_at(parts, i).isNull(), shard(i)).otherwise(-1)) if heavy else shard
+    ways = paths.select("path", "weight", F.explode(_ends(F.col("path"), whole)).alias("to")).select("to.shard", F.lit(0).alias("last"), F.slice("path", F.lit(1), F.col("to.n")).alias("path"), "weight")
+    if heavy:
+        split = paths.select("path", "weight", F.posexplode("path").alias("at", "last")).withColumn("parts", F.element_at(parts, F.col("last"))).where("parts is not null and at > 0")
+        split = split.select("weight", "last", "parts", F.slice("path", F.lit(1), F.col("at")).alias("path"))
+        split = split.select("weight", "last", "path", F.explode(_ends(F.col("path"), lambda i: F.pmod(i, F.col("parts")).cast("int"))).alias("to"))
+        ways = ways.unionByName(split.select("to.shard", "last", F.slice("path", F.lit(1), F.col("to.n")).alias("path"), "weight"))
+    return ways.groupBy("shard", "last", "path").agg(F.sum("weight").alias("weight"))
 
 
 def flat_paths(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -66,24 +79,42 @@ def _rows(found: kernels.Found, chunk: int = 20_000) -> Iterator[pa.RecordBatch]
         yield batch()
 
 
-def mine_routed(routed: DataFrame, kernel: str, least: int, **options) -> DataFrame:
-    """Run a kernel on every shard of ``routed``: ``(ids, support)``."""
+def mine_routed(routed: DataFrame, kernel: str, least: int, shard, **options) -> DataFrame:
+    """Run a kernel on every shard of ``routed``: ``(ids, support)``, streamed out in batches. Heavy ids' own counts come from ``heavy_singles``."""
     run = partial(kernels.KERNELS[kernel], **options)
 
-    def mine(key: tuple, table: pa.Table) -> pa.Table:
-        flat, bounds, weights = flat_paths(table)
-        owned = set(flat[bounds[1:] - 1].tolist())  # the ids that a shard owns are those that end its prefixes
-        found = run(flat, bounds, weights, least, int(flat.max()), owned.__contains__, kernels.Stats())
-        return pa.Table.from_batches(list(_rows(found)), _SCHEMA)
+    def mine(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        number, last = (k.as_py() for k in key)
+        flat, bounds, weights = flat_paths(pa.Table.from_batches(batches))
+        ids = np.unique(flat).tolist()
+        owned = {i for i in ids if i % shard.heavy[last] == number} if last else shard.owns(number, ids)
+        left = options.get("max_size")
+        found = run(flat, bounds, weights, least, int(flat.max()), owned.__contains__, kernels.Stats(), **({"max_size": left - 1} if last and left else {}))
+        yield from _rows(((*s, last), c) for s, c in found) if last else _rows(found)
+
+    return routed.groupBy("shard", "last").applyInArrow(mine, FOUND)
+
+
+def heavy_singles(items: DataFrame, shard) -> DataFrame:
+    """The sets of one heavy id: no shard that mines a part of it finds them."""
+    return items.where(F.col("id").isin(list(shard.heavy))).select(F.array(F.col("id").cast("int")).alias("ids"), F.col("freq").cast("long").alias("support"))
 
-    return routed.groupBy("shard").applyInArrow(mine, FOUND)
 
+def mined(paths: DataFrame, items: DataFrame, kernel: str, least: int, shard, **options) -> DataFrame:
+    """Route, mine and add the heavy ids' own sets: ``(ids, support)``."""
+    found = mine_routed(route(paths, shard), kernel, least, shard, **options)
+    return found.unionByName(heavy_singles(items, shard)) if shard.heavy else found
 
-def decode(found: DataFrame, items: DataFrame) -> DataFrame:
-    """``(itemset, size, support)``: items ascending, joined by ``|``."""
+
+def decode(found: DataFrame, items: DataFrame, broadcast_items: int = 1_000_000) -> DataFrame:
+    """``(itemset, size, support)``: items ascending, joined by ``|``. Larger dictionaries are joined by a shuffle.
+
+    A set's ids name it, so a recomputed task can't mix two sets.
+    """
     names = items.select("id", "item")
-    rows = found.withColumn("set", F.monotonically_increasing_id()).select("set", "support", F.explode("ids").alias("id")).join(F.broadcast(names), "id")
-    return rows.groupBy("set", "support").agg(F.sort_array(F.collect_list("item")).alias("items")).select(F.array_join("items", "|").alias("itemset"), F.size("items").alias("size"), "support")
+    small = names.limit(broadcast_items + 1).count() <= broadcast_items
+    rows = found.select("ids", "support", F.explode("ids").alias("id")).join(F.broadcast(names) if small else names, "id")
+    return rows.groupBy("ids", "support").agg(F.sort_array(F.collect_list("item")).alias("items")).select(F.array_join("items", "|").alias("itemset"), F.size("items").alias("size"), "support")
 
 
 def decode_small(found: DataFrame, items: DataFrame, most: int = 20_000) -> DataFrame:
@@ -98,11 +129,13 @@ def decode_small(found: DataFrame, items: DataFrame, most: int = 20_000) -> Data
     return found.select(F.array_join(picked, "|").alias("itemset"), F.size("ids").alias("size"), "support")
 
 
-def compact_growth(tx: DataFrame, threshold: SupportThreshold, kernel: str = "compact", shards: int | None = None, **options) -> DataFrame:
-    """Frequent itemsets ``(itemset, size, support)`` by sharded growth; ``kernel`` names the worker's method."""
+def compact_growth(tx: DataFrame, threshold: SupportThreshold, kernel: str = "compact", shards: int | None = None, split_ids: int = 200_000_000, **options) -> DataFrame:
+    """Frequent itemsets ``(itemset, size, support)`` by sharded growth; ``kernel`` names the worker's method.
+
+    ``split_ids`` bounds what one shard is planned to hold; items above it are split by the second-largest id.
+    """
     items, paths, least = prepared(tx, threshold)
-    shard = shard_of(items, shards)
-    return decode_small(mine_routed(route(paths, shard), kernel, least, **options), items)
+    return decode_small(mined(paths, items, kernel, least, shard_of(items, shards, split_ids), **options), items)
 
 
 def single_growth(tx: DataFrame, threshold: SupportThreshold, **options) -> DataFrame:
@@ -159,11 +192,10 @@ def projected_ids(paths: DataFrame, least: int, max_size: int | None = None, bud
 def _mine_suffixes(state: DataFrame, least: int, max_size: int | None, kernel: str = "compact", **options) -> DataFrame:
     run = partial(kernels.KERNELS[kernel], max_size=max_size, **options)
 
-    def mine(key: tuple, table: pa.Table) -> pa.Table:
-        flat, bounds, weights = flat_paths(table)
-        suffix = table.column("suffix")[0].as_py()
-        found = ((tuple(suffix) + s, c) for s, c in run(flat, bounds, weights, least, int(flat.max()), lambda i: True, kernels.Stats()))
-        return pa.Table.from_batches(list(_rows(found)), _SCHEMA)
+    def mine(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        suffix = tuple(key[0].as_py())
+        flat, bounds, weights = flat_paths(pa.Table.from_batches(batches))
+        yield from _rows((suffix + s, c) for s, c in run(flat, bounds, weights, least, int(flat.max()), lambda i: True, kernels.Stats()))
 
     return state.groupBy("suffix").applyInArrow(mine, FOUND)
 
@@ -188,7 +220,7 @@ def mine(tx: DataFrame, threshold: SupportThreshold, arena_budget: int = 2 << 30
     paths = stored(paths, "paths")
     shards = 4 * tx.sparkSession.sparkContext.defaultParallelism
     if choose(paths, shards, arena_budget) == "compact":
-        return decode_small(mine_routed(route(paths, shard_of(items, shards)), "compact", least), items)
+        return decode_small(mined(paths, items, "compact", least, shard_of(items, shards)), items)
     return decode_small(projected_ids(paths, least, None, budget), items)
 
 

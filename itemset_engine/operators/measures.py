@@ -169,12 +169,13 @@ def mining_profile(tx: DataFrame, threshold: SupportThreshold, kernel: str, shar
     allocator (which numpy uses, too) counts over the run, temporaries included, the input left out; tracing slows a run, so its seconds are not given.
     """
     items, paths, least = prepared(tx, threshold)
-    routed = route(paths, shard_of(items, shards))
+    owners = shard_of(items, shards, 1 << 62)
+    routed = route(paths, owners)
     run = KERNELS[kernel]
 
     def mine(key: tuple, table: pa.Table) -> pa.Table:
         flat, bounds, weights = flat_paths(table)
-        owned, stats = set(flat[bounds[1:] - 1].tolist()), Traced() if traced else Stats()
+        owned, stats = owners.owns(key[0].as_py(), np.unique(flat).tolist()), Traced() if traced else Stats()
         nodes = len(trie_levels(flat, bounds, weights, int(flat.max()))[0])
         if traced:
             gc.collect()

@@ -39,7 +39,10 @@ def apriori(tx: DataFrame, threshold: SupportThreshold, max_size: int | None = N
             lost = parts.join(level.select(F.col("ids").alias("sub")), "sub", "left_anti").select("ids")
             cand = cand.join(lost, "ids", "left_anti")
         cand = cand.select("ids", F.element_at("ids", -1).alias("high"), F.element_at("ids", -2).alias("low"))
-        counted = pairs.join(cand, ["high", "low"]).where("size(array_except(ids, path)) = 0").groupBy("ids").agg(F.sum("weight").alias("support"))
+        if k == 1:  # all pairs of frequent ids are candidates: they are counted where they stand, without the paths
+            counted = pairs.groupBy("low", "high").agg(F.sum("weight").alias("support")).select(F.array("low", "high").alias("ids"), "support")
+        else:
+            counted = pairs.join(cand, ["high", "low"]).where("size(array_except(ids, path)) = 0").groupBy("ids").agg(F.sum("weight").alias("support"))
         level = stored(counted.where(F.col("support") >= least), "level")
         found.append(level)
         k += 1
@@ -105,6 +108,7 @@ def partitioned_growth(tx: DataFrame, threshold: SupportThreshold, parts: int |
     import numpy as np
     import pyarrow as pa
 
+    from ..plans.planner import Owners  # a shard a base: every id owns itself
     from .growth import flat_paths, mine_routed
     from .minearray import ColumnArray
 
@@ -136,8 +140,8 @@ def partitioned_growth(tx: DataFrame, threshold: SupportThreshold, parts: int |
             yield pa.RecordBatch.from_arrays([pa.array(np.full(len(count), item, np.int32)), lists, pa.array(count)], ["shard", "path", "weight"])
 
     pieces = paths.repartitionByRange(parts, "path").mapInArrow(bases, "shard int, path array<int>, weight long")
-    combined = pieces.groupBy("shard", "path").agg(F.sum("weight").alias("weight"))
-    return decode_small(mine_routed(combined, options.pop("kernel", "pointer"), least, **options), items)
+    combined = pieces.withColumn("last", F.lit(0)).groupBy("shard", "last", "path").agg(F.sum("weight").alias("weight"))
+    return decode_small(mine_routed(combined, options.pop("kernel", "pointer"), least, Owners(1 << 31), **options), items)
 
 
 def interval_join(points: DataFrame, spans: DataFrame, at: str, low: str, high: str, bin_size: float) -> DataFrame:

@@ -23,17 +23,33 @@ def plan_shards(freq: list[int], shards: int) -> list[int]:
     return out
 
 
-def shard_of(items: DataFrame, shards: int | None = None):
-    """A function from an id column to its shard column."""
+class Owners:
+    """Which shard mines the sets whose largest id is ``id``: from a balanced plan of all ids, or by id modulo the shards.
+
+    ``heavy`` maps ids whose own prefixes would not fit a worker to a number of parts: their sets are split by the
+    second-largest id, modulo the parts.
+    """
+
+    def __init__(self, shards: int, plan: list[int] | None = None, heavy: dict[int, int] | None = None):
+        self.shards, self.plan, self.heavy = shards, plan, heavy or {}
+
+    def __call__(self, c):
+        return F.element_at(F.lit(self.plan), c) if self.plan else F.pmod(c, F.lit(self.shards)).cast("int")
+
+    def owns(self, shard: int, ids: list[int]) -> set[int]:
+        """Those of ``ids`` that ``shard`` mines whole."""
+        return {i for i in ids if i not in self.heavy and (self.plan[i - 1] if self.plan else i % self.shards) == shard}
+
+
+def shard_of(items: DataFrame, shards: int | None = None, split_ids: int = 200_000_000) -> Owners:
+    """Owners of the ids of a dictionary; ids whose prefixes may hold more than ``split_ids`` ids (frequency times rank) are split."""
     spark = items.sparkSession
     k = shards or 4 * max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    if k == 1:
-        return lambda c: F.lit(0) + F.lit(0) * c
-    rows = items.select("id", "freq").orderBy("id").limit(PLANNED_ITEMS + 1).collect()
-    if len(rows) > PLANNED_ITEMS:
-        return lambda c: F.pmod(F.hash(c), F.lit(k))
-    plan = plan_shards([r.freq for r in rows], min(k, max(1, len(rows))))
-    return lambda c: F.element_at(F.expr(f"array({','.join(map(str, plan)) or '0'})"), c)
+    heavy = {r.id: min(r.id - 1, -(-r.load // split_ids)) for r in items.select("id", (F.col("freq") * F.col("id")).alias("load")).where((F.col("load") > split_ids) & (F.col("id") > 2)).collect()} if k > 1 else {}
+    rows = items.select("id", "freq").orderBy("id").limit(PLANNED_ITEMS + 1).collect() if k > 1 else []
+    if not rows or len(rows) > PLANNED_ITEMS:
+        return Owners(k, None, heavy)
+    return Owners(k, plan_shards([r.freq for r in rows], min(k, len(rows))), heavy)
 
 
 def estimate(paths: DataFrame, fraction: float = 0.01, seed: int = 1) -> dict[str, float]:
