@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import dropped, stored
+from .common import stored
 
 #: Quote marks at a line's start, and a line that announces a quotation (fixed patterns).
 MARKS = r"^(?: {0,3}>)+ ?"
@@ -120,11 +120,12 @@ def positions(links: DataFrame) -> DataFrame:
     down = rows.select("conv_id", (F.col("turn") * 2).alias("step"), F.coalesce(F.col("child") * 2, F.col("turn") * 2 + 1).alias("to"), F.lit(1).cast("long").alias("passed"))
     up = rows.select("conv_id", (F.col("turn") * 2 + 1).alias("step"), F.coalesce(F.col("follows") * 2, F.col("reply_to") * 2 + 1).alias("to"), F.lit(0).cast("long").alias("passed"))
     walk = stored(down.unionByName(up), "walk")
-    while walk.where("to is not null").limit(1).count():
-        ahead = walk.select("conv_id", F.col("step").alias("to"), F.col("to").alias("next"), F.col("passed").alias("more"))
-        further = walk.join(ahead, ["conv_id", "to"], "left")
-        last, walk = walk, stored(further.select("conv_id", "step", F.col("next").alias("to"), (F.col("passed") + F.coalesce("more", F.lit(0))).alias("passed")), "walk")
-        dropped(last)
+    done, ahead = walk.where("to is null"), walk.where("to is not null")
+    while ahead.limit(1).count():  # steps that see the end leave the loop, so a long conversation alone goes on
+        reach = done.unionByName(ahead).select("conv_id", F.col("step").alias("to"), F.col("to").alias("next"), F.col("passed").alias("more"))
+        further = stored(ahead.join(reach, ["conv_id", "to"]).select("conv_id", "step", F.col("next").alias("to"), (F.col("passed") + F.col("more")).alias("passed")), "walk")
+        done, ahead = done.unionByName(further.where("to is null")), further.where("to is not null")
+    walk = done
     total = links.groupBy("conv_id").agg(F.count("*").alias("total"))
     return walk.where("step % 2 = 0").join(total, "conv_id").select("conv_id", (F.col("step") / 2).cast("long").alias("turn"), (F.col("total") - F.col("passed")).alias("position"))
 
