@@ -167,7 +167,7 @@ def numbered(staged: DataFrame, shards: int, cells: int, lanes: int) -> DataFram
     return own.join(F.broadcast(before), ["shard", "lane"]).withColumn("slot", (F.col("own") + F.col("before")).cast("long")).drop("own", "before", "lane", "stored file", "stored row")
 
 
-def shard_rows(docs: DataFrame, shards: int = 24, cells: int = 1 << 15, lanes: int = 4096) -> DataFrame:
+def shard_rows(docs: DataFrame, shards: int = 24, cells: int = 1 << 15, lanes: int = 512) -> DataFrame:
     """``(doc_id, size, text_crc32, shard, slot)`` of each row; equal texts share a shard.
 
     A null text has no bytes and forms a group of its own. Repeated rows and rows without an id each keep a
@@ -178,7 +178,7 @@ def shard_rows(docs: DataFrame, shards: int = 24, cells: int = 1 << 15, lanes: i
     return numbered(staged, shards, cells, lanes).select("doc_id", "size", "text_crc32", "shard", "slot")
 
 
-def write_shards(docs: DataFrame, path: str, shards: int = 24, cells: int = 1 << 15, lanes: int = 4096, files: int | None = None) -> DataFrame:
+def write_shards(docs: DataFrame, path: str, shards: int = 24, cells: int = 1 << 15, lanes: int = 512, files: int | None = None) -> DataFrame:
     """Write all rows and columns of ``docs`` below ``path``, one folder a shard, in slot order; returns the table read back.
 
     A shard is written by several tasks, each with a run of its slots. Columns of ``docs`` named like the added
