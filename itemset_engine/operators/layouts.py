@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions import codecs
-from . import prefixes
+from . import ordered, prefixes
 
 
 def tree_links(paths: DataFrame) -> DataFrame:
@@ -48,10 +48,16 @@ def build_tree_sizes(links: DataFrame, chain_max: int = 15, embed: bool = True)
     """``(structure, metric, value)`` of the build tree: physical nodes by kind, chains by length, tree nodes, pointers and bytes."""
     rows = node_kinds(links, chain_max, embed)
     pointers = F.col("has_next").cast("int") + F.col("has_child").cast("int")
+    kind = lambda k: F.col("kind") == k
     size = 1 + F.greatest(F.lit(1), codecs.data_bytes("ditem", 4)) + codecs.data_bytes("pcount", 6) + 5 * pointers
-    whole = F.lit(1) / F.col("length")  # each node's share of its chain
+    each = rows.groupBy("kind", F.when(kind("chain"), F.col("length")).otherwise(0).alias("length")).agg(F.count("*").alias("n"), F.sum(pointers).alias("p"), F.sum(size).alias("b"), F.sum((~F.col("has_next") & F.col("has_child") & (F.col("pcount") == 0) & (F.col("ditem") < 256)).cast("int")).alias("plain"))
+    return tree_totals(each)
+
+
+def tree_totals(each: DataFrame) -> DataFrame:
+    """The build tree's ``(structure, metric, value)`` from ``each(kind, length, n, p, b, plain)``: nodes, pointers, bytes as standard nodes, chainable ones."""
     kind = lambda k: F.col("kind") == k
-    each = rows.groupBy("kind", "length").agg(F.count("*").alias("n"), F.sum(pointers).alias("p"), F.sum(size).alias("b"), F.sum((~F.col("has_next") & F.col("has_child") & (F.col("pcount") == 0) & (F.col("ditem") < 256)).cast("int")).alias("plain"))
+    whole = F.try_divide(F.lit(1), F.col("length"))  # each node's share of its chain
     n = lambda c, x: F.coalesce(F.sum(F.when(c, x)), F.lit(0)).cast("double")
     total = each.agg(
         n(kind("standard"), F.col("n")).alias("standard"), n(kind("embedded"), F.col("n")).alias("embedded"), n(kind("chain"), F.col("n") * whole).alias("chain"), n(F.lit(True), F.col("n")).alias("nodes"),
@@ -60,7 +66,7 @@ def build_tree_sizes(links: DataFrame, chain_max: int = 15, embed: bool = True)
     )
     names = ("standard", "embedded", "chain", "nodes", "pointers", "chainable", "bytes")
     out = total.select(F.explode(F.array(*[F.struct(F.lit(x).alias("metric"), F.round(F.col(x), 0).alias("value")) for x in names])).alias("x")).select(F.lit("tree").alias("structure"), "x.*")
-    by_length = each.where(kind("chain")).select(F.lit("tree").alias("structure"), F.format_string("chain_%02d", F.col("length")).alias("metric"), F.round(F.col("n") / F.col("length"), 0).alias("value"))
+    by_length = each.where(kind("chain")).groupBy("length").agg(F.sum("n").alias("n")).select(F.lit("tree").alias("structure"), F.format_string("chain_%02d", F.col("length")).alias("metric"), F.round(F.col("n") / F.col("length"), 0).alias("value"))
     return out.unionByName(by_length)
 
 
@@ -68,28 +74,40 @@ def array_sizes(nodes: DataFrame) -> DataFrame:
     """``(structure, metric, value)``: bytes of the packed array (ordinal positions), of its columns, and of the variant without items."""
     triples = prefixes.triple_bytes(prefixes.packed_triples(nodes))
     index = prefixes.item_index(triples)
-    top = F.max("item")
-    width = lambda lo, hi: F.when((lo >= 0) & (hi < 1 << 8), 1).when((lo >= -(1 << 7)) & (hi < 1 << 7), 1).when((lo >= 0) & (hi < 1 << 16), 2).when((lo >= -(1 << 15)) & (hi < 1 << 15), 2).when((lo >= 0) & (hi < 1 << 32), 4).when((lo >= -(1 << 31)) & (hi < 1 << 31), 4).otherwise(8)
-    cols = sum((width(F.min(c), F.max(c)) for c in ("ditem", "dpos", "count")), F.lit(0))
-    one = triples.agg(F.sum(F.col("b_ditem") + F.col("b_dpos") + F.col("b_count")).cast("double").alias("array"), (F.count("*") * cols + 8 * (top + 2)).cast("double").alias("columns"))
+    spans = [x for c in ("ditem", "dpos", "count") for x in (F.min(c).alias(f"lo_{c}"), F.max(c).alias(f"hi_{c}"))]
+    one = triples.agg(F.sum(F.col("b_ditem") + F.col("b_dpos") + F.col("b_count")).alias("array"), F.count("*").alias("n"), F.max("item").alias("top"), *spans)
     # the place of a node and of its parent in the whole array, from the clusters' starts
     start = index.select("item", "start")
     placed = triples.join(start, "item").withColumn("above", F.col("item") - F.col("ditem"))
     up = placed.join(start.select(F.col("item").alias("above"), F.col("start").alias("up")), "above", "left")
     distance = F.when(F.col("above") > 0, F.col("start") + F.col("local_pos") - F.col("up") - (F.col("local_pos") - F.col("dpos"))).otherwise(0)
-    two = up.agg(F.sum(codecs.varbyte_size(distance) + F.col("b_count")).cast("double").alias("array_without_item"))
-    both = one.crossJoin(two)  # two single rows
+    two = up.agg(F.sum(codecs.varbyte_size(distance) + F.col("b_count")).alias("array_without_item"))
+    return array_totals(one.crossJoin(two))  # two single rows
+
+
+def array_totals(one: DataFrame) -> DataFrame:
+    """The arrays' ``(structure, metric, value)`` from one row of nodes, largest item, summed bytes and the least and largest value of each column."""
+    width = lambda lo, hi: F.when((lo >= 0) & (hi < 1 << 8), 1).when((lo >= -(1 << 7)) & (hi < 1 << 7), 1).when((lo >= 0) & (hi < 1 << 16), 2).when((lo >= -(1 << 15)) & (hi < 1 << 15), 2).when((lo >= 0) & (hi < 1 << 32), 4).when((lo >= -(1 << 31)) & (hi < 1 << 31), 4).otherwise(8)
+    cols = sum((width(F.col(f"lo_{c}"), F.col(f"hi_{c}")) for c in ("ditem", "dpos", "count")), F.lit(0))
     names = ("array", "columns", "array_without_item")
-    return both.select(F.explode(F.array(*[F.struct(F.lit(x).alias("structure"), F.lit("bytes").alias("metric"), F.col(x).alias("value")) for x in names])).alias("x")).select("x.*")
+    one = one.select(F.col("array").cast("double").alias("array"), (F.col("n") * cols + 8 * (F.col("top") + 2)).cast("double").alias("columns"), F.col("array_without_item").cast("double").alias("array_without_item"))
+    return one.select(F.explode(F.array(*[F.struct(F.lit(x).alias("structure"), F.lit("bytes").alias("metric"), F.col(x).alias("value")) for x in names])).alias("x")).select("x.*")
 
 
 def sizes(paths: DataFrame, chain_max: int = 15, embed: bool = True) -> DataFrame:
-    """``build_tree_sizes`` and ``array_sizes`` with bytes a node and the reduction against 40 bytes; all distributed."""
-    links = tree_links(paths)
-    rows = build_tree_sizes(links, chain_max, embed).unionByName(array_sizes(links))
+    """What ``build_tree_sizes`` and ``array_sizes`` say of distinct ``paths``, with bytes a node and the reduction against 40 bytes.
+
+    The figures come from the sorted paths, part by part (``ordered``): no row holds a node's prefix, and no join meets all nodes.
+    """
+    found = ordered.partial_sizes(paths, chain_max, embed)
+    spans = [x for c in ("ditem", "dpos", "count") for x in (F.min(f"lo_{c}").alias(f"lo_{c}"), F.max(f"hi_{c}").alias(f"hi_{c}"))]
+    arrays = found.where("kind = 'arrays'").agg(F.sum("array").alias("array"), F.sum("array_without_item").alias("array_without_item"), F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.max("top").alias("top"), *spans)
+    rows = tree_totals(found.where("kind <> 'arrays'")).unionByName(array_totals(arrays))
     n = rows.where("metric = 'nodes'").select(F.col("value").alias("n"))
     per = rows.where("metric = 'bytes'").crossJoin(F.broadcast(n))  # one row
-    per = per.select("structure", F.explode(F.array(F.struct(F.lit("bytes_per_node").alias("metric"), F.round(F.col("value") / F.col("n"), 6).alias("value")), F.struct(F.lit("reduction").alias("metric"), F.round(40 * F.col("n") / F.col("value"), 6).alias("value")))).alias("x")).select("structure", "x.*")
+    # without nodes 0 / 0 is no number, as in SQL on doubles; an error in ANSI mode
+    ratio = lambda a, b: F.round(F.when(b == 0, F.when(a == 0, F.lit(float("nan")))).otherwise(a / b), 6)
+    per = per.select("structure", F.explode(F.array(F.struct(F.lit("bytes_per_node").alias("metric"), ratio(F.col("value"), F.col("n")).alias("value")), F.struct(F.lit("reduction").alias("metric"), ratio(40 * F.col("n"), F.col("value")).alias("value")))).alias("x")).select("structure", "x.*")
     return rows.unionByName(per)
 
 
