@@ -19,30 +19,41 @@ def _union(found: list[DataFrame], spark) -> DataFrame:
     return out
 
 
+#: Tables of at most this many sets are broadcast; beyond, joins sort and shuffle. Their files' sizes say too little of them to choose by.
+BROADCAST_SETS = 100_000
+
+
+def _met(rows: DataFrame, sets: DataFrame, on, n: int, how: str = "inner") -> DataFrame:
+    """``rows`` joined with ``n`` counted ``sets``, which alone may be broadcast."""
+    return rows.join(F.broadcast(sets) if n <= BROADCAST_SETS else sets.hint("merge"), on, how)
+
+
 def apriori(tx: DataFrame, threshold: SupportThreshold, max_size: int | None = None) -> DataFrame:
     """Level-wise: join frequent sets that share all but the last id, prune by subsets, count against the paths.
 
-    Counting joins a candidate to the paths that hold its two largest ids, then tests the rest.
+    Counting joins a candidate to the paths that hold its two largest ids, then tests the rest. The pairs of the paths, which are
+    many more than the bytes of the paths tell, stay where they are while the candidates are few enough to be broadcast.
     """
     items, paths, least = prepared(tx, threshold)
     paths = stored(paths, "paths")
     level = stored(paths.select(F.explode("path").alias("id"), "weight").groupBy("id").agg(F.sum("weight").alias("support")).where(F.col("support") >= least).select(F.array("id").alias("ids"), "support"), "level")
     found, k = [level], 1
     pairs = paths.select("path", "weight", F.posexplode("path").alias("p", "high")).where("p > 0").select("path", "weight", "high", F.explode(F.slice("path", F.lit(1), F.col("p"))).alias("low"))
-    while (max_size is None or k < max_size) and level.limit(1).count():
+    while (max_size is None or k < max_size) and (n := level.count()):
         a = level.select(F.slice("ids", 1, k - 1).alias("head"), F.element_at("ids", -1).alias("x"))
         b = a.select("head", F.col("x").alias("y"))
-        cand = a.join(b, "head").where("x < y").select(F.concat("head", F.array("x", "y")).alias("ids"))
+        cand = _met(a, b, "head", n).where("x < y").select(F.concat("head", F.array("x", "y")).alias("ids"))
         if k > 1:  # every subset without one of the first k - 1 ids must be frequent as well
             parts = cand.select("ids", F.explode(F.sequence(F.lit(1), F.lit(k - 1))).alias("drop"))
             parts = parts.select("ids", F.concat(F.slice("ids", F.lit(1), F.col("drop") - 1), F.slice("ids", F.col("drop") + 1, F.lit(k + 1))).alias("sub"))
-            lost = parts.join(level.select(F.col("ids").alias("sub")), "sub", "left_anti").select("ids")
-            cand = cand.join(lost, "ids", "left_anti")
+            lost = _met(parts, level.select(F.col("ids").alias("sub")), "sub", n, "left_anti").select("ids")
+            cand = cand.join(lost.hint("merge"), "ids", "left_anti")
         cand = cand.select("ids", F.element_at("ids", -1).alias("high"), F.element_at("ids", -2).alias("low"))
         if k == 1:  # all pairs of frequent ids are candidates: they are counted where they stand, without the paths
             counted = pairs.groupBy("low", "high").agg(F.sum("weight").alias("support")).select(F.array("low", "high").alias("ids"), "support")
         else:
-            counted = pairs.join(cand, ["high", "low"]).where("size(array_except(ids, path)) = 0").groupBy("ids").agg(F.sum("weight").alias("support"))
+            cand = stored(cand, "candidates")
+            counted = _met(pairs, cand, ["high", "low"], cand.count()).where("size(array_except(ids, path)) = 0").groupBy("ids").agg(F.sum("weight").alias("support"))
         level = stored(counted.where(F.col("support") >= least), "level")
         found.append(level)
         k += 1
