@@ -18,7 +18,7 @@ from ..session import stored
 from .growth import flat_paths
 
 #: Ids of a part, about: what one worker holds at a time.
-PART_IDS = 1 << 20
+PART_IDS = 1 << 19
 #: Parts are bounded by the first ids of paths, so that the bounds' sample stays small on the driver.
 LEAD_IDS = 64
 #: How a node of a part's first path ends: not inside the part, before a path without a sibling of it, before a sibling.
