@@ -36,6 +36,15 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def few_files(df: DataFrame) -> DataFrame:
+    """``df`` in at most four tasks a core, one after another what were more partitions.
+
+    Where Hadoop has no native library, as on local disks, each file that a task writes has its JVM start a ``chmod``, which at that moment
+    counts as another process of the JVM's size.
+    """
+    return df.coalesce(4 * df.sparkSession.sparkContext.defaultParallelism)
+
+
 def dropped(df: DataFrame) -> None:
     """Delete the files behind a ``stored`` frame that is needed no more."""
     spark = df.sparkSession

@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import few_files, stored
 
 _QUOTE_OR_END = re.compile("[\"'>]")
 _ATTR = re.compile(r"""([^\s=/"'>]+)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s>]+))?""")
@@ -340,7 +340,7 @@ def template_counts(pages: DataFrame, least_pages: int = 5, least_share: float =
     found = pages.select("host", "section", "html").mapInArrow(run, "host long, section long, hash long, page long, kind int")
     # a page that several sections hold counts in one of them
     once = found.groupBy("host", "hash", "kind", "page").agg(F.min("section").alias("section"))
-    by_section = stored(once.groupBy("host", "section", "hash", "kind").agg(F.count("*").alias("n")), "subtree-counts")
+    by_section = stored(few_files(once.groupBy("host", "section", "hash", "kind").agg(F.count("*").alias("n"))), "subtree-counts")
     enough = (F.col("n") >= least_pages) | (F.col("kind") == HINTED) & (F.col("n") >= 2) | (F.col("hash") == 0)
     by_host = by_section.groupBy("host", "hash", "kind").agg(F.sum("n").alias("n")).where(enough).select(F.col("host").alias("place"), "hash", "kind", "n", F.lit(True).alias("whole"))
     parts = by_section.where("section <> host").where((F.col("n") >= least_pages) & (F.col("kind") != SLOT) | (F.col("hash") == 0))
@@ -393,7 +393,7 @@ def extract(pages: DataFrame, broadcast_rows: int = 500_000, salts: int = 16, **
     host = F.xxhash64(name)
     section = F.when(step == "", host).otherwise(F.xxhash64(name, step))
     rows = pages.select("page_id", "url", F.col("html").cast("string").alias("html"), host.alias("host"), section.alias("section"))
-    templates = stored(template_counts(rows, **params), "templates")
+    templates = stored(few_files(template_counts(rows, **params)), "templates")
     kinds = ("template", "running", "hint")
     small = templates.count() <= broadcast_rows
     if small:

@@ -93,3 +93,25 @@ def test_linear(part):
 def test_deep_nesting_keeps_text():
     assert ht.main_text("<div>" * 5000 + "deep" + "</div>" * 5000 + "<p>end</p>") == "deep end"
     assert ht.subtrees("<div>" * 5000 + "deep")
+
+
+def test_counts_are_written_in_few_files(spark, monkeypatch):
+    """Each file costs its executor a process; with many shuffle partitions there were as many files."""
+    files, write = {}, ht.stored
+
+    def noted(df, name):
+        out = write(df, name)
+        files[name] = len(out.inputFiles())
+        return out
+
+    monkeypatch.setattr(ht, "stored", noted)
+    pages = spark.createDataFrame([(k, f"https://a.b/{k % 7}/", f"<nav>menu</nav><p>text of page {k}</p>" * 3) for k in range(300)], "page_id long, url string, html string")
+    old = {c: spark.conf.get(c) for c in ("spark.sql.shuffle.partitions", "spark.sql.adaptive.coalescePartitions.enabled")}
+    try:
+        spark.conf.set("spark.sql.shuffle.partitions", "97")
+        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+        assert ht.extract(pages).where("text like 'text of page%'").count() == 300
+    finally:
+        for c, v in old.items():
+            spark.conf.set(c, v)
+    assert set(files) == {"subtree-counts", "templates"} and max(files.values()) <= 4 * spark.sparkContext.defaultParallelism
