@@ -12,7 +12,7 @@ from . import baselines
 from .operators import growth, layouts, measures, prefixes, rules
 from .operators.dictionary import SupportThreshold, dictionary, item_frequencies, transaction_count
 from .operators.relational import interval_join
-from .operators.transactions import twice
+from .operators.transactions import compress_paths, twice
 from .session import scratch, ship_code, stored
 from .sources import encodings, fimi
 from .sources.quest import quest
@@ -282,7 +282,23 @@ def _stack(rows: list[tuple[str, str, DataFrame]]) -> DataFrame:
 
 def _tree_sizes(name, spark, d):
     """Sizes of build tree, packed array and variants at minimum supports of 0.31, 0.07 and 0.01 %."""
-    return _stack([(name, f"{a}/{b}", _sizes(name, (a, b), spark, d)) for a, b in TREE_SHARES])
+    paths = _paths_by_share(_tx(name, spark, d), [_xi(name, x) for x in TREE_SHARES])
+    return _stack([(name, f"{a}/{b}", layouts.sizes(own)) for (a, b), own in zip(TREE_SHARES, paths, strict=True)])
+
+
+def _paths_by_share(tx, shares):
+    """Stored paths at each of ``shares``, from one encoding at the least: ids go by descending count, so those that a larger share keeps come first."""
+    n = transaction_count(tx)
+    least = [x.min_count(n) for x in shares]
+    items, paths, _ = growth.prepared(tx, SupportThreshold(min(least), rule="at_least"))
+    every, out = stored(paths, "paths"), {}
+    tops = items.agg(*(F.count(F.when(F.col("freq") >= x, 1)).alias(str(x)) for x in set(least))).first()
+    for x in set(least):
+        top = tops[str(x)]
+        if top not in out:
+            cut = every.select(F.filter("path", lambda i: i <= top).alias("path"), "weight").where(F.size("path") > 0)
+            out[top] = every if top == tops[str(min(least))] else stored(compress_paths(cut), "paths")
+    return [out[tops[str(x)]] for x in least]
 
 
 TREE_SHARES = ((31, 10_000), (7, 10_000), (1, 10_000))

@@ -6,8 +6,9 @@ import duckdb
 import pytest
 
 from itemset_engine import workloads
-from itemset_engine.operators import layouts, ordered
+from itemset_engine.operators import growth, layouts, ordered
 from itemset_engine.operators.buildtree import build
+from itemset_engine.operators.dictionary import SupportThreshold
 
 
 def random_paths(seed, n, top, most):
@@ -55,3 +56,17 @@ def test_sizes_of_nothing_are_those_of_sql(spark):
     want = duckdb.sql(workloads._sizes_sql(head) + " select structure, metric, value from sz").fetchall()
     got = [tuple(r) for r in layouts.sizes(spark.createDataFrame([], "path array<int>, weight long")).collect()]
     assert sorted(map(str, got)) == sorted(map(str, want))  # nan is not equal to itself
+
+
+def test_one_encoding_serves_all_shares(spark, sf, monkeypatch):
+    """Each share joined and counted the transactions anew, three times over."""
+    tx = workloads._tx("basket_brand", spark, sf)
+    shares = [SupportThreshold(x, relative=True) for x in ("0.13", "0.19", "0.055", "0.9")]
+    encoded, prepared = [], growth.prepared
+    monkeypatch.setattr(growth, "prepared", lambda *a: encoded.append(a) or prepared(*a))
+    got = [sorted((tuple(r.path), r.weight) for r in p.collect()) for p in workloads._paths_by_share(tx, shares)]
+    assert len(encoded) == 1
+    assert got == [sorted((tuple(r.path), r.weight) for r in prepared(tx, x)[1].collect()) for x in shares]
+    assert got[0] and not got[3] and len({len(x) for x in got}) > 2
+    workloads._tree_sizes("orders_attr", spark, sf)
+    assert len(encoded) == 2
