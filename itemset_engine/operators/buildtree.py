@@ -15,6 +15,8 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
+
 POINTER = 5
 EMBEDDED = 255
 CHAIN_FIELD = 31
@@ -272,12 +274,29 @@ class TernaryTree:
         return out
 
 
-def insertion_order(paths: list, weights: list, order: str) -> list[int]:
+class FlatPaths:
+    """Paths in one array of ids, of which each becomes a list only while it is inserted."""
+
+    def __init__(self, flat: np.ndarray, bounds: np.ndarray):
+        self.flat, self.bounds = flat, bounds
+
+    def __len__(self) -> int:
+        return len(self.bounds) - 1
+
+    def __getitem__(self, k: int) -> list[int]:
+        return self.flat[self.bounds[k] : self.bounds[k + 1]].tolist()
+
+    def key(self, k: int) -> bytes:
+        """Sorts as the list does, in four bytes an id."""
+        return self.flat[self.bounds[k] : self.bounds[k + 1]].astype(">u4").tobytes()
+
+
+def insertion_order(paths: list | FlatPaths, weights: list, order: str) -> list[int]:
     """Indices of ``paths`` in the order of insertion; it shapes the sibling trees, not the logical tree."""
     n = range(len(paths))
     if order == "arrival":
         return list(n)
-    by = sorted(n, key=lambda k: list(paths[k]))
+    by = sorted(n, key=getattr(paths, "key", lambda k: list(paths[k])))
     if order == "lexicographic":
         return by
     if order == "count_desc":
@@ -294,7 +313,7 @@ def insertion_order(paths: list, weights: list, order: str) -> list[int]:
     raise ValueError(f"unknown order {order!r}")
 
 
-def build(paths: list, weights: list, chain_max: int = 15, embed: bool = True, order: str = "lexicographic") -> TernaryTree:
+def build(paths: list | FlatPaths, weights: list, chain_max: int = 15, embed: bool = True, order: str = "lexicographic") -> TernaryTree:
     tree = TernaryTree(chain_max, embed)
     for k in insertion_order(paths, weights, order):
         tree.insert([int(x) for x in paths[k]], int(weights[k]))

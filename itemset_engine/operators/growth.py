@@ -53,13 +53,13 @@ def route(paths: DataFrame, shard) -> DataFrame:
     return ways.groupBy("shard", "last", "path").agg(F.sum("weight").alias("weight"))
 
 
-def flat_paths(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def flat_paths(table: pa.Table, kind: type = np.int64) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Flat ids, bounds and weights of ``path`` and ``weight`` columns."""
     paths = table.column("path").combine_chunks()
     if isinstance(paths, pa.ChunkedArray):
         paths = paths.chunk(0) if paths.num_chunks else pa.array([], pa.list_(pa.int32()))
     bounds = paths.offsets.to_numpy()
-    return paths.flatten().to_numpy().astype(np.int64), (bounds - bounds[0]).astype(np.int64), table.column("weight").to_numpy().astype(np.int64)
+    return paths.flatten().to_numpy().astype(kind, copy=False), (bounds - bounds[0]).astype(np.int64), table.column("weight").to_numpy().astype(np.int64)
 
 
 def _rows(found: kernels.Found, chunk: int = 20_000) -> Iterator[pa.RecordBatch]:

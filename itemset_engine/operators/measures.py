@@ -14,11 +14,11 @@ from pyspark.sql import functions as F
 
 from ..functions import codecs
 from ..plans.planner import shard_of
-from . import prefixes
-from .buildtree import build
+from . import ordered, prefixes
+from .buildtree import FlatPaths, build
 from .growth import flat_paths, prepared, route
 from .kernels import KERNELS, Stats
-from .minearray import ColumnArray, ItemlessArray, to_packed, trie_levels
+from .minearray import to_packed, trie_levels
 from .dictionary import SupportThreshold
 
 MEASURE = "structure string, metric string, value double"
@@ -122,20 +122,22 @@ def structure_sizes(paths: DataFrame, shard=None, position: str = "byte", **opti
     routed = route(paths, shard) if shard is not None else paths.withColumn("shard", F.lit(0)).select("shard", "path", "weight")
 
     def run(key: tuple, table: pa.Table) -> pa.Table:
-        flat, bounds, weights = flat_paths(table)
+        flat, bounds, weights = flat_paths(table, np.int32)
         t0 = time.perf_counter()
-        tree = build([flat[a:b].tolist() for a, b in zip(bounds[:-1], bounds[1:])], weights.tolist(), **options)
+        tree = build(FlatPaths(flat, bounds), weights, **options)
         t1 = time.perf_counter()
         packed = to_packed(tree, position)
         t2 = time.perf_counter()
-        columns = ColumnArray.from_paths(flat, bounds, weights, int(flat.max()))
+        kinds, packed_bytes = tree.kinds(), float(len(packed.data))
+        del tree, packed
+        t2b = time.perf_counter()
+        columns, bare = ordered.columns(flat, bounds, weights)
         t3 = time.perf_counter()
         for a, b in zip(bounds[:-1], bounds[1:]):  # what reading the paths alone takes
             flat[a:b].tolist()
         t4 = time.perf_counter()
-        kinds = tree.kinds()
         out = [("tree", k, float(v)) for k, v in kinds.items()]
-        out += [("tree", "build_seconds", t1 - t0), ("array", "convert_seconds", t2 - t1), ("array", "bytes", float(len(packed.data))), ("columns", "bytes", float(columns.nbytes)), ("array_without_item", "bytes", float(ItemlessArray(columns).nbytes)), ("columns", "build_seconds", t3 - t2), ("paths", "scan_seconds", t4 - t3)]
+        out += [("tree", "build_seconds", t1 - t0), ("array", "convert_seconds", t2 - t1), ("array", "bytes", packed_bytes), ("columns", "bytes", float(columns.nbytes)), ("array_without_item", "bytes", float(bare)), ("columns", "build_seconds", t3 - t2b), ("paths", "scan_seconds", t4 - t3)]
         return pa.table({"structure": [o[0] for o in out], "metric": [o[1] for o in out], "value": [o[2] for o in out]})
 
     rows = routed.groupBy("shard").applyInArrow(run, MEASURE).groupBy("structure", "metric").agg(F.sum("value").alias("value"))

@@ -19,7 +19,7 @@ from .buildtree import TernaryTree
 class PackedArray:
     """Static array of triples; ``position`` tells what local positions are: ``byte`` or ``ordinal``."""
 
-    def __init__(self, items: list[int], starts: list[int], data: bytes, position: str, offsets: dict[int, list[int]] | None = None):
+    def __init__(self, items: list[int], starts: list[int], data: bytes | bytearray, position: str, offsets: dict[int, list[int]] | None = None):
         self.items, self.starts, self.data, self.position = items, starts, data, position
         self.at = dict(zip(items, starts))
         self.offsets = offsets  # ordinal positions need the byte place of each triple
@@ -89,14 +89,15 @@ def to_packed(tree: TernaryTree, position: str = "byte") -> PackedArray:
     for item in items:
         starts.append(total)
         total += size[item]
-    data, fill, offsets = bytearray(total), dict(zip(items, starts)), {i: [] for i in items}
+    data, fill, offsets = bytearray(total), dict(zip(items, starts)), {i: [] for i in items} if position == "ordinal" else None
     begin = dict(zip(items, starts))
     for item, raw in _leaving(tree, position):
         k = fill[item]
-        offsets[item].append(k - begin[item])
+        if offsets is not None:
+            offsets[item].append(k - begin[item])
         data[k : k + len(raw)] = raw
         fill[item] = k + len(raw)
-    return PackedArray(items, starts, bytes(data), position, offsets if position == "ordinal" else None)
+    return PackedArray(items, starts, data, position, offsets)
 
 
 def _leaving(tree: TernaryTree, position: str) -> Iterator[tuple[int, bytes]]:

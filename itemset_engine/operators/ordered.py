@@ -8,6 +8,8 @@ depth-first order the last one is its ancestor, if it has one of that item: rank
 
 from __future__ import annotations
 
+from collections import namedtuple
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -15,7 +17,9 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..session import stored
+from .buildtree import FlatPaths, insertion_order
 from .growth import flat_paths
+from .minearray import ColumnArray
 
 #: Ids of a part, about: what one worker holds at a time.
 PART_IDS = 1 << 19
@@ -56,15 +60,17 @@ def _depths(low: np.ndarray, high: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.repeat(np.arange(len(n)), n), np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n - low, n) + 1
 
 
+Border = namedtuple("Border", "part first last run ends")
+
+
 class Part:
     """The nodes of a part in depth-first order: ``who`` is the path that adds a node, ``end`` the first path without it.
 
     The first path's nodes all count as added; those that the part before has come first and are the caller's to leave out.
     """
 
-    def __init__(self, table: pa.Table):
-        table = table.take(np.argsort(table.column("at").to_numpy()))
-        self.flat, self.bounds, self.weights = flat_paths(table)
+    def __init__(self, flat: np.ndarray, bounds: np.ndarray, weights: np.ndarray):
+        self.flat, self.bounds, self.weights = flat, bounds, weights
         self.size = np.diff(self.bounds)
         low = shared(self.flat, self.bounds)
         self.who, self.depth = _depths(low, self.size)
@@ -81,18 +87,25 @@ class Part:
         self.above = np.where(self.depth > 1, self.flat[self.bounds[self.who] + np.maximum(self.depth, 2) - 2], 0)
 
 
+def table_part(table: pa.Table) -> Part:
+    return Part(*flat_paths(table.take(np.argsort(table.column("at").to_numpy()))))
+
+
 def border(key: tuple, table: pa.Table) -> pa.Table:
     """What other parts need to know of one: its first and last path, how far the first one's nodes reach, and its nodes by item."""
-    p = Part(table)
-    n = int(p.size[0])
-    items, counts = np.unique(p.item, return_counts=True)
-    ends = np.where(p.open[:n], OPEN, np.where(p.has_next[:n], SIBLING, LAST))
-    row = (key[0].as_py(), p.flat[:n], p.flat[p.bounds[-2] :], p.count[:n], ends, items, counts)
+    row = (key[0].as_py(), *_border(table_part(table)))
     kinds = (pa.int64(), *(pa.list_(t) for t in (pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.int64())))
     names = ("part", "first", "last", "run", "ends", "items", "counts")
     return pa.table({c: pa.array([x], t) for c, x, t in zip(names, row, kinds, strict=True)})
 
 
+def _border(p: Part) -> tuple:
+    n = int(p.size[0])
+    items, counts = np.unique(p.item, return_counts=True)
+    ends = np.where(p.open[:n], OPEN, np.where(p.has_next[:n], SIBLING, LAST))
+    return p.flat[:n], p.flat[p.bounds[-2] :], p.count[:n], ends, items, counts
+
+
 def joined(borders: list) -> list[tuple[int, int, list[int], list[bool]]]:
     """``(part, known, extra, more)`` of each part: ids its first path shares with the part before, and, by depth of its last path,
     the weight that later parts add to the node and whether they hold a larger sibling."""
@@ -141,21 +154,12 @@ def _runs(*marks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.arange(n) - np.repeat(start, length), np.repeat(length, length)
 
 
-def part_sizes(table: pa.Table, known: int, extra: np.ndarray, more: np.ndarray, items: np.ndarray, before: np.ndarray, start: np.ndarray, chain_max: int, embed: bool) -> list[dict]:
-    """Rows of ``SIZES`` of the nodes that a part adds; ``before`` and ``start`` go by ``items``: an item's nodes in the parts before, and its place."""
-    p = Part(table)
-    who, depth, end, item, above = (x[known:] for x in (p.who, p.depth, p.end, p.item, p.above))
-    if not len(who):
-        return []
-    is_open, final = p.open[known:], p.size[who]
-    reach = np.where(is_open, depth - 1, 0)  # an open node is one of the last path's
-    count = p.count[known:] + np.where(is_open, extra[reach], 0)
-    has_next = np.where(is_open, more[reach], p.has_next[known:])
-    has_child = (depth < final) | (end > who + 1) | is_open & (extra[reach] > 0)
-    pcount = np.where(depth == final, p.weights[who], 0)
-    ditem, n = item - above, len(item)
-
-    # places among the nodes of an item
+def _triples(p: Part, known: int, extra: np.ndarray, items: np.ndarray, before: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, ...]:
+    """``(count, ditem, dpos, distance, local)`` of the nodes that a part adds, ``local`` being their places among the nodes of their items."""
+    who, depth, item, above = (x[known:] for x in (p.who, p.depth, p.item, p.above))
+    is_open = p.open[known:]
+    count = p.count[known:] + np.where(is_open, extra[np.where(is_open, depth - 1, 0)], 0)
+    n = len(item)
     at = np.arange(n)
     by = np.argsort(item, kind="stable")
     rank = np.empty(n, np.int64)
@@ -172,6 +176,64 @@ def part_sizes(table: pa.Table, known: int, extra: np.ndarray, more: np.ndarray,
     root = above == 0
     dpos = np.where(root, 0, local - parent)
     distance = np.where(root, 0, start[base] + local - start[np.searchsorted(items, np.where(root, item, above))] - parent)
+    return count, item - above, dpos, distance, local
+
+
+def columns(flat: np.ndarray, bounds: np.ndarray, weights: np.ndarray, part_ids: int = PART_IDS) -> tuple[ColumnArray, int]:
+    """The column form of the array of distinct or repeated paths, filled part by part, and the bytes of the variant without items.
+
+    Beside the columns a worker holds what a part of about ``part_ids`` ids needs, not several numbers a node of the whole tree.
+    """
+    paths = FlatPaths(flat, bounds)
+    order = np.array(insertion_order(paths, weights, "lexicographic"), np.int64)
+    size = np.diff(bounds)[order]
+    order = order[size > 0]
+    done = np.cumsum(size[size > 0])
+    top, cuts = int(flat.max()), np.flatnonzero(np.diff(done // part_ids)) + 1
+    runs = np.split(order, cuts)
+
+    def part(run: np.ndarray) -> Part:
+        own = np.concatenate([flat[bounds[k] : bounds[k + 1]] for k in run]).astype(np.int64)
+        return Part(own, np.concatenate([[0], np.cumsum(bounds[run + 1] - bounds[run])]), weights[run])
+
+    borders, held = [], np.zeros((len(runs), top + 1), np.int64)
+    for k, run in enumerate(runs):
+        first, last, reach, ends, items, counts = _border(part(run))
+        borders.append(Border(k, first, last, reach, ends))
+        held[k, items] = counts
+    links = joined(borders)
+    for k, known, _, _ in links:
+        held[k, borders[k].first[:known]] -= 1
+    total = held.sum(0)
+    start = np.concatenate([[0], np.cumsum(total)])
+    n, kind = int(start[-1]), np.int32 if int(weights.sum()) < 1 << 31 else np.int64
+    ditem, dpos, count, bare = np.empty(n, np.int32), np.empty(n, np.int32 if n < 1 << 31 else np.int64), np.empty(n, kind), 0
+    before, items = np.zeros(top + 1, np.int64), np.arange(top + 1)
+    for k, known, extra, _ in sorted(links, key=lambda x: x[0]):
+        p = part(runs[k])
+        if known == len(p.who):  # repeated paths alone
+            continue
+        c, d, x, distance, local = _triples(p, known, np.array(extra, np.int64), items, before, start[:-1])
+        place = start[p.item[known:]] + local
+        ditem[place], dpos[place], count[place] = d, x, c
+        bare += int((_varbyte(distance) + _varbyte(c)).sum())
+        before += held[k]
+    return ColumnArray(start, ditem, dpos, count), bare
+
+
+def part_sizes(table: pa.Table, known: int, extra: np.ndarray, more: np.ndarray, items: np.ndarray, before: np.ndarray, start: np.ndarray, chain_max: int, embed: bool) -> list[dict]:
+    """Rows of ``SIZES`` of the nodes that a part adds; ``before`` and ``start`` go by ``items``: an item's nodes in the parts before, and its place."""
+    p = table_part(table)
+    who, depth, end, item, above = (x[known:] for x in (p.who, p.depth, p.end, p.item, p.above))
+    if not len(who):
+        return []
+    is_open, final = p.open[known:], p.size[who]
+    reach = np.where(is_open, depth - 1, 0)  # an open node is one of the last path's
+    count, ditem, dpos, distance, _ = _triples(p, known, extra, items, before, start)
+    has_next = np.where(is_open, more[reach], p.has_next[known:])
+    has_child = (depth < final) | (end > who + 1) | is_open & (extra[reach] > 0)
+    pcount = np.where(depth == final, p.weights[who], 0)
+    n = len(item)
     b_count = _varbyte(count)
     array = int((_varbyte(ditem) + _varbyte(np.where(dpos >= 0, 2 * dpos, -2 * dpos - 1)) + b_count).sum())
     spans = {f"{side}_{c}": int(pick(v)) for c, v in (("ditem", ditem), ("dpos", dpos), ("count", count)) for side, pick in (("lo", np.min), ("hi", np.max))}

@@ -1,14 +1,17 @@
 """Sizes from sorted parts against the byte arena and the relations of nodes; empty input; no relation of all nodes."""
 
 import random
+import tracemalloc
 
 import duckdb
+import numpy as np
 import pytest
 
 from itemset_engine import workloads
 from itemset_engine.operators import growth, layouts, ordered
-from itemset_engine.operators.buildtree import build
+from itemset_engine.operators.buildtree import FlatPaths, build, insertion_order
 from itemset_engine.operators.dictionary import SupportThreshold
+from itemset_engine.operators.minearray import ColumnArray, ItemlessArray, to_packed
 
 
 def random_paths(seed, n, top, most):
@@ -70,3 +73,42 @@ def test_one_encoding_serves_all_shares(spark, sf, monkeypatch):
     assert got[0] and not got[3] and len({len(x) for x in got}) > 2
     workloads._tree_sizes("orders_attr", spark, sf)
     assert len(encoded) == 2
+
+
+def flat_frame(paths):
+    return np.concatenate([np.array(p, np.int32) for p in paths]), np.concatenate([[0], np.cumsum([len(p) for p in paths])])
+
+
+@pytest.mark.parametrize(("seed", "part_ids", "top", "most"), [(1, 1, 30, 14), (2, 40, 900, 30), (3, 20, 12, 8), (4, 1 << 19, 100, 20)])
+def test_columns_by_parts(seed, part_ids, top, most):
+    paths = random_paths(seed, 200, top, most)
+    rows = [*paths.items(), *list(paths.items())[:50]]  # some paths twice
+    random.Random(seed).shuffle(rows)
+    flat, bounds = flat_frame([p for p, _ in rows])
+    weights = np.array([w for _, w in rows])
+    want = ColumnArray.from_paths(flat, bounds, weights, int(flat.max()))
+    got, bare = ordered.columns(flat, bounds, weights, part_ids)
+    for c in ("start", "ditem", "dpos", "count"):
+        assert getattr(got, c).dtype == getattr(want, c).dtype and (getattr(got, c) == getattr(want, c)).all()
+    assert bare == ItemlessArray(want).nbytes
+    for order in ("lexicographic", "balanced", "count_desc", "arrival"):
+        assert insertion_order(FlatPaths(flat, bounds), weights, order) == insertion_order([p for p, _ in rows], weights.tolist(), order)
+
+
+def test_no_numbers_a_node_beside_the_bytes():
+    """Places of all triples, lists of all paths and the columns' many numbers a node filled an executor."""
+    r = random.Random(5)
+    paths = [tuple(sorted(r.sample(range(1, 2000), 60))) for _ in range(1500)]
+    flat, bounds = flat_frame(paths)
+    weights = np.ones(len(paths), np.int64)
+    tracemalloc.start()
+    try:
+        tree = build(FlatPaths(flat, bounds), weights)
+        built = tracemalloc.get_traced_memory()[1]
+        tracemalloc.reset_peak()
+        to_packed(tree)
+        packed = tracemalloc.get_traced_memory()[1]
+        nodes = tree.kinds()["nodes"]
+    finally:
+        tracemalloc.stop()
+    assert built < 20 * nodes and packed < 20 * nodes
