@@ -1,10 +1,10 @@
 """Personal data: base patterns, and candidates that boosted trees select.
 
 High-recall generators propose spans, which may overlap. Each span becomes a vector of format and
-context features, and gradient-boosted trees score it. They are fitted on candidates found in a bounded
-sample of the documents, labelled weakly by checksum and format (``weak_label``; candidates that neither proves
-are left out), and on generated examples for kinds that the sample has too few of. For each kind the threshold that
-selects what is added to the base spans is set on documents kept from fitting.
+context features, and gradient-boosted trees score it. They are fitted on the candidates of all documents
+but those kept from fitting, labelled weakly by checksum and format (``weak_label``; candidates that neither proves
+are left out), and on generated examples for kinds that the documents have too few of. For each kind the threshold that
+selects what is added to the base spans is set on all candidates of the documents kept from fitting.
 
 All scans take time linear in the text: patterns are anchored where a match must have a certain character.
 """
@@ -16,15 +16,16 @@ import random
 import re
 import zlib
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import dropped, stored
+from .common import dropped, few_files, stored
 
 #: Base kinds in their fixed order, with their patterns.
 BASE = {
@@ -182,90 +183,180 @@ def weak_label(text: str, start: int, kind: int, end: int) -> int | None:
     return 1 if any(c.isalpha() for c in s) else 1 if announced else 0 if all(int(x) < 60 for x in octets) else None
 
 
+#: Scores are sums of whole numbers of ``1 / UNIT`` on the logit scale, so that sums over any parts of the rows are the same to the last bit.
+UNIT, LIMIT = 4096, 16 * 4096
+_P = 1 / (1 + np.exp(-np.arange(-LIMIT, LIMIT + 1) / UNIT))
+#: Scores that fall into one step of so many units are equal; thresholds are set among at most 2 * LIMIT / STEP of them a kind.
+STEP = 16
+#: Weights, gradients and curvatures are whole numbers of ``1 / GRAIN``.
+GRAIN = 2.0**36
+BINS = 32
+
+
+def _keys(v: np.ndarray) -> np.ndarray:
+    """Values (not negative) by their leading bits as 32-bit floats, 256 steps an octave."""
+    return (v.astype(np.float32) + np.float32(0)).view(np.uint32) >> 15
+
+
+def _key_weights(x: np.ndarray, weight: np.ndarray) -> list[tuple[int, int, int]]:
+    """``(feature, key, weight)`` of each feature's values."""
+    out = []
+    for f in range(x.shape[1]):
+        keys, at = np.unique(_keys(x[:, f]), return_inverse=True)
+        out += [(f, k, int(w)) for k, w in zip(keys.tolist(), np.bincount(at, weight, len(keys)).tolist(), strict=True)]
+    return out
+
+
+def _cuts(found: list[tuple[int, int, int]]) -> list[np.ndarray]:
+    """Of each feature, the ends of the steps in which its weight reaches a 32nd, two and so on of the whole."""
+    out = []
+    for f in range(N_FEATURES):
+        by = Counter()
+        for g, key, w in found:
+            if g == f:
+                by[key] += w
+        keys = np.array(sorted(by), np.int64)
+        total = np.cumsum([by[k] for k in keys.tolist()])
+        at = np.searchsorted(total, [int(total[-1]) * q // BINS for q in range(1, BINS)]) if len(keys) else []
+        out.append(np.unique(((keys[at] + 1 << 15) - 1).astype(np.uint32).view(np.float32)).astype(float) if len(keys) else np.zeros(0))
+    return out
+
+
+def _places(bins: np.ndarray, feature: np.ndarray, cut: np.ndarray, levels: int) -> np.ndarray:
+    """Which node of the level below ``levels`` splits each row reaches; ``bins`` has a row a feature."""
+    at = np.zeros(bins.shape[1], np.uint8)
+    for d in range(levels):
+        low = np.zeros(len(at), bool)
+        for k in range(1 << d):
+            node = (1 << d) - 1 + k
+            low |= (at == k) & (bins[feature[node]] <= cut[node])
+        at = 2 * at + ~low
+    return at
+
+
+def _mass(bins: np.ndarray, y: np.ndarray, weight: np.ndarray) -> np.ndarray:
+    return np.array([weight[y].sum(), weight.sum()])
+
+
 @dataclass
 class Boosted:
-    """Gradient-boosted regression trees on the log loss; splits among quantiles of each feature."""
+    """Gradient-boosted regression trees on the log loss; splits among quantiles of each feature.
+
+    Trees have ``2 ** depth - 1`` splits, level by level; where a node is not split, all rows go to its low side. A level needs of the rows
+    only sums by node, feature and bin, which rows on the driver and in Spark's tasks give alike.
+    """
 
     depth: int = 3
     rounds: int = 60
     rate: float = 0.2
-    base: float = 0.0
-    trees: list[dict] = field(default_factory=list)
+    base: int = 0
+    cuts: list[np.ndarray] = field(default_factory=list)
+    feature: np.ndarray | None = None
+    cut: np.ndarray | None = None
+    step: np.ndarray | None = None
+    leaf: np.ndarray | None = None
     thresholds: dict[int, float] = field(default_factory=dict)
     report: dict[int, tuple[int, float, float]] = field(default_factory=dict)
 
     def fit(self, x: np.ndarray, y: np.ndarray) -> "Boosted":
-        p = float(np.clip(y.mean(), 1e-3, 1 - 1e-3))
-        self.base = float(np.log(p / (1 - p)))
-        cuts = [np.unique(np.quantile(x[:, f], np.linspace(0, 1, 33)[1:-1])) for f in range(x.shape[1])]
-        bins = np.stack([np.searchsorted(c, x[:, f], side="left") for f, c in enumerate(cuts)], 1)
-        z = np.full(len(y), self.base)
-        for _ in range(self.rounds):
-            q = 1 / (1 + np.exp(-z))
-            tree = self._grow(bins, cuts, y - q, q * (1 - q), np.arange(len(y)), self.depth)
-            self.trees.append(tree)
-            z += self.rate * self._leaf(tree, x)
+        weight = np.full(len(y), GRAIN)
+        self.cuts = _cuts(_key_weights(x, weight))
+        rows = (self.binned(x), y.astype(bool), weight)
+        return self.grow(lambda work: work(*rows))
+
+    def binned(self, x: np.ndarray) -> np.ndarray:
+        return np.stack([np.searchsorted(c, x[:, f], side="left").astype(np.uint8) for f, c in enumerate(self.cuts)])
+
+    def grow(self, total: Callable[[Callable[..., np.ndarray]], np.ndarray]) -> "Boosted":
+        """Fit to rows of which ``total(work)`` tells the sum of ``work(bins, labels, weights)`` over any blocks."""
+        ones, every = total(_mass)
+        p = float(np.clip(ones / max(1.0, every), 1e-3, 1 - 1e-3))
+        self.base = round(float(np.log(p / (1 - p))) * UNIT)
+        nodes = (1 << self.depth) - 1
+        self.feature, self.cut = np.zeros((self.rounds, nodes), np.int64), np.full((self.rounds, nodes), np.inf)
+        self.step, self.leaf = np.full((self.rounds, nodes), 255, np.uint8), np.zeros((self.rounds, nodes + 1), np.int64)
+        for t in range(self.rounds):
+            for d in range(self.depth):
+                self._split(t, d, total(partial(_sums, self.depth, self.base, self.feature[: t + 1], self.step[: t + 1], self.leaf[:t], d)))
         return self
 
-    def _grow(self, bins, cuts, g, h, rows, depth) -> dict:
-        leaf = {"value": float(g[rows].sum() / (h[rows].sum() + 1.0))}
-        if not depth or len(rows) < 20:
-            return leaf
-        whole, best = g[rows].sum() ** 2 / (h[rows].sum() + 1.0), None
-        for f, c in enumerate(cuts):
-            if not len(c):
-                continue
-            gs = np.cumsum(np.bincount(bins[rows, f], g[rows], len(c) + 1))
-            hs = np.cumsum(np.bincount(bins[rows, f], h[rows], len(c) + 1))
-            gain = gs[:-1] ** 2 / (hs[:-1] + 1) + (gs[-1] - gs[:-1]) ** 2 / (hs[-1] - hs[:-1] + 1) - whole
-            k = int(gain.argmax())
-            if best is None or gain[k] > best[0]:
-                best = (gain[k], f, k)
-        if best is None or best[0] < 1e-3:
-            return leaf
-        _, f, k = best
-        low = bins[rows, f] <= k
-        return {"feature": f, "cut": float(cuts[f][k]), "low": self._grow(bins, cuts, g, h, rows[low], depth - 1), "high": self._grow(bins, cuts, g, h, rows[~low], depth - 1)}
-
-    def _leaf(self, tree: dict, x: np.ndarray) -> np.ndarray:
-        if "value" in tree:
-            return np.full(len(x), tree["value"])
-        low = x[:, tree["feature"]] <= tree["cut"]
-        out = np.empty(len(x))
-        out[low] = self._leaf(tree["low"], x[low])
-        out[~low] = self._leaf(tree["high"], x[~low])
-        return out
+    def _split(self, t: int, d: int, sums: np.ndarray) -> None:
+        n = 1 << d
+        g, h = (sums[:-n] / GRAIN).reshape(2, N_FEATURES, n, BINS)
+        value = lambda a, b: int(np.rint(self.rate * a / (b + 1.0) * UNIT))
+        for k in range(n):
+            node, up = n - 1 + k, (n - 2 + k) // 2
+            whole_g, whole_h = g[0, k].sum(), h[0, k].sum()
+            low_g, low_h = whole_g, whole_h
+            if sums[len(sums) - n + k] >= 20 * GRAIN and (d == 0 or self.step[t, up] < 255):
+                gs, hs = np.cumsum(g[:, k], 1), np.cumsum(h[:, k], 1)
+                gain = gs**2 / (hs + 1) + (whole_g - gs) ** 2 / (whole_h - hs + 1) - whole_g**2 / (whole_h + 1)
+                gain[np.arange(BINS)[None, :] >= np.array([len(c) for c in self.cuts])[:, None]] = -1
+                f, at = np.unravel_index(int(gain.argmax()), gain.shape)
+                if gain[f, at] >= 1e-3:
+                    self.feature[t, node], self.step[t, node], self.cut[t, node] = f, at, self.cuts[f][at]
+                    low_g, low_h = gs[f, at], hs[f, at]
+            if d == self.depth - 1:
+                self.leaf[t, 2 * k], self.leaf[t, 2 * k + 1] = value(low_g, low_h), value(whole_g - low_g, whole_h - low_h)
+
+    def units(self, x: np.ndarray) -> np.ndarray:
+        """Scores on the logit scale, in whole steps."""
+        out, trees = np.empty(len(x), np.int64), np.arange(len(self.leaf))
+        for first in range(0, len(x), 1000):
+            low = x[first : first + 1000][:, self.feature] <= self.cut
+            at = np.zeros(low.shape[:2], np.int64)
+            for d in range(self.depth):
+                at = 2 * at + ~np.take_along_axis(low, ((1 << d) - 1 + at)[:, :, None], 2)[:, :, 0]
+            out[first : first + 1000] = self.base + self.leaf[trees, at].sum(1)
+        return _stepped(out)
 
     def score(self, x: np.ndarray) -> np.ndarray:
-        z = np.full(len(x), self.base)
-        for t in self.trees:
-            z += self.rate * self._leaf(t, x)
-        return 1 / (1 + np.exp(-z))
+        return _P[self.units(x) + LIMIT]
 
     def calibrate(self, x: np.ndarray, y: np.ndarray, precision: float = 0.98) -> "Boosted":
-        """For each kind, the lowest threshold with this precision on examples kept from fitting, midway to the next lower score.
+        """``calibrate_counts`` from examples kept from fitting."""
+        counts = Counter(zip(x[:, 0].astype(int).tolist(), self.units(x).tolist(), (y > 0).tolist(), strict=True))
+        return self.calibrate_counts(counts, precision)
+
+    def calibrate_counts(self, counts: dict[tuple[int, int, bool], int], precision: float = 0.98) -> "Boosted":
+        """For each kind, the lowest threshold with this precision, midway to the next lower score, from the examples of each ``(kind, score's units, label)``.
 
         ``report`` has ``(examples, precision, recall)`` of each kind there; a kind without such a threshold selects nothing.
         """
-        q = self.score(x)
-        for kind in np.unique(x[:, 0]).astype(int):
-            of = x[:, 0] == kind
-            order = np.argsort(-q[of], kind="stable")
-            ranked, truth = q[of][order], y[of][order]
-            last = np.append(ranked[1:] != ranked[:-1], True)  # equal scores are selected together
-            ok = np.flatnonzero((np.cumsum(truth) / np.arange(1, len(truth) + 1) >= precision) & last)
-            if len(ok):
-                at = ok[-1]
-                below = ranked[at + 1] if at + 1 < len(ranked) else min(0.5, ranked[at])
-                self.thresholds[kind] = float((ranked[at] + below) / 2)
-            else:
-                self.thresholds[kind] = 1.0
-            taken = ranked >= self.thresholds[kind]
-            self.report[kind] = (len(truth), float(truth[taken].mean()) if taken.any() else 1.0, float(truth[taken].sum() / max(1, truth.sum())))
+        for kind in sorted({k for k, _, _ in counts}):
+            units = np.array(sorted({u for k, u, _ in counts if k == kind}, reverse=True))
+            ones, zeros = (np.array([counts.get((kind, u, label), 0) for u in units.tolist()]) for label in (True, False))
+            ranked, true, taken = _P[units + LIMIT], np.cumsum(ones), np.cumsum(ones + zeros)
+            ok = np.flatnonzero(true / taken >= precision)
+            at = int(ok[-1]) if len(ok) else -1
+            below = (ranked[at + 1] if at + 1 < len(ranked) else min(0.5, ranked[at])) if len(ok) else 1.0
+            self.thresholds[kind] = float((ranked[at] + below) / 2) if len(ok) else 1.0
+            self.report[kind] = (int(taken[-1]), float(true[at] / taken[at]) if len(ok) else 1.0, float(true[at] / max(1, true[-1])) if len(ok) else 0.0)
         return self
 
-    def selects(self, x: np.ndarray) -> np.ndarray:
-        return self.score(x) >= np.array([self.thresholds.get(int(k), 1.0) for k in x[:, 0]])
+    def selects(self, x: np.ndarray, score: np.ndarray | None = None) -> np.ndarray:
+        return (self.score(x) if score is None else score) >= np.array([self.thresholds.get(int(k), 1.0) for k in x[:, 0]])
+
+
+def _stepped(units: np.ndarray) -> np.ndarray:
+    return np.clip(units, -LIMIT, LIMIT) // STEP * STEP
+
+
+def _reached(depth: int, base: int, feature: np.ndarray, step: np.ndarray, leaf: np.ndarray, bins: np.ndarray) -> np.ndarray:
+    """Units of binned rows by the trees that have leaves."""
+    out = np.full(bins.shape[1], base, np.int64)
+    for t in range(len(leaf)):
+        out += leaf[t][_places(bins, feature[t], step[t], depth)]
+    return out
+
+
+def _sums(depth: int, base: int, feature: np.ndarray, step: np.ndarray, leaf: np.ndarray, level: int, bins: np.ndarray, y: np.ndarray, weight: np.ndarray) -> np.ndarray:
+    """Gradients and curvatures by feature, node of ``level`` of the last tree and bin, then the nodes' weights; whole numbers below 2 ** 53."""
+    p = _P[np.clip(_reached(depth, base, feature, step, leaf, bins), -LIMIT, LIMIT) + LIMIT]
+    at = _places(bins, feature[-1], step[-1], level).astype(np.int64)
+    n = 1 << level
+    parts = [np.bincount(at * BINS + bins[f], v, n * BINS) for v in (np.rint((y - p) * weight), np.rint(p * (1 - p) * weight)) for f in range(len(bins))]
+    return np.concatenate([*parts, np.bincount(at, weight, n)])
 
 
 def _examples(seed: int, count: int) -> tuple[np.ndarray, np.ndarray]:
@@ -313,15 +404,11 @@ def _examples(seed: int, count: int) -> tuple[np.ndarray, np.ndarray]:
     return np.array(xs, float), np.array(ys, float)
 
 
-def corpus_examples(docs: DataFrame, sample_docs: int = 20_000, per_kind: int = 4_000) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """``(features, weak labels, whether held out)`` of candidates in about ``sample_docs`` documents, those with the lowest hash of the id.
+def labelled(docs: DataFrame) -> DataFrame:
+    """``(kind, label, held, mark, x)``: every candidate of ``docs`` with a weak label, whether it is kept from fitting, a hash, and its features.
 
-    Whole texts are searched; of each kind, label and part about ``per_kind`` candidates, those with the lowest hash, are taken.
-    What comes to the driver is bounded by these parameters, however often a document or a candidate is repeated.
+    Whole texts are searched; repeated rows count once.
     """
-    total = docs.count()
-    share = min(1.0, sample_docs / max(1, total))
-    picked = docs.where(F.col("text").isNotNull()).where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 40)) < F.lit(int(share * (1 << 40))))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -335,8 +422,17 @@ def corpus_examples(docs: DataFrame, sample_docs: int = 20_000, per_kind: int =
             cols = list(zip(*out, strict=True)) or [()] * 5
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int32(), pa.bool_(), pa.int64(), pa.binary()), strict=True)], ["kind", "label", "held", "mark", "x"])
 
-    found = picked.select("doc_id", "text").mapInArrow(run, "kind int, label int, held boolean, mark long, x binary")
-    found = stored(found.distinct(), "pii-candidates")  # repeated rows count once
+    return docs.where(F.col("text").isNotNull()).select("doc_id", "text").mapInArrow(run, "kind int, label int, held boolean, mark long, x binary").distinct()
+
+
+def corpus_examples(docs: DataFrame, sample_docs: int = 20_000, per_kind: int = 4_000) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """``(features, weak labels, whether held out)`` of some candidates, to look at: ``train`` takes all of them instead.
+
+    They come from about ``sample_docs`` documents, those with the lowest hash of the id; of each kind, label and part about ``per_kind``, those with
+    the lowest hash, are taken. What comes to the driver is bounded by these parameters, however often a document or a candidate is repeated.
+    """
+    share = min(1.0, sample_docs / max(1, docs.count()))
+    found = stored(labelled(docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 40)) < F.lit(int(share * (1 << 40))))), "pii-candidates")
     group = ["kind", "label", "held"]
     sizes = found.groupBy(*group).agg(F.count("*").alias("n"))  # two rows a kind and part
     chosen = found.join(F.broadcast(sizes), group).where(F.col("mark") * F.col("n") <= F.lit(per_kind << 32)).limit(8 * len(LOOSE) * per_kind).collect()
@@ -348,22 +444,101 @@ def corpus_examples(docs: DataFrame, sample_docs: int = 20_000, per_kind: int =
 
 
 N_FEATURES = 28
+#: What all candidates of one kind and label weigh at most in the fit together, in candidates.
+KIND_WEIGHT = 4_000
+#: Candidates to fit on are summed on the driver up to this many (28 bytes each), else in Spark's tasks, a job for each level of each tree.
+LOCAL_ROWS = 500_000
 
 
-def train(examples: int = 800, seed: int = 11, docs: DataFrame | None = None, **sample) -> Boosted:
-    """Trees fitted on weakly labelled candidates of ``docs`` and, for kinds or labels with fewer than ``examples`` / 2 of them, on generated ones."""
+def train(examples: int = 800, seed: int = 11, docs: DataFrame | None = None, rounds: int = 60) -> Boosted:
+    """Trees fitted on all weakly labelled candidates of ``docs`` and, for kinds or labels with fewer than ``examples`` / 2 of them, on generated ones.
+
+    All candidates of four fifths of the ids are fitted on, those of a kind and label with a common weight; thresholds come from all of the rest.
+    """
     parts = [_examples(seed, examples), _examples(seed + 1, examples)]  # to fit, to calibrate
-    if docs is not None:
-        x, y, held = corpus_examples(docs, **sample)
-        for part, mine in enumerate((~held, held)):
-            gx, gy = parts[part]
-            lacking = np.ones(len(gy), bool)
-            for kind in range(len(BASE), len(KINDS)):
-                for label in (0, 1):
-                    if ((x[mine][:, 0] == kind) & (y[mine] == label)).sum() >= examples // 2 // (1 if part == 0 else 4):
-                        lacking &= (gx[:, 0] != kind) | (gy != label)
-            parts[part] = np.concatenate([x[mine], gx[lacking]]), np.concatenate([y[mine], gy[lacking]])
-    return Boosted().fit(*parts[0]).calibrate(*parts[1])
+    model = Boosted(rounds=rounds)
+    if docs is None:
+        return model.fit(*parts[0]).calibrate(*parts[1])
+    found = stored(few_files(labelled(docs)), "pii-candidates")
+    n = {(r.held, r.kind, r.label): r["count"] for r in found.groupBy("held", "kind", "label").count().collect()}
+    scale = np.zeros((len(KINDS), 2))
+    for part, (gx, gy) in enumerate(parts):
+        lacking = np.ones(len(gy), bool)
+        for kind in range(len(BASE), len(KINDS)):
+            for label in (0, 1):
+                have = n.get((part == 1, kind, label), 0)
+                if have >= examples // 2 // (1 if part == 0 else 4):
+                    lacking &= (gx[:, 0] != kind) | (gy != label)
+                if part == 0:
+                    scale[kind, label] = np.rint(min(1.0, KIND_WEIGHT / max(1, have)) * GRAIN)
+        parts[part] = gx[lacking], gy[lacking]
+    (x, y), (held_x, held_y) = parts
+
+    def keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                kind, label, values = _columns(batch)
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*_key_weights(values, scale[kind, label]), strict=True)], ["feature", "key", "weight"])
+
+    own = _key_weights(x, np.full(len(y), GRAIN)) if len(y) else []
+    rows = found.where("not held").select("kind", "label", "x").mapInArrow(keys, "feature long, key long, weight long")
+    model.cuts = _cuts(own + [tuple(r) for r in rows.groupBy("feature", "key").agg(F.sum("weight").alias("weight")).collect()])
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                kind, label, values = _columns(batch)
+                yield pa.RecordBatch.from_arrays([pa.array([c.astype(np.uint8).tobytes()], pa.binary()) for c in (kind, label, model.binned(values))], ["kinds", "labels", "bins"])
+
+    blocks = "kinds binary, labels binary, bins binary"
+    fitted = stored(found.where("not held").select("kind", "label", "x").mapInArrow(pack, blocks), "pii-fitted")
+    mine = [(model.binned(x), y > 0, np.full(len(y), GRAIN))] if len(y) else []
+    if sum(v for (held, _, _), v in n.items() if not held) <= LOCAL_ROWS:
+        mine += [_block(r, scale) for r in fitted.collect()]
+        model.grow(lambda work: sum(work(*b) for b in mine))
+    else:
+        model.grow(lambda work: sum(work(*b) for b in mine) + _total(fitted, scale, work))
+
+    def graded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                kind, label, values = _columns(batch)
+                got = Counter(zip(kind.tolist(), model.units(values).tolist(), label.tolist(), strict=True))
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in (*zip(*got, strict=True), list(got.values()))], ["kind", "units", "label", "n"])
+
+    rest = found.where("held").select("kind", "label", "x").mapInArrow(graded, "kind long, units long, label long, n long")
+    counts = Counter({(r.kind, r.units, r.label == 1): r.n for r in rest.groupBy("kind", "units", "label").agg(F.sum("n").alias("n")).collect()})
+    if len(held_y):
+        counts.update(zip(held_x[:, 0].astype(int).tolist(), model.units(held_x).tolist(), (held_y > 0).tolist(), strict=True))
+    dropped(found)
+    dropped(fitted)
+    return model.calibrate_counts(counts)
+
+
+def _columns(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Kinds, labels and features of labelled candidates."""
+    return batch.column(0).to_numpy(), batch.column(1).to_numpy(), np.frombuffer(b"".join(batch.column(2).to_pylist())).reshape(batch.num_rows, N_FEATURES)
+
+
+def _block(row, scale: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Bins, labels and weights of packed candidates."""
+    kind, label = (np.frombuffer(v, np.uint8) for v in (row["kinds"], row["labels"]))
+    return np.frombuffer(row["bins"], np.uint8).reshape(N_FEATURES, -1), label > 0, scale[kind, label]
+
+
+def _total(blocks: DataFrame, scale: np.ndarray, work: Callable[..., np.ndarray]) -> np.ndarray:
+    """The sum of ``work`` over the packed candidates of all ``blocks``, summed once a task."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out = None
+        for batch in batches:
+            for row in batch.to_pylist():
+                own = work(*_block(row, scale))
+                out = own if out is None else out + own
+        if out is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([out.tobytes()], pa.binary())], ["sums"])
+
+    return sum(np.frombuffer(r.sums) for r in blocks.mapInArrow(run, "sums binary").collect())
 
 
 def find_spans(text: str, model: Boosted) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]]]:
@@ -373,7 +548,8 @@ def find_spans(text: str, model: Boosted) -> tuple[list[tuple[int, int, int]], l
     if not proposed:
         return base, base
     x = np.array([span_features(text, *c) for c in proposed], float)
-    score, ok = model.score(x), model.selects(x)
+    score = model.score(x)
+    ok = model.selects(x, score)
     taken, added = [(a, b) for a, _, b in base], []
     for k in sorted(np.flatnonzero(ok), key=lambda k: (-score[k], proposed[k])):
         a, kind, b = proposed[k]
