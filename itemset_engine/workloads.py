@@ -232,7 +232,9 @@ GRID = {"basket_part": (7, 10_000), "cust_brand": (31, 10_000), "orders_attr": (
 
 def _sizes(name, share, spark, d, **options):
     """Sizes of build tree, packed array, columns and the array without items."""
-    return layouts.sizes(stored(_paths(name, spark, d, share), "paths"), **options).withColumn("dataset", F.lit(name))
+    # the transactions are counted, their items counted and their paths joined from one table, not made anew each time
+    paths = growth.prepared(stored(_tx(name, spark, d), "transactions"), _xi(name, share))[1]
+    return layouts.sizes(stored(paths, "paths"), **options).withColumn("dataset", F.lit(name))
 
 
 def _built_sizes(name, share, spark, d, **options):
@@ -282,7 +284,7 @@ def _stack(rows: list[tuple[str, str, DataFrame]]) -> DataFrame:
 
 def _tree_sizes(name, spark, d):
     """Sizes of build tree, packed array and variants at minimum supports of 0.31, 0.07 and 0.01 %."""
-    paths = _paths_by_share(_tx(name, spark, d), [_xi(name, x) for x in TREE_SHARES])
+    paths = _paths_by_share(stored(_tx(name, spark, d), "transactions"), [_xi(name, x) for x in TREE_SHARES])
     return _stack([(name, f"{a}/{b}", layouts.sizes(own)) for (a, b), own in zip(TREE_SHARES, paths, strict=True)])
 
 

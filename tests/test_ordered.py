@@ -75,6 +75,25 @@ def test_one_encoding_serves_all_shares(spark, sf, monkeypatch):
     assert len(encoded) == 2
 
 
+@pytest.mark.parametrize("query", ["tree_sizes_doc_words", "cbt_node_size_doc_words"])
+def test_transactions_are_made_once(spark, sf, monkeypatch, query):
+    """Words of all texts were cut and made distinct three times, with as many copies of them in shuffle files."""
+    whole, made = workloads.stored, []
+
+    def noted(df, name):
+        made.append((name, df._jdf.queryExecution().optimizedPlan().toString().count("regexp_extract_all")))
+        return whole(df, name)
+
+    for module in (workloads, growth, ordered):
+        monkeypatch.setattr(module, "stored", noted)
+    counted = []
+    for module in (workloads, growth.dictionary.__globals__):
+        (monkeypatch.setattr if module is workloads else monkeypatch.setitem)(module, "transaction_count", lambda tx: counted.append(tx._jdf.queryExecution().optimizedPlan().toString()) or tx.select("tid").distinct().count())
+    workloads.queries()[query](spark, sf)
+    assert [n for n, k in made if k] == ["transactions"] and len(made) > 4
+    assert counted and not any("regexp_extract_all" in p for p in counted)
+
+
 def flat_frame(paths):
     return np.concatenate([np.array(p, np.int32) for p in paths]), np.concatenate([[0], np.cumsum([len(p) for p in paths])])
 
