@@ -7,7 +7,9 @@ hold these figures against the arena of ``buildtree`` itself.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from functools import reduce
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -54,20 +56,37 @@ def build_tree_sizes(links: DataFrame, chain_max: int = 15, embed: bool = True)
     return tree_totals(each)
 
 
-def tree_totals(each: DataFrame) -> DataFrame:
-    """The build tree's ``(structure, metric, value)`` from ``each(kind, length, n, p, b, plain)``: nodes, pointers, bytes as standard nodes, chainable ones."""
+def tree_sums() -> list[Column]:
+    """The build tree's sums over rows ``(kind, length, n, p, b, plain)``, one a kind and length: nodes, pointers, bytes as standard nodes, chainable ones."""
     kind = lambda k: F.col("kind") == k
     whole = F.try_divide(F.lit(1), F.col("length"))  # each node's share of its chain
     n = lambda c, x: F.coalesce(F.sum(F.when(c, x)), F.lit(0)).cast("double")
-    total = each.agg(
-        n(kind("standard"), F.col("n")).alias("standard"), n(kind("embedded"), F.col("n")).alias("embedded"), n(kind("chain"), F.col("n") * whole).alias("chain"), n(F.lit(True), F.col("n")).alias("nodes"),
+    return [
+        n(kind("standard"), F.col("n")).alias("standard"), n(kind("embedded"), F.col("n")).alias("embedded"), n(kind("chain"), F.col("n") * whole).alias("chain"), n(~kind("arrays"), F.col("n")).alias("nodes"),
         (n(kind("standard"), F.col("p")) + n(kind("chain"), F.col("n") * whole)).alias("pointers"), (n(kind("standard"), F.col("plain")) + n(kind("chain"), F.col("n"))).alias("chainable"),
         (n(kind("standard"), F.col("b")) + n(kind("chain"), F.col("n") * whole * (6 + F.col("length")))).alias("bytes"),
-    )
+        F.collect_list(F.when(kind("chain"), F.struct("length", "n"))).alias("chains"),
+    ]
+
+
+def _value(structure: str, metric, value: Column) -> Column:
+    return F.struct(F.lit(structure).alias("structure"), (F.lit(metric) if isinstance(metric, str) else metric).alias("metric"), value.alias("value"))
+
+
+def tree_values() -> Column:
+    """The values that ``tree_sums`` give, as an array."""
     names = ("standard", "embedded", "chain", "nodes", "pointers", "chainable", "bytes")
-    out = total.select(F.explode(F.array(*[F.struct(F.lit(x).alias("metric"), F.round(F.col(x), 0).alias("value")) for x in names])).alias("x")).select(F.lit("tree").alias("structure"), "x.*")
-    by_length = each.where(kind("chain")).groupBy("length").agg(F.sum("n").alias("n")).select(F.lit("tree").alias("structure"), F.format_string("chain_%02d", F.col("length")).alias("metric"), F.round(F.col("n") / F.col("length"), 0).alias("value"))
-    return out.unionByName(by_length)
+    chains = F.transform("chains", lambda c: _value("tree", F.format_string("chain_%02d", c["length"]), F.round(c["n"] / c["length"], 0)))
+    return F.concat(F.array(*[_value("tree", x, F.round(F.col(x), 0)) for x in names]), chains)
+
+
+def _rows(one: DataFrame, values: Column, *by: str) -> DataFrame:
+    return one.select(*by, F.explode(values).alias("x")).select(*by, "x.*")
+
+
+def tree_totals(each: DataFrame) -> DataFrame:
+    """The build tree's ``(structure, metric, value)`` from ``each(kind, length, n, p, b, plain)``."""
+    return _rows(each.agg(*tree_sums()), tree_values())
 
 
 def array_sizes(nodes: DataFrame) -> DataFrame:
@@ -85,13 +104,19 @@ def array_sizes(nodes: DataFrame) -> DataFrame:
     return array_totals(one.crossJoin(two))  # two single rows
 
 
-def array_totals(one: DataFrame) -> DataFrame:
-    """The arrays' ``(structure, metric, value)`` from one row of nodes, largest item, summed bytes and the least and largest value of each column."""
+ARRAYS = ("array", "columns", "array_without_item")
+
+
+def array_bytes(one: DataFrame) -> DataFrame:
+    """``one`` with the bytes of ``ARRAYS``, from nodes, largest item, summed bytes and the least and largest value of each column."""
     width = lambda lo, hi: F.when((lo >= 0) & (hi < 1 << 8), 1).when((lo >= -(1 << 7)) & (hi < 1 << 7), 1).when((lo >= 0) & (hi < 1 << 16), 2).when((lo >= -(1 << 15)) & (hi < 1 << 15), 2).when((lo >= 0) & (hi < 1 << 32), 4).when((lo >= -(1 << 31)) & (hi < 1 << 31), 4).otherwise(8)
     cols = sum((width(F.col(f"lo_{c}"), F.col(f"hi_{c}")) for c in ("ditem", "dpos", "count")), F.lit(0))
-    names = ("array", "columns", "array_without_item")
-    one = one.select(F.col("array").cast("double").alias("array"), (F.col("n") * cols + 8 * (F.col("top") + 2)).cast("double").alias("columns"), F.col("array_without_item").cast("double").alias("array_without_item"))
-    return one.select(F.explode(F.array(*[F.struct(F.lit(x).alias("structure"), F.lit("bytes").alias("metric"), F.col(x).alias("value")) for x in names])).alias("x")).select("x.*")
+    return one.withColumns({"array": F.col("array").cast("double"), "columns": (F.col("n") * cols + 8 * (F.col("top") + 2)).cast("double"), "array_without_item": F.col("array_without_item").cast("double")})
+
+
+def array_totals(one: DataFrame) -> DataFrame:
+    """The arrays' ``(structure, metric, value)`` from one such row."""
+    return _rows(array_bytes(one), F.array(*[_value(x, "bytes", F.col(x)) for x in ARRAYS]))
 
 
 def sizes(paths: DataFrame, chain_max: int = 15, embed: bool = True) -> DataFrame:
@@ -99,16 +124,28 @@ def sizes(paths: DataFrame, chain_max: int = 15, embed: bool = True) -> DataFram
 
     The figures come from the sorted paths, part by part (``ordered``): no row holds a node's prefix, and no join meets all nodes.
     """
+    return sizes_of([paths], chain_max, embed).drop("tree")
+
+
+def sizes_of(each: list[DataFrame], chain_max: int = 15, embed: bool = True) -> DataFrame:
+    """``sizes`` of each of several sets of paths, told apart by ``tree``, their place in the list.
+
+    All go through the same jobs, and one pass over the sums gives all values: a plan each, with its unions and joins of single
+    rows, cost the driver more than the sums are worth.
+    """
+    paths = reduce(DataFrame.unionByName, (p.select(F.lit(k).alias("tree"), "path", "weight") for k, p in enumerate(each)))
     found = ordered.partial_sizes(paths, chain_max, embed)
+    every = found.sparkSession.range(0, len(each), numPartitions=1).select(F.col("id").cast("int").alias("tree"))  # trees without nodes have sizes as well
     spans = [x for c in ("ditem", "dpos", "count") for x in (F.min(f"lo_{c}").alias(f"lo_{c}"), F.max(f"hi_{c}").alias(f"hi_{c}"))]
-    arrays = found.where("kind = 'arrays'").agg(F.sum("array").alias("array"), F.sum("array_without_item").alias("array_without_item"), F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.max("top").alias("top"), *spans)
-    rows = tree_totals(found.where("kind <> 'arrays'")).unionByName(array_totals(arrays))
-    n = rows.where("metric = 'nodes'").select(F.col("value").alias("n"))
-    per = rows.where("metric = 'bytes'").crossJoin(F.broadcast(n))  # one row
+    sums = lambda *names: [F.sum(c).alias(c) for c in names]
+    by = found.unionByName(every, allowMissingColumns=True).groupBy("tree", "kind", "length").agg(*sums("n", "p", "b", "plain", "array", "array_without_item"), F.max("top").alias("top"), *spans)
+    arrays = F.coalesce(F.sum(F.when(F.col("kind") == "arrays", F.col("n"))), F.lit(0)).alias("n")
+    one = array_bytes(by.groupBy("tree").agg(*tree_sums(), *sums("array", "array_without_item"), arrays, F.max("top").alias("top"), *spans))
     # without nodes 0 / 0 is no number, as in SQL on doubles; an error in ANSI mode
     ratio = lambda a, b: F.round(F.when(b == 0, F.when(a == 0, F.lit(float("nan")))).otherwise(a / b), 6)
-    per = per.select("structure", F.explode(F.array(F.struct(F.lit("bytes_per_node").alias("metric"), ratio(F.col("value"), F.col("n")).alias("value")), F.struct(F.lit("reduction").alias("metric"), ratio(40 * F.col("n"), F.col("value")).alias("value")))).alias("x")).select("structure", "x.*")
-    return rows.unionByName(per)
+    n, size = F.round("nodes", 0), {"tree": F.round("bytes", 0)} | {x: F.col(x) for x in ARRAYS}
+    per = [v for x, b in size.items() for v in (_value(x, "bytes_per_node", ratio(b, n)), _value(x, "reduction", ratio(40 * n, b)))]
+    return _rows(one, F.concat(tree_values(), F.array(*[_value(x, "bytes", F.col(x)) for x in ARRAYS], *per)), "tree")
 
 
 def links_relation(nodes: DataFrame) -> DataFrame:

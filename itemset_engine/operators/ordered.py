@@ -8,7 +8,8 @@ depth-first order the last one is its ancestor, if it has one of that item: rank
 
 from __future__ import annotations
 
-from collections import namedtuple
+import math
+from collections import defaultdict, namedtuple
 
 import numpy as np
 import pyarrow as pa
@@ -28,15 +29,20 @@ LEAD_IDS = 64
 #: How a node of a part's first path ends: not inside the part, before a path without a sibling of it, before a sibling.
 OPEN, LAST, SIBLING = 0, 1, 2
 
-BORDER = "part long, first array<int>, last array<int>, run array<long>, ends array<int>, items array<int>, counts array<long>"
-SIZES = "kind string, length int, n long, p long, b long, plain long, array long, array_without_item long, top long, lo_ditem long, hi_ditem long, lo_dpos long, hi_dpos long, lo_count long, hi_count long"
+BORDER = "tree int, part long, first array<int>, last array<int>, run array<long>, ends array<int>, items array<int>, counts array<long>"
+SIZES = "tree int, kind string, length int, n long, p long, b long, plain long, array long, array_without_item long, top long, lo_ditem long, hi_ditem long, lo_dpos long, hi_dpos long, lo_count long, hi_count long"
 
 
 def in_order(paths: DataFrame, part_ids: int) -> DataFrame:
-    """``(path, weight, at, part)``: paths sorted over parts of about ``part_ids`` ids; ``at`` ascends with the path."""
-    rows = paths.where(F.size("path") > 0).select("path", "weight")
-    total = rows.agg(F.sum(F.size("path").cast("long")).alias("n")).first().n or 0
-    rows = rows.repartitionByRange(max(1, -(-total // part_ids)), F.slice("path", 1, LEAD_IDS)).sortWithinPartitions("path")
+    """``(tree, path, weight, at, part)``: paths sorted by tree and over parts of about ``part_ids`` ids; ``at`` ascends with the path.
+
+    Paths without ``tree`` are all of one. Parts are dealt by rows, as many as keep the tree of the longest paths within ``part_ids``.
+    """
+    rows = paths if "tree" in paths.columns else paths.withColumn("tree", F.lit(0))
+    rows = rows.where(F.size("path") > 0).select("tree", "path", "weight")
+    per = rows.groupBy("tree").agg(F.count("*").alias("n"), F.avg(F.size("path")).alias("ids")).agg(F.sum("n").alias("n"), F.max("ids").alias("ids")).first()
+    parts = max(1, math.ceil((per.n or 0) * (per.ids or 0) / part_ids))
+    rows = rows.repartitionByRange(parts, "tree", F.slice("path", 1, LEAD_IDS)).sortWithinPartitions("tree", "path")
     rows = stored(rows.withColumn("at", F.monotonically_increasing_id()), "ordered")
     return rows.withColumn("part", F.shiftright("at", 33))
 
@@ -93,9 +99,9 @@ def table_part(table: pa.Table) -> Part:
 
 def border(key: tuple, table: pa.Table) -> pa.Table:
     """What other parts need to know of one: its first and last path, how far the first one's nodes reach, and its nodes by item."""
-    row = (key[0].as_py(), *_border(table_part(table)))
-    kinds = (pa.int64(), *(pa.list_(t) for t in (pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.int64())))
-    names = ("part", "first", "last", "run", "ends", "items", "counts")
+    row = (*(k.as_py() for k in key), *_border(table_part(table)))
+    kinds = (pa.int32(), pa.int64(), *(pa.list_(t) for t in (pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.int64())))
+    names = ("tree", "part", "first", "last", "run", "ends", "items", "counts")
     return pa.table({c: pa.array([x], t) for c, x, t in zip(names, row, kinds, strict=True)})
 
 
@@ -256,25 +262,30 @@ def part_sizes(table: pa.Table, known: int, extra: np.ndarray, more: np.ndarray,
 
 
 def partial_sizes(paths: DataFrame, chain_max: int = 15, embed: bool = True, part_ids: int = PART_IDS) -> DataFrame:
-    """``SIZES`` of distinct ``paths``: rows of each part, to be summed by kind and length.
+    """``SIZES`` of distinct ``paths``: rows of each part, to be summed by tree, kind and length.
 
     Paths are sorted once over parts; a first pass tells of each part's borders and its nodes by item, a second one measures. The
-    driver sees two paths a part.
+    driver sees two paths a part. Several trees, told apart by a column ``tree``, take the same few jobs as one.
     """
     rows = in_order(paths, part_ids)
     spark, schema = rows.sparkSession, pa.schema([(c, pa.string() if t == "string" else pa.int32() if t == "int" else pa.int64()) for c, t in (x.split() for x in SIZES.split(", "))])
-    borders = stored(rows.groupBy("part").applyInArrow(border, BORDER), "borders")
-    links = spark.createDataFrame(joined(borders.select("part", "first", "last", "run", "ends").collect()), "part long, known int, extra array<long>, more array<boolean>")
-    nodes = borders.join(links.select("part", "known"), "part").select("part", F.slice("first", F.lit(1), F.col("known")).alias("old"), F.explode(F.arrays_zip("items", "counts")).alias("x"))
-    nodes = nodes.select("part", "x.items", (F.col("x.counts") - F.array_contains("old", F.col("x.items")).cast("int")).alias("n"))
-    nodes = stored(nodes.withColumn("before", F.sum("n").over(Window.partitionBy("items").orderBy("part")) - F.col("n")), "nodes-by-item")
-    starts = nodes.groupBy("items").agg(F.sum("n").alias("n")).select("items", (F.sum("n").over(Window.orderBy("items")) - F.col("n")).alias("start"))
-    places = nodes.join(starts, "items").groupBy("part").agg(F.sort_array(F.collect_list(F.struct("items", "before", "start"))).alias("x")).select("part", "x.items", "x.before", "x.start")
-    known = stored(links.join(places, "part"), "part-borders")
+    borders = stored(rows.groupBy("tree", "part").applyInArrow(border, BORDER), "borders")
+    by_tree = defaultdict(list)
+    for b in borders.select("tree", "part", "first", "last", "run", "ends").collect():
+        by_tree[b.tree].append(b)
+    links = spark.createDataFrame([(t, *x) for t, own in by_tree.items() for x in joined(own)], "tree int, part long, known int, extra array<long>, more array<boolean>")
+    key = ["tree", "part"]
+    nodes = borders.join(links.select(*key, "known"), key).select(*key, F.slice("first", F.lit(1), F.col("known")).alias("old"), F.explode(F.arrays_zip("items", "counts")).alias("x"))
+    nodes = nodes.select(*key, "x.items", (F.col("x.counts") - F.array_contains("old", F.col("x.items")).cast("int")).alias("n"))
+    nodes = stored(nodes.withColumn("before", F.sum("n").over(Window.partitionBy("tree", "items").orderBy("part")) - F.col("n")), "nodes-by-item")
+    starts = nodes.groupBy("tree", "items").agg(F.sum("n").alias("n")).select("tree", "items", (F.sum("n").over(Window.partitionBy("tree").orderBy("items")) - F.col("n")).alias("start"))
+    places = nodes.join(starts, ["tree", "items"]).groupBy(*key).agg(F.sort_array(F.collect_list(F.struct("items", "before", "start"))).alias("x")).select(*key, "x.items", "x.before", "x.start")
+    known = stored(links.join(places, key), "part-borders")
 
     def measure(table: pa.Table, about: pa.Table) -> pa.Table:
-        one = {c: about.column(c)[0].as_py() for c in ("known", "extra", "more", "items", "before", "start")}
+        one = {c: about.column(c)[0].as_py() for c in ("tree", "known", "extra", "more", "items", "before", "start")}
         kinds = {"extra": np.int64, "more": bool, "items": np.int64, "before": np.int64, "start": np.int64}
-        return pa.Table.from_pylist(part_sizes(table, one["known"], *(np.array(one[c], t) for c, t in kinds.items()), chain_max, embed), schema)
+        own = part_sizes(table, one["known"], *(np.array(one[c], t) for c, t in kinds.items()), chain_max, embed)
+        return pa.Table.from_pylist([{"tree": one["tree"]} | x for x in own], schema)
 
-    return stored(rows.groupBy("part").cogroup(known.groupBy("part")).applyInArrow(measure, SIZES), "sizes")
+    return stored(rows.groupBy(*key).cogroup(known.groupBy(*key)).applyInArrow(measure, SIZES), "sizes")

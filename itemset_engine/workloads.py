@@ -285,7 +285,9 @@ def _stack(rows: list[tuple[str, str, DataFrame]]) -> DataFrame:
 def _tree_sizes(name, spark, d):
     """Sizes of build tree, packed array and variants at minimum supports of 0.31, 0.07 and 0.01 %."""
     paths = _paths_by_share(stored(_tx(name, spark, d), "transactions"), [_xi(name, x) for x in TREE_SHARES])
-    return _stack([(name, f"{a}/{b}", layouts.sizes(own)) for (a, b), own in zip(TREE_SHARES, paths, strict=True)])
+    own = list({id(p): p for p in paths}.values())  # shares that keep the same items have one tree
+    label = [F.when(F.col("tree") == own.index(p), F.lit(f"{a}/{b}")) for (a, b), p in zip(TREE_SHARES, paths, strict=True)]
+    return layouts.sizes_of(own).select(F.lit(name).alias("dataset"), F.explode(F.array_compact(F.array(*label))).alias("xi"), "structure", "metric", "value")
 
 
 def _paths_by_share(tx, shares):
