@@ -148,3 +148,13 @@ def test_trees_of_all_shares_take_the_jobs_of_one(spark, monkeypatch):
         together[r.tree][r.structure, r.metric] = str(r.value)  # nan is not equal to itself
     assert together == alone and len(together[2]) == 18
     assert written == ["ordered", "borders", "nodes-by-item", "part-borders", "sizes"]
+
+
+def test_shares_that_keep_the_same_items_have_one_tree(spark, sf, monkeypatch):
+    """The same paths were sorted and measured once for each of the three shares."""
+    given, whole = [], ordered.partial_sizes
+    monkeypatch.setattr(ordered, "partial_sizes", lambda *a: given.append(a) or whole(*a))
+    rows = workloads._tree_sizes("orders_attr", spark, sf).collect()
+    assert len(given) == 1 and [r.tree for r in given[0][0].select("tree").distinct().collect()] == [0]
+    of = lambda x: {(r.structure, r.metric, r.value) for r in rows if r.xi == x}
+    assert of("31/10000") == of("7/10000") == of("1/10000") and len(rows) == 3 * len(of("1/10000"))
