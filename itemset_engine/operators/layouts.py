@@ -130,11 +130,10 @@ def sizes(paths: DataFrame, chain_max: int = 15, embed: bool = True) -> DataFram
 def sizes_of(each: list[DataFrame], chain_max: int = 15, embed: bool = True) -> DataFrame:
     """``sizes`` of each of several sets of paths, told apart by ``tree``, their place in the list.
 
-    All go through the same jobs, and one pass over the sums gives all values: a plan each, with its unions and joins of single
-    rows, cost the driver more than the sums are worth.
+    Trees are sorted one after the other, so that the files of one sort can go before the next, and one pass over the sums gives all
+    values: a plan each, with its unions and joins of single rows, cost the driver more than the sums are worth.
     """
-    paths = reduce(DataFrame.unionByName, (p.select(F.lit(k).alias("tree"), "path", "weight") for k, p in enumerate(each)))
-    found = ordered.partial_sizes(paths, chain_max, embed)
+    found = reduce(DataFrame.unionByName, [ordered.partial_sizes(p, chain_max, embed).withColumn("tree", F.lit(k)) for k, p in enumerate(each)])
     every = found.sparkSession.range(0, len(each), numPartitions=1).select(F.col("id").cast("int").alias("tree"))  # trees without nodes have sizes as well
     spans = [x for c in ("ditem", "dpos", "count") for x in (F.min(f"lo_{c}").alias(f"lo_{c}"), F.max(f"hi_{c}").alias(f"hi_{c}"))]
     sums = lambda *names: [F.sum(c).alias(c) for c in names]
