@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions import codecs
 from ..plans.planner import shard_of
-from . import ordered, prefixes
+from . import layouts, ordered, partbuild, prefixes
 from .buildtree import FlatPaths, build
 from .growth import flat_paths, prepared, route
 from .kernels import KERNELS, Stats
@@ -117,8 +117,11 @@ def structure_sizes(paths: DataFrame, shard=None, position: str = "byte", **opti
     """``(structure, metric, value)`` of byte arenas and packed byte arrays, summed over shards.
 
     Sizes are per node of the pointer tree (chains merge physical nodes, the divisor stays). Times are
-    worker seconds. Without ``shard`` the whole tree is one worker's, as in the single-machine setting.
+    worker seconds. Without ``shard`` there is one tree of distinct ``paths``. By lexicographic insertion it is built and converted part
+    by part of the sorted paths (``structure_sizes_of``); other orders are one worker's, as in the single-machine setting.
     """
+    if shard is None and options.get("order", "lexicographic") == "lexicographic":
+        return structure_sizes_of([paths], position, **options).drop("tree")
     routed = route(paths, shard) if shard is not None else paths.withColumn("shard", F.lit(0)).select("shard", "path", "weight")
 
     def run(key: tuple, table: pa.Table) -> pa.Table:
@@ -140,12 +143,38 @@ def structure_sizes(paths: DataFrame, shard=None, position: str = "byte", **opti
         out += [("tree", "build_seconds", t1 - t0), ("array", "convert_seconds", t2 - t1), ("array", "bytes", packed_bytes), ("columns", "bytes", float(columns.nbytes)), ("array_without_item", "bytes", float(bare)), ("columns", "build_seconds", t3 - t2b), ("paths", "scan_seconds", t4 - t3)]
         return pa.table({"structure": [o[0] for o in out], "metric": [o[1] for o in out], "value": [o[2] for o in out]})
 
-    rows = routed.groupBy("shard").applyInArrow(run, MEASURE).groupBy("structure", "metric").agg(F.sum("value").alias("value"))
-    nodes = rows.where("structure = 'tree' and metric = 'nodes'").select(F.col("value").alias("n"))
-    per = rows.where("metric = 'bytes'").join(F.broadcast(nodes)).select("structure", F.explode(F.array(F.struct(F.lit("bytes_per_node").alias("metric"), (F.col("value") / F.col("n")).alias("value")), F.struct(F.lit("reduction").alias("metric"), (40 * F.col("n") / F.col("value")).alias("value")))).alias("x")).select("structure", "x.*")
+    return _per_node(routed.groupBy("shard").applyInArrow(run, MEASURE).groupBy("structure", "metric").agg(F.sum("value").alias("value")))
+
+
+def _per_node(rows: DataFrame, *by: str) -> DataFrame:
+    """``rows`` with bytes a node and the reduction against 40 bytes."""
+    nodes = rows.where("structure = 'tree' and metric = 'nodes'").select(*by, F.col("value").alias("n"))
+    sizes = rows.where("metric = 'bytes'")
+    both = sizes.join(F.broadcast(nodes), list(by)) if by else sizes.join(F.broadcast(nodes))
+    per = both.select(*by, "structure", F.explode(F.array(F.struct(F.lit("bytes_per_node").alias("metric"), (F.col("value") / F.col("n")).alias("value")), F.struct(F.lit("reduction").alias("metric"), (40 * F.col("n") / F.col("value")).alias("value")))).alias("x")).select(*by, "structure", "x.*")
     return rows.unionByName(per)
 
 
+def structure_sizes_of(each: list[DataFrame], position: str = "byte", chain_max: int = 15, embed: bool = True, order: str = "lexicographic") -> DataFrame:
+    """``structure_sizes`` of each of several sets of distinct paths in one tree each, told apart by ``tree``, their place in the list.
+
+    Trees are built and converted part by part (``partbuild``), with the bytes that one worker's would have. Seconds are summed over the parts;
+    sorting the paths is not in them.
+    """
+    if order != "lexicographic":
+        raise ValueError(f"unknown order {order!r}")
+    parts, packed = partbuild.measured(each, chain_max, embed, position)
+    rows = parts.select("tree", F.explode(F.arrays_zip("metrics", "amounts")).alias("x")).groupBy("tree", "x.metrics").agg(F.sum("x.amounts").alias("value"))
+    name = F.split("metrics", " ")
+    rows = rows.select("tree", name[0].alias("structure"), name[1].alias("metric"), "value")
+    spans = [x for c in ("ditem", "dpos", "count") for x in (F.min(f"lo_{c}").alias(f"lo_{c}"), F.max(f"hi_{c}").alias(f"hi_{c}"))]
+    arrays = parts.groupBy("tree").agg(F.sum("n").alias("n"), F.max("top").alias("top"), F.sum("array_without_item").alias("array_without_item"), *spans)
+    arrays = layouts.array_bytes(arrays.join(F.broadcast(packed.groupBy("tree").agg(F.sum("bytes").alias("array"), F.sum("seconds").alias("seconds"))), "tree"))
+    value = lambda structure, metric, c: F.struct(F.lit(structure).alias("structure"), F.lit(metric).alias("metric"), F.col(c).alias("value"))
+    more = F.array(*[value(x, "bytes", x) for x in layouts.ARRAYS], value("array", "convert_seconds", "seconds"))
+    return _per_node(rows.unionByName(arrays.select("tree", F.explode(more).alias("x")).select("tree", "x.*")), "tree")
+
+
 def pointer_stats(sizes: DataFrame) -> DataFrame:
     """``(nodes, pointers, share)`` from ``structure_sizes`` without chains and embedding: one pointer a node but the root's."""
     v = lambda m: F.max(F.when(F.col("metric") == m, F.col("value")))

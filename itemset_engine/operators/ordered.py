@@ -221,18 +221,33 @@ def columns(flat: np.ndarray, bounds: np.ndarray, weights: np.ndarray, part_ids:
     return ColumnArray(start, ditem, dpos, count), bare
 
 
+Physical = namedtuple("Physical", "ditem pcount has_next has_child leaf length place")
+
+
+def physical(p: Part, known: int, extra: np.ndarray, more: np.ndarray, chain_max: int, embed: bool) -> Physical:
+    """How lexicographic insertion leaves the nodes that a part adds: embedded leaves, runs of ``length`` nodes in a chain (1 or 0: none), a node's
+    ``place`` in its run."""
+    who, depth, end = (x[known:] for x in (p.who, p.depth, p.end))
+    is_open, final, ditem = p.open[known:], p.size[who], p.item[known:] - p.above[known:]
+    reach = np.where(is_open, depth - 1, 0)  # an open node is one of the last path's
+    has_next = np.where(is_open, more[reach], p.has_next[known:])
+    has_child = (depth < final) | (end > who + 1) | is_open & (extra[reach] > 0)
+    pcount = np.where(depth == final, p.weights[who], 0)
+    small = (ditem < 256) & (depth < final) & (chain_max > 1)
+    group = _runs(who, small)[0] // max(1, chain_max)
+    plain = small & ~has_next
+    place, length = _runs(who, small, group, plain)
+    leaf = ~has_child & ~has_next & (ditem < 256) & (pcount < 1 << 24) & embed
+    return Physical(ditem, pcount, has_next, has_child, leaf, np.where(plain, length, 0), place)
+
+
 def part_sizes(table: pa.Table, known: int, extra: np.ndarray, more: np.ndarray, items: np.ndarray, before: np.ndarray, start: np.ndarray, chain_max: int, embed: bool) -> list[dict]:
     """Rows of ``SIZES`` of the nodes that a part adds; ``before`` and ``start`` go by ``items``: an item's nodes in the parts before, and its place."""
     p = table_part(table)
-    who, depth, end, item, above = (x[known:] for x in (p.who, p.depth, p.end, p.item, p.above))
-    if not len(who):
+    item = p.item[known:]
+    if not len(item):
         return []
-    is_open, final = p.open[known:], p.size[who]
-    reach = np.where(is_open, depth - 1, 0)  # an open node is one of the last path's
     count, ditem, dpos, distance, _ = _triples(p, known, extra, items, before, start)
-    has_next = np.where(is_open, more[reach], p.has_next[known:])
-    has_child = (depth < final) | (end > who + 1) | is_open & (extra[reach] > 0)
-    pcount = np.where(depth == final, p.weights[who], 0)
     n = len(item)
     b_count = _varbyte(count)
     array = int((_varbyte(ditem) + _varbyte(np.where(dpos >= 0, 2 * dpos, -2 * dpos - 1)) + b_count).sum())
@@ -240,29 +255,21 @@ def part_sizes(table: pa.Table, known: int, extra: np.ndarray, more: np.ndarray,
     out = [{"kind": "arrays", "n": n, "array": array, "array_without_item": int((_varbyte(distance) + b_count).sum()), "top": int(item.max()), **spans}]
 
     # physical nodes of the build tree
-    small = (ditem < 256) & (depth < final) & (chain_max > 1)
-    group = _runs(who, small)[0] // max(1, chain_max)
-    plain = small & ~has_next
-    length = np.where(plain, _runs(who, small, group, plain)[1], 0)
-    leaf = ~has_child & ~has_next & (ditem < 256) & (pcount < 1 << 24) & embed
-    pointers = has_next.astype(np.int64) + has_child
-    size = 1 + np.maximum(1, _bytes(ditem, 4)) + _bytes(pcount, 6) + 5 * pointers
-    chainable = ~has_next & has_child & (pcount == 0) & (ditem < 256)
-    code = np.where(leaf, -1, np.where(length > 1, length, 0))
+    x = physical(p, known, extra, more, chain_max, embed)
+    pointers = x.has_next.astype(np.int64) + x.has_child
+    size = 1 + np.maximum(1, _bytes(ditem, 4)) + _bytes(x.pcount, 6) + 5 * pointers
+    chainable = ~x.has_next & x.has_child & (x.pcount == 0) & (ditem < 256)
+    code = np.where(x.leaf, -1, np.where(x.length > 1, x.length, 0))
     for c in np.unique(code).tolist():
         of = code == c
         out.append({"kind": "embedded" if c < 0 else "chain" if c else "standard", "length": max(0, c), "n": int(of.sum()), "p": int(pointers[of].sum()), "b": int(size[of].sum()), "plain": int(chainable[of].sum())})
     return out
 
 
-def partial_sizes(paths: DataFrame, chain_max: int = 15, embed: bool = True, part_ids: int = PART_IDS) -> DataFrame:
-    """``SIZES`` of distinct ``paths``: rows of each part, to be summed by kind and length.
-
-    Paths are sorted once over parts; a first pass tells of each part's borders and its nodes by item, a second one measures. The
-    driver sees two paths a part.
-    """
+def bordered(paths: DataFrame, part_ids: int = PART_IDS) -> tuple[DataFrame, DataFrame]:
+    """Sorted ``rows`` of distinct ``paths``, and what each part has to know of the others: ``(part, known, extra, more, items, before, start)``."""
     rows = in_order(paths, part_ids)
-    spark, schema = rows.sparkSession, pa.schema([(c, pa.string() if t == "string" else pa.int32() if t == "int" else pa.int64()) for c, t in (x.split() for x in SIZES.split(", "))])
+    spark = rows.sparkSession
     borders = stored(rows.groupBy("part").applyInArrow(border, BORDER), "borders")
     links = spark.createDataFrame(joined(borders.select("part", "first", "last", "run", "ends").collect()), "part long, known int, extra array<long>, more array<boolean>")
     nodes = borders.join(links.select("part", "known"), "part").select("part", F.slice("first", F.lit(1), F.col("known")).alias("old"), F.explode(F.arrays_zip("items", "counts")).alias("x"))
@@ -270,7 +277,17 @@ def partial_sizes(paths: DataFrame, chain_max: int = 15, embed: bool = True, par
     nodes = stored(nodes.withColumn("before", F.sum("n").over(Window.partitionBy("items").orderBy("part")) - F.col("n")), "nodes-by-item")
     starts = nodes.groupBy("items").agg(F.sum("n").alias("n")).select("items", (F.sum("n").over(Window.orderBy("items")) - F.col("n")).alias("start"))
     places = nodes.join(starts, "items").groupBy("part").agg(F.sort_array(F.collect_list(F.struct("items", "before", "start"))).alias("x")).select("part", "x.items", "x.before", "x.start")
-    known = stored(links.join(places, "part"), "part-borders")
+    return rows, stored(links.join(places, "part"), "part-borders")
+
+
+def partial_sizes(paths: DataFrame, chain_max: int = 15, embed: bool = True, part_ids: int = PART_IDS) -> DataFrame:
+    """``SIZES`` of distinct ``paths``: rows of each part, to be summed by kind and length.
+
+    Paths are sorted once over parts; a first pass tells of each part's borders and its nodes by item, a second one measures. The
+    driver sees two paths a part.
+    """
+    rows, known = bordered(paths, part_ids)
+    schema = pa.schema([(c, pa.string() if t == "string" else pa.int32() if t == "int" else pa.int64()) for c, t in (x.split() for x in SIZES.split(", "))])
 
     def measure(table: pa.Table, about: pa.Table) -> pa.Table:
         one = {c: about.column(c)[0].as_py() for c in ("known", "extra", "more", "items", "before", "start")}

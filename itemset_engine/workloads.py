@@ -310,7 +310,10 @@ TREE_SHARES = ((31, 10_000), (7, 10_000), (1, 10_000))
 
 def _sweep_build(name, shares, spark, d):
     """Worker seconds and bytes of building and converting, by number of nodes."""
-    return _stack([(name, f"{a}/{b}", measures.structure_sizes(_paths(name, spark, d, (a, b))).where("metric in ('nodes', 'bytes', 'build_seconds', 'convert_seconds')")) for a, b in shares])
+    paths = _paths_by_share(stored(_tx(name, spark, d), "transactions"), [_xi(name, x) for x in shares])
+    sizes = measures.structure_sizes_of(paths).where("metric in ('nodes', 'bytes', 'build_seconds', 'convert_seconds')")
+    xi = F.element_at(F.array(*[F.lit(f"{a}/{b}") for a, b in shares]), F.col("tree") + 1)
+    return sizes.select(F.lit(name).alias("dataset"), xi.alias("xi"), "structure", "metric", "value")
 
 
 def _sweep_mine(name, shares, kernels, spark, d):
