@@ -98,3 +98,11 @@ def test_sweep_makes_its_words_once(spark, sf, monkeypatch):
     rows = workloads.queries()["sweep_build_doc_words"](spark, sf)
     assert made.count("transactions") == 1 and "regexp_extract_all" not in rows._jdf.queryExecution().optimizedPlan().toString()
     assert len(rows.collect()) == 32
+
+
+def test_supports_that_keep_no_item_have_no_rows(spark):
+    """As before: a tree without paths is not built, others beside it are."""
+    empty = spark.createDataFrame([], "path array<int>, weight long")
+    assert measures.structure_sizes(empty).count() == 0
+    rows = measures.structure_sizes_of([empty, frame(spark, {(1, 2): 3, (2,): 1})]).collect()
+    assert {r.tree for r in rows} == {1} and {r.value for r in rows if (r.structure, r.metric) == ("tree", "nodes")} == {3.0}
